@@ -7,13 +7,15 @@ and splits on every ASCII byte that is no letter or digit. Both work on UTF-8 by
 
 from __future__ import annotations
 
+import sys
+import types
+
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 
 U = np.uint64
 _RATIO = 0x9E3779B97F4A7C15 | 1
-_POWERS: dict[int, tuple[np.ndarray, np.ndarray]] = {}
 
 
 def mixed(x: np.ndarray, salt: int = 0) -> np.ndarray:
@@ -25,17 +27,18 @@ def mixed(x: np.ndarray, salt: int = 0) -> np.ndarray:
 
 
 def _powers(n: int) -> tuple[np.ndarray, np.ndarray]:
-    """r**i and r**-i modulo 2**64."""
-    size = 1 << max(22, int(n).bit_length())
-    if size not in _POWERS:
+    """r**i and r**-i modulo 2**64. Kept for the process outside this module's globals, which
+    travel with every function that is sent to the workers."""
+    held = sys.modules.setdefault("_word_powers", types.ModuleType("_word_powers"))
+    size = 1 << max(21, int(n).bit_length())
+    if getattr(held, "size", 0) < size:
         out = []
         for r in (_RATIO, pow(_RATIO, -1, 1 << 64)):
             a = np.full(size, U(r))
             a[0] = 1
             out.append(np.cumprod(a, dtype=U))
-        _POWERS.clear()
-        _POWERS[size] = tuple(out)
-    return _POWERS[size]
+        held.size, held.powers = size, tuple(out)
+    return held.powers
 
 
 def _alphabet(folded: bool) -> np.ndarray:
