@@ -32,7 +32,7 @@ def scan_partitions(df: DataFrame) -> int:
     return max(1, df.rdd.getNumPartitions())
 
 
-def sliced(batches, column: str, most_bytes: int = 2 << 20):
+def sliced(batches, column: str, most_bytes: int = 1 << 20):
     """Row slices of record batches holding about most_bytes of `column`; a longer row stands alone."""
     import numpy as np
 

@@ -55,33 +55,35 @@ def _shapes(hashes, first, starts, stops, data) -> np.ndarray:
     return code * 2 + same
 
 
-def features(column, bits: int = BITS):
-    """Feature numbers of each row with repeats, row by row: (numbers, bounds)."""
+def features(column, bits: int = BITS) -> list[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+    """Of each kind of n-gram, all rows' feature numbers and where each row's begin and end."""
     hashes, first, starts, stops, data = words(column)
-    n_rows = len(first) - 1
-    parts, rows = [], []
+    edges = np.arange(len(first))
+    out = []
+
+    def add(numbers, rows):
+        at = np.searchsorted(rows, edges)
+        out.append((numbers, at[:-1], at[1:]))
+
     top = U(64 - bits)
-    row_of = np.repeat(np.arange(n_rows), np.diff(first))
-    shape = _shapes(hashes, first, starts, stops, data).astype(U)
+    shape = mixed(_shapes(hashes, first, starts, stops, data).astype(U), 11)
     for k in (1, 2, 3):
-        fp, _, r = windows(mixed(shape, 11), first, k)
-        parts.append((mixed(fp, 20 + k) >> top).astype(np.int32))
-        rows.append(r)
-    parts.append((mixed(hashes, 31) >> top).astype(np.int32))
-    rows.append(row_of)
+        fp, _, rows = windows(shape, first, k)
+        add((mixed(fp, 20 + k) >> top).astype(np.int32), rows)
+    out.append(((mixed(hashes, 31) >> top).astype(np.int32), first[:-1], first[1:]))
+    blob = column.cast(pa.large_binary()).fill_null(b"")
+    ends = np.frombuffer(blob.buffers()[1], np.int64)[blob.offset : blob.offset + len(first)]
+    ends = ends - ends[0]
     if len(data) > 2:
         d = data.astype(np.uint32)
-        gram = d[:-2] << 16 | d[1:-1] << 8 | d[2:]
-        blob = column.cast(pa.large_binary()).fill_null(b"")
-        ends = np.frombuffer(blob.buffers()[1], np.int64)[blob.offset : blob.offset + n_rows + 1]
-        ends = ends - ends[0]
-        sizes = np.maximum(np.diff(ends) - 2, 0)
-        at = np.repeat(ends[:-1] - np.append(0, np.cumsum(sizes)[:-1]), sizes) + np.arange(sizes.sum())
-        parts.append((mixed(gram[at].astype(U), 41) >> top).astype(np.int32))
-        rows.append(np.repeat(np.arange(n_rows), sizes))
-    numbers, rows = np.concatenate(parts), np.concatenate(rows)
-    order = np.argsort(rows, kind="stable")
-    return numbers[order], np.searchsorted(rows[order], np.arange(n_rows + 1))
+        gram = d[:-2] << np.uint32(16) | d[1:-1] << np.uint32(8) | d[2:]
+        out.append(((gram * np.uint32(2654435761) >> np.uint32(32 - bits)).astype(np.int32), ends[:-1], np.maximum(ends[1:] - 2, ends[:-1])))
+    return out
+
+
+def _rows(found) -> list[np.ndarray]:
+    """Every row's feature numbers, of all kinds."""
+    return [np.concatenate([numbers[a[i] : b[i]] for numbers, a, b in found]) for i in range(len(found[0][1]))]
 
 
 @dataclass
@@ -92,12 +94,11 @@ class Model:
     shift: float = 0.0
 
     def margins(self, column) -> np.ndarray:
-        numbers, bounds = features(column)
-        out = np.full(len(bounds) - 1, self.bias)
+        rows = _rows(features(column))
+        out = np.full(len(rows), self.bias)
         seen = np.zeros(len(self.weights), bool)
-        for i, (a, b) in enumerate(zip(bounds[:-1], bounds[1:])):
-            if b > a:
-                own = numbers[a:b]
+        for i, own in enumerate(rows):
+            if len(own):
                 seen[own] = True
                 own = np.flatnonzero(seen) if len(own) > len(seen) // 16 else np.unique(own)
                 seen[own] = False
@@ -111,7 +112,7 @@ class Model:
 def _descent(rows, y, ratio, cost: float, epochs: int, seed: int = 0):
     """Dual coordinate descent, hinge loss, with the bias as a feature; rows are scaled to length 1."""
     w, bias, alpha = np.zeros(len(ratio)), 0.0, np.zeros(len(rows))
-    values = [ratio[r] / np.sqrt(max(1, len(r))) for r in rows]
+    values = [(ratio[r] / np.sqrt(max(1, len(r)))).astype(np.float32) for r in rows]
     norms = np.array([v @ v + 1 for v in values])
     upper = cost * np.where(y > 0, 1.0, max(1.0, (y > 0).sum() / max(1, (y < 0).sum())) ** 0.5)
     rng = np.random.default_rng(seed)
@@ -134,8 +135,7 @@ def fit(texts: list, labels: list, bits: int = BITS, cost: float = 1.0, epochs:
         return Model(np.zeros(1 << bits), float(np.log(share / (1 - share))))
     rows = []
     for at in range(0, len(texts), 256):
-        numbers, bounds = features(pa.array(texts[at : at + 256], pa.large_string()), bits)
-        rows += [np.unique(numbers[a:b]).astype(np.int32) for a, b in zip(bounds[:-1], bounds[1:])]
+        rows += [np.unique(r) for r in _rows(features(pa.array(texts[at : at + 256], pa.large_string()), bits))]
 
     def trained(pick):
         counts = np.full((2, 1 << bits), smoothing)

@@ -30,7 +30,7 @@ def _powers(n: int) -> tuple[np.ndarray, np.ndarray]:
     """r**i and r**-i modulo 2**64. Kept for the process outside this module's globals, which
     travel with every function that is sent to the workers."""
     held = sys.modules.setdefault("_word_powers", types.ModuleType("_word_powers"))
-    size = 1 << max(21, int(n).bit_length())
+    size = 1 << max(20, int(n).bit_length())
     if getattr(held, "size", 0) < size:
         out = []
         for r in (_RATIO, pow(_RATIO, -1, 1 << 64)):
