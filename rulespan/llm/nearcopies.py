@@ -153,22 +153,22 @@ def _aligned(similar: float):
 
 
 def components(edges: DataFrame, a: str = "doc_id", b: str = "lead") -> DataFrame:
-    """(node, class_id): the smallest node each one is connected to. Labels and jumps are written
-    to the shared folder in each round; rounds grow with the logarithm of a component's width."""
-    both = edges.select(F.col(a).alias("u"), F.col(b).alias("v"))
-    both = persisted(both.unionByName(both.select(F.col("v").alias("u"), F.col("u").alias("v"))).distinct(), "edges")
-    labels = persisted(both.groupBy(F.col("u").alias("node")).agg(F.least(F.min("v"), F.col("u")).alias("class_id")), "labels")
-    while True:
-        near = both.join(labels.select(F.col("node").alias("v"), "class_id"), "v").groupBy(F.col("u").alias("node")).agg(F.min("class_id").alias("low"))
-        step = labels.join(near, "node").select("node", "class_id", F.least("class_id", "low").alias("low"))
-        # hook the old root below the new one, then jump
-        hooks = step.where("low < class_id").groupBy(F.col("class_id").alias("node")).agg(F.min("low").alias("hook"))
-        step = step.join(hooks, "node", "left").select("node", "class_id", F.least("low", F.coalesce("hook", "low")).alias("low"))
-        jump = step.select(F.col("node").alias("low"), F.col("low").alias("far"))
-        new = persisted(step.join(jump, "low", "left").select("node", F.least("low", F.coalesce("far", "low")).alias("class_id"), (F.least("low", F.coalesce("far", "low")) < F.col("class_id")).alias("moved")), "labels")
-        labels = new.select("node", "class_id")
-        if new.where("moved").isEmpty():
-            return labels
+    """(node, class_id): the smallest node each one is connected to.
+
+    Each round points every node at its smallest neighbour, jumps once along these pointers and
+    contracts the edges to the pointed-at nodes, so edges vanish quickly; rounds grow with the
+    logarithm of a component's width. Every round's tables are written to the shared folder."""
+    near = edges.select(F.col(a).alias("u"), F.col(b).alias("v")).where("u <> v")
+    near = persisted(near.unionByName(near.select(F.col("v").alias("u"), F.col("u").alias("v"))).distinct(), "edges")
+    classes = near.select(F.col("u").alias("node")).distinct().withColumn("class_id", F.col("node"))
+    while not near.isEmpty():
+        low = near.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("low"))
+        far = low.select(F.col("u").alias("low"), F.col("low").alias("far"))
+        to = persisted(low.join(far, "low").select("u", F.col("far").alias("to")), "pointers")
+        classes = persisted(classes.join(to.withColumnRenamed("u", "class_id"), "class_id", "left").select("node", F.coalesce("to", "class_id").alias("class_id")), "classes")
+        ends = near.join(to, "u").select(F.col("to").alias("u"), "v").distinct()
+        near = persisted(ends.join(to.select(F.col("u").alias("v"), F.col("to").alias("w")), "v").where("u <> w").select("u", F.col("w").alias("v")).distinct(), "edges")
+    return classes
 
 
 def near_duplicates(docs: DataFrame, k: int = K, similar: float = SIMILAR, n_sketches: int = SKETCHES) -> DataFrame:
