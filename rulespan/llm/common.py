@@ -27,9 +27,13 @@ def persisted(df: DataFrame, tag: str) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
-def scan_partitions(df: DataFrame) -> int:
-    """Partitions of a scan, which grow with the input."""
-    return max(1, df.rdd.getNumPartitions())
+def pieces(df: DataFrame, each: int, least: int, most: int) -> int:
+    """Power of two near (size of df's scan) / each, however the scan is split; 4096 where Spark
+    does not know the size."""
+    size = int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+    if size >= 1 << 60:
+        return min(max(4096, least), most)
+    return min(max(1 << (size // each).bit_length(), least), most)
 
 
 def sliced(batches, column: str, most_bytes: int = 1 << 20):

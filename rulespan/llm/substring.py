@@ -27,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import on_cogroup, on_group, persisted, scan_partitions, sliced
+from .common import on_cogroup, on_group, persisted, pieces, sliced
 from .wordhash import U, mixed, windows, words
 
 WIDTH = 13
@@ -266,11 +266,11 @@ def dedup_words(docs: DataFrame, width: int = WIDTH, batches: int = 2, buckets:
     """Per document: doc_id, n_words, n_removed and `kept`, the lowercase hex SHA-256 of the kept
     words joined by one space, or with `with_text` their text (an untouched document's own text).
 
-    The table is folded into a FingerprintIndex in `batches` doc_id ranges. Buckets default to 64
-    for each scan partition, so a bucket's share of the windows stays the same as the input grows.
+    The table is folded into a FingerprintIndex in `batches` doc_id ranges. Buckets grow with the
+    size of the scan (one for about 128 KB), so that a bucket holds as many windows at every size.
     """
-    spark, parts = docs.sparkSession, 4 * scan_partitions(docs)
-    buckets = buckets or 1 << max(8, (16 * parts - 1).bit_length())
+    spark, parts = docs.sparkSession, pieces(docs, 4 << 20, 8, 1 << 17)
+    buckets = buckets or pieces(docs, 128 << 10, 256, 1 << 20)
     index = FingerprintIndex(spark, width, buckets)
     low, high = docs.agg(F.min("doc_id"), F.max("doc_id")).first()
     edges = [] if low is None else [low + (high + 1 - low) * i // batches for i in range(1, batches)]
