@@ -5,14 +5,13 @@ from __future__ import annotations
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import functions as F
 
 from rulespan.llm.common import shared_dir
 from rulespan.llm.decontaminate import contained_items
 from rulespan.llm.nearcopies import near_duplicates
 from rulespan.llm.packing import pack_documents
 from rulespan.llm.quality import fit, quality_scores, training_rows
-from rulespan.llm.substring import dedup_words
+from rulespan.llm.substring import dedup_table
 
 #: No SQL twin: classifier, sketches and packing are not expressible; tests hold stages against brute force.
 ORACLE_SQL = None
@@ -33,9 +32,7 @@ def near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 def repeated_passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Texts without the words that an earlier document's 13-word windows hold; untouched texts
     stay as they are, texts with nothing left go."""
-    kept = dedup_words(docs, with_text=True).where("n_removed = 0 or n_removed < n_words").select("doc_id", F.col("kept").alias("_kept"), "n_removed")
-    rest = docs.drop("text").join(kept, "doc_id")
-    return rest.select(*(F.col("_kept").alias(c) if c == "text" else F.when(F.col("n_removed") > 0, F.length("_kept").cast("bigint")).otherwise(F.col(c)).alias(c) if c == "n_chars" else F.col(c) for c in docs.columns))
+    return dedup_table(docs)
 
 
 def leaks(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -26,6 +26,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.pandas.types import to_arrow_schema
 
 from .common import on_cogroup, on_group, persisted, pieces, sliced
 from .wordhash import U, mixed, windows, words
@@ -36,6 +37,7 @@ _ENTRIES = "bucket int, docs binary, counts binary, keys binary, run boolean"
 _FOUND = "bucket int, keys binary, doc_id bigint, part int"
 _RUN = pa.schema({"bucket": pa.int32(), "keys": pa.binary()})
 _KEPT = pa.schema({"doc_id": pa.int64(), "n_words": pa.int64(), "n_removed": pa.int64(), "kept": pa.string()})
+_KEPT_DDL = "doc_id bigint, n_words bigint, n_removed bigint, kept string"
 
 
 def _pack(keys: np.ndarray) -> bytes:
@@ -191,97 +193,119 @@ class FingerprintIndex:
         self.runs = [persisted(union.groupBy("bucket").applyInArrow(on_group(merged, _RUN), "bucket int, keys binary"), "compacted")]
 
 
-def _packed_texts(parts: int):
-    """Texts by part, compressed together."""
+def _packed(parts: int):
+    """Whole rows by part, as compressed Arrow streams."""
 
-    def blob(rows):
-        texts = [r[2] for r in rows]
-        raw = b"".join(texts)
-        return pa.array([rows[0][0]], pa.int32()), pa.array([np.array([r[1] for r in rows], np.int64).tobytes()], pa.binary()), pa.array([np.array([len(t) for t in texts], np.int64).tobytes()], pa.binary()), pa.array([pa.compress(raw, codec="zstd", asbytes=True)], pa.binary())
+    def flushed(held):
+        for p, rows in held.items():
+            sink = pa.BufferOutputStream()
+            with pa.ipc.new_stream(sink, rows[0].schema) as out:
+                out.write_table(pa.Table.from_batches(rows).combine_chunks())
+            raw = sink.getvalue()
+            blob = len(raw).to_bytes(8, "little") + pa.compress(raw, codec="zstd", asbytes=True)
+            yield pa.RecordBatch.from_arrays([pa.array([p], pa.int32()), pa.array([blob], pa.binary())], ["part", "rows"])
+        held.clear()
 
     def run(batches):
         held: dict[int, list] = {}
         size = 0
-
-        def flushed():
-            for rows in held.values():
-                yield pa.RecordBatch.from_arrays(list(blob(rows)), ["part", "ids", "sizes", "texts"])
-            held.clear()
-
         for piece in sliced(batches, "text"):
-            ids = piece.column("doc_id").to_numpy()
-            for p, i, t in zip(_part(ids, parts).tolist(), ids.tolist(), piece.column("text").cast(pa.large_binary()).to_pylist()):
-                held.setdefault(p, []).append((p, i, t or b""))
-                size += len(t or b"")
+            own = _part(piece.column("doc_id").fill_null(0).to_numpy(), parts)
+            for p in np.unique(own).tolist():
+                held.setdefault(p, []).append(piece.filter(pa.array(own == p)))
+            size += piece.nbytes
             if size > 32 << 20:
-                yield from flushed()
+                yield from flushed(held)
                 size = 0
-        yield from flushed()
+        yield from flushed(held)
 
     return run
 
 
-def _removals(width: int, buckets: int, with_text: bool):
+def _removals(width: int, buckets: int, digest: bool):
     """Cogrouped side: rebuild each document's windows, mark those found, drop covered words."""
 
     def run(key, left, right):
         marks: dict[int, list] = {}
         for batch in right:
             for b, k, i in zip(*(batch.column(x).to_pylist() for x in ("bucket", "keys", "doc_id"))):
-                marks.setdefault(i, []).append(_unpack(k) ^ (U(b) << U(50)))  # bucket spread over the key
+                marks.setdefault(i, []).append(_unpack(k) ^ (U(b) << U(44)))
         for batch in left:
-            for ids, sizes, blob in zip(*(batch.column(x).to_pylist() for x in ("ids", "sizes", "texts"))):
-                ids, sizes = np.frombuffer(ids, np.int64), np.frombuffer(sizes, np.int64)
-                raw = pa.decompress(blob, int(sizes.sum()), codec="zstd", asbytes=True) if sizes.sum() else b""
-                out, at = [], 0
-                for i, n in zip(ids.tolist(), sizes.tolist()):
-                    text = raw[at : at + n]
-                    at += n
-                    out.append((i, *_kept(text, marks.get(i), width, buckets, with_text)))
-                cols = list(zip(*out))
-                yield pa.RecordBatch.from_arrays([pa.array(cols[0], pa.int64()), pa.array(cols[1], pa.int64()), pa.array(cols[2], pa.int64()), pa.array(cols[3], pa.string())], ["doc_id", "n_words", "n_removed", "kept"])
+            for blob in batch.column("rows").to_pylist():
+                raw = pa.decompress(blob[8:], int.from_bytes(blob[:8], "little"), codec="zstd")
+                for rows in pa.ipc.open_stream(raw):
+                    ids = rows.column("doc_id").to_pylist()
+                    texts = rows.column("text").cast(pa.large_binary()).to_pylist()
+                    yield (_digests if digest else _rewritten)(rows, [_kept(t or b"", marks.get(i), width, buckets) for i, t in zip(ids, texts)])
 
     return run
 
 
-def _kept(text: bytes, marks, width: int, buckets: int, with_text: bool):
+def _kept(text: bytes, marks, width: int, buckets: int) -> tuple[int, list]:
+    """Number of words and the kept ones."""
     tokens = text.split()
-    removed = 0
+    n = len(tokens)
     if marks is not None:
         bucket, keys, _ = _fingerprints(pa.array([text], pa.large_binary()), width, buckets)
-        hit = np.isin(keys ^ (bucket.astype(U) << U(50)), np.concatenate(marks))
-        edge = np.zeros(len(tokens) + 1, np.int64)
+        hit = np.isin(keys ^ (bucket.astype(U) << U(44)), np.concatenate(marks))
+        edge = np.zeros(n + 1, np.int64)
         edge[: len(hit)] += hit
         edge[width : width + len(hit)] -= hit
-        gone = np.cumsum(edge[:-1]) > 0
-        removed = int(gone.sum())
-        tokens = list(compress(tokens, ~gone))
-    kept = b" ".join(tokens)
-    if not with_text:
-        return len(tokens) + removed, removed, hashlib.sha256(kept).hexdigest()
-    return len(tokens) + removed, removed, (kept if removed else text).decode("utf-8")
+        tokens = list(compress(tokens, np.cumsum(edge[:-1]) <= 0))
+    return n, tokens
 
 
-def dedup_words(docs: DataFrame, width: int = WIDTH, batches: int = 2, buckets: int | None = None, with_text: bool = False) -> DataFrame:
-    """Per document: doc_id, n_words, n_removed and `kept`, the lowercase hex SHA-256 of the kept
-    words joined by one space, or with `with_text` their text (an untouched document's own text).
+def _digests(rows, kept) -> pa.RecordBatch:
+    removed = [n - len(t) for n, t in kept]
+    return pa.RecordBatch.from_arrays([rows.column("doc_id"), pa.array([n for n, _ in kept], pa.int64()), pa.array(removed, pa.int64()), pa.array([hashlib.sha256(b" ".join(t)).hexdigest() for _, t in kept], pa.string())], _KEPT.names)
 
-    The table is folded into a FingerprintIndex in `batches` doc_id ranges. Buckets grow with the
-    size of the scan (one for about 128 KB), so that a bucket holds as many windows at every size.
-    """
+
+def _rewritten(rows, kept) -> pa.RecordBatch:
+    cut = [n > len(t) for n, t in kept]
+    old = rows.column("text").to_pylist()
+    texts = [b" ".join(t).decode("utf-8") if c else o for c, (_, t), o in zip(cut, kept, old)]
+    columns = dict(zip(rows.schema.names, rows.columns))
+    columns["text"] = pa.array(texts, rows.schema.field("text").type)
+    if "n_chars" in columns and pa.types.is_integer(columns["n_chars"].type):
+        columns["n_chars"] = pa.array([len(t) if c else o for c, t, o in zip(cut, texts, columns["n_chars"].to_pylist())], columns["n_chars"].type)
+    out = pa.RecordBatch.from_arrays(list(columns.values()), rows.schema.names)
+    return out.filter(pa.array([not c or bool(t) for c, (_, t) in zip(cut, kept)], pa.bool_()))
+
+
+def _deduped(docs: DataFrame, width: int, shares: tuple, buckets: int | None, digest: bool) -> DataFrame:
     spark, parts = docs.sparkSession, pieces(docs, 4 << 20, 8, 1 << 17)
     buckets = buckets or pieces(docs, 128 << 10, 256, 1 << 20)
     index = FingerprintIndex(spark, width, buckets)
     low, high = docs.agg(F.min("doc_id"), F.max("doc_id")).first()
-    edges = [] if low is None else [low + (high + 1 - low) * i // batches for i in range(1, batches)]
+    edges = [] if low is None else [low + int((high + 1 - low) * sum(shares[:i]) / sum(shares)) for i in range(1, len(shares))]
+    bounds = [None, *edges, None]
     found = None
-    for i in range(batches):
-        part = docs if not edges else docs.where((F.col("doc_id") >= (edges[i - 1] if i else low)) & ((F.col("doc_id") < edges[i]) if i < batches - 1 else F.lit(True)))
-        if edges or not i:
-            one = index.fold(part, parts, keep=i < batches - 1 and bool(edges))
-            found = one if found is None else found.unionByName(one)
-    texts = docs.select("doc_id", "text").where("doc_id is not null").mapInArrow(_packed_texts(parts), "part int, ids binary, sizes binary, texts binary")
-    return texts.groupBy("part").cogroup(found.groupBy("part")).applyInArrow(on_cogroup(_removals(width, buckets, with_text), _KEPT), "doc_id bigint, n_words bigint, n_removed bigint, kept string")
+    for i, (a, b) in enumerate(zip(bounds[:-1], bounds[1:])):
+        part = docs if a is None else docs.where(F.col("doc_id") >= a)
+        part = part if b is None else part.where(F.col("doc_id") < b)
+        one = index.fold(part, parts, keep=i < len(edges))
+        found = one if found is None else found.unionByName(one)
+    if digest:
+        docs = docs.select("doc_id", "text").where("doc_id is not null")
+    rows = docs.mapInArrow(_packed(parts), "part int, rows binary")
+    schema = _KEPT if digest else to_arrow_schema(docs.schema)
+    return rows.groupBy("part").cogroup(found.groupBy("part")).applyInArrow(on_cogroup(_removals(width, buckets, digest), schema), _KEPT_DDL if digest else docs.schema)
+
+
+def dedup_words(docs: DataFrame, width: int = WIDTH, shares: tuple = (1, 3), buckets: int | None = None) -> DataFrame:
+    """Per document: doc_id, n_words, n_removed and `kept`, the lowercase hex SHA-256 of the kept
+    words joined by one space.
+
+    The table is folded into a FingerprintIndex in doc_id ranges with the given shares. Buckets grow
+    with the size of the scan (one for about 128 KB), so a bucket holds as many windows at every size.
+    """
+    return _deduped(docs, width, shares, buckets, True)
+
+
+def dedup_table(docs: DataFrame, width: int = WIDTH, shares: tuple = (1, 3), buckets: int | None = None) -> DataFrame:
+    """docs with shortened texts, same columns. Untouched texts stay as they are; a text with nothing
+    left goes with its row; an integer n_chars follows a shortened text. Null doc_ids are untouched."""
+    return _deduped(docs, width, shares, buckets, False)
 
 
 def op6_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
