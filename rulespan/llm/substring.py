@@ -33,8 +33,8 @@ from .wordhash import U, mixed, windows, words
 
 WIDTH = 13
 KEY_BYTES = 7
-_ENTRIES = "bucket int, docs binary, counts binary, keys binary, run boolean"
-_FOUND = "bucket int, keys binary, doc_id bigint, part int"
+_ENTRIES = "bucket int, docs binary, keys binary, run boolean"
+_FOUND = "bucket int, keys binary, docs binary, part int"
 _RUN = pa.schema({"bucket": pa.int32(), "keys": pa.binary()})
 _KEPT = pa.schema({"doc_id": pa.int64(), "n_words": pa.int64(), "n_removed": pa.int64(), "kept": pa.string()})
 _KEPT_DDL = "doc_id bigint, n_words bigint, n_removed bigint, kept string"
@@ -50,6 +50,15 @@ def _unpack(blob: bytes) -> np.ndarray:
     return out.view(U).ravel()
 
 
+def _pack_ids(ids: np.ndarray) -> bytes:
+    """Differences by byte plane: nearby ids leave planes of zeros for the shuffle's compression."""
+    return np.diff(ids, prepend=0).astype(np.int64).view(np.uint8).reshape(-1, 8).T.tobytes()
+
+
+def _unpack_ids(blob: bytes) -> np.ndarray:
+    return np.cumsum(np.ascontiguousarray(np.frombuffer(blob, np.uint8).reshape(8, -1).T).view(np.int64).ravel())
+
+
 def _pack_run(keys: np.ndarray) -> bytes:
     """Sorted keys as differences, byte plane by byte plane, compressed."""
     planes = np.diff(keys, prepend=U(0)).view(np.uint8).reshape(-1, 8).T
@@ -83,16 +92,13 @@ def _emit(width: int, buckets: int, flush: int = 1 << 20):
         new[1:] = (bucket[1:] != bucket[:-1]) | (docs[1:] != docs[:-1]) | (keys[1:] != keys[:-1])
         bucket, keys, docs = bucket[new], keys[new], docs[new]
         at = np.append(np.flatnonzero(np.append(True, bucket[1:] != bucket[:-1])), len(bucket))
-        out = {k: [] for k in ("bucket", "docs", "counts", "keys", "run")}
+        out = {k: [] for k in ("bucket", "docs", "keys", "run")}
         for a, b in zip(at[:-1], at[1:]):
-            own = docs[a:b]
-            head = np.append(np.flatnonzero(np.append(True, own[1:] != own[:-1])), b - a)
             out["bucket"].append(bucket[a])
-            out["docs"].append(own[head[:-1]].tobytes())
-            out["counts"].append(np.diff(head).astype(np.int32).tobytes())
+            out["docs"].append(_pack_ids(docs[a:b]))
             out["keys"].append(_pack(keys[a:b]))
             out["run"].append(False)
-        return pa.RecordBatch.from_arrays([pa.array(out["bucket"], pa.int32()), *(pa.array(out[k], pa.binary()) for k in ("docs", "counts", "keys")), pa.array(out["run"], pa.bool_())], ["bucket", "docs", "counts", "keys", "run"])
+        return pa.RecordBatch.from_arrays([pa.array(out["bucket"], pa.int32()), *(pa.array(out[k], pa.binary()) for k in ("docs", "keys")), pa.array(out["run"], pa.bool_())], list(out))
 
     def run(batches):
         held, n = [], 0
@@ -117,11 +123,11 @@ def _merge(parts: int, keep_new: bool):
     def run(key, batches):
         docs, keys, old = [], [], []
         for batch in batches:
-            for d, c, k, is_run in zip(*(batch.column(x).to_pylist() for x in ("docs", "counts", "keys", "run"))):
+            for d, k, is_run in zip(*(batch.column(x).to_pylist() for x in ("docs", "keys", "run"))):
                 if is_run:
                     old.append(_unpack_run(k))
                 else:
-                    docs.append(np.repeat(np.frombuffer(d, np.int64), np.frombuffer(c, np.int32)))
+                    docs.append(_unpack_ids(d))
                     keys.append(_unpack(k))
         bucket = key[0].as_py()
         if not keys:
@@ -140,17 +146,18 @@ def _merge(parts: int, keep_new: bool):
             yield _found([bucket], [_pack_run(fresh)], [None], [None])
         if hit.any():
             docs, keys = docs[hit], keys[hit]
-            order = np.argsort(docs, kind="stable")
-            docs, keys = docs[order], keys[order]
-            head = np.append(np.flatnonzero(np.append(True, docs[1:] != docs[:-1])), len(docs))
-            ids = docs[head[:-1]]
-            yield _found([bucket] * len(ids), [_pack(keys[a:b]) for a, b in zip(head[:-1], head[1:])], ids, _part(ids, parts))
+            part = _part(docs, parts)
+            order = np.lexsort((docs, part))
+            docs, keys, part = docs[order], keys[order], part[order]
+            at = np.append(np.flatnonzero(np.append(True, part[1:] != part[:-1])), len(part))
+            spans = list(zip(at[:-1], at[1:]))
+            yield _found([bucket] * len(spans), [_pack(keys[a:b]) for a, b in spans], [_pack_ids(docs[a:b]) for a, b in spans], part[at[:-1]])
 
     return run
 
 
-def _found(bucket, keys, ids, part) -> pa.RecordBatch:
-    return pa.RecordBatch.from_arrays([pa.array(bucket, pa.int32()), pa.array(keys, pa.binary()), pa.array(ids, pa.int64()), pa.array(part, pa.int32())], ["bucket", "keys", "doc_id", "part"])
+def _found(bucket, keys, docs, part) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([pa.array(bucket, pa.int32()), pa.array(keys, pa.binary()), pa.array(docs, pa.binary()), pa.array(part, pa.int32())], ["bucket", "keys", "docs", "part"])
 
 
 def _part(ids: np.ndarray, parts: int) -> np.ndarray:
@@ -166,19 +173,19 @@ class FingerprintIndex:
         self.spark, self.width, self.buckets, self.fanout, self.runs = spark, width, buckets, fanout, []
 
     def fold(self, batch: DataFrame, parts: int, keep: bool = True) -> DataFrame:
-        """Repeated window keys of the batch's documents: (bucket, keys, doc_id, part).
+        """Repeated window keys of the batch's documents: (bucket, keys, docs, part).
 
         keep: the batch becomes a run; needless for the last batch of a finite table."""
         entries = batch.select("doc_id", "text").where("doc_id is not null").mapInArrow(_emit(self.width, self.buckets), _ENTRIES)
         for run in self.runs:
-            entries = entries.unionByName(run.select("bucket", F.lit(None).cast("binary").alias("docs"), F.lit(None).cast("binary").alias("counts"), "keys", F.lit(True).alias("run")))
+            entries = entries.unionByName(run.select("bucket", F.lit(None).cast("binary").alias("docs"), "keys", F.lit(True).alias("run")))
         found = entries.groupBy("bucket").applyInArrow(on_group(_merge(parts, keep), _found([], [], [], []).schema), _FOUND)
         if keep:
             found = persisted(found, "fingerprints")
-            self.runs.append(found.where("doc_id is null").select("bucket", "keys"))
+            self.runs.append(found.where("docs is null").select("bucket", "keys"))
             if len(self.runs) >= self.fanout:
                 self.compact()
-        return found.where("doc_id is not null")
+        return found.where("docs is not null")
 
     def compact(self) -> None:
         """Merges all runs into one; no key is in two runs."""
@@ -228,8 +235,11 @@ def _removals(width: int, buckets: int, digest: bool):
     def run(key, left, right):
         marks: dict[int, list] = {}
         for batch in right:
-            for b, k, i in zip(*(batch.column(x).to_pylist() for x in ("bucket", "keys", "doc_id"))):
-                marks.setdefault(i, []).append(_unpack(k) ^ (U(b) << U(44)))
+            for b, k, d in zip(*(batch.column(x).to_pylist() for x in ("bucket", "keys", "docs"))):
+                keys, docs = _unpack(k) ^ (U(b) << U(44)), _unpack_ids(d)
+                at = np.append(np.flatnonzero(np.append(True, docs[1:] != docs[:-1])), len(docs))
+                for x, y in zip(at[:-1], at[1:]):
+                    marks.setdefault(int(docs[x]), []).append(keys[x:y])
         for batch in left:
             for blob in batch.column("rows").to_pylist():
                 raw = pa.decompress(blob[8:], int.from_bytes(blob[:8], "little"), codec="zstd")
