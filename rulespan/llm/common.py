@@ -36,6 +36,13 @@ def pieces(df: DataFrame, each: int, least: int, most: int) -> int:
     return min(max(1 << (size // each).bit_length(), least), most)
 
 
+def small_batches(spark: SparkSession, rows: int = 500) -> None:
+    """Long texts: fewer rows in an Arrow batch (a runtime setting) bound the memory of both sides."""
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if not 0 < int(spark.conf.get(key)) <= rows:
+        spark.conf.set(key, str(rows))
+
+
 def sliced(batches, column: str, most_bytes: int = 1 << 20):
     """Row slices of record batches holding about most_bytes of `column`; a longer row stands alone."""
     import numpy as np

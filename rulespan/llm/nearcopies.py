@@ -26,7 +26,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .banded import edits_within
-from .common import on_group, persisted, sliced
+from .common import on_group, persisted, sliced, small_batches
 from .wordhash import U, mixed, windows, words
 
 K = 5
@@ -174,6 +174,7 @@ def components(edges: DataFrame, a: str = "doc_id", b: str = "lead") -> DataFram
 def near_duplicates(docs: DataFrame, k: int = K, similar: float = SIMILAR, n_sketches: int = SKETCHES) -> DataFrame:
     """One row per document: doc_id, class_id (smallest doc_id of its class), n_links (links to
     other texts found for its text) and n_copies (documents with exactly its text)."""
+    small_batches(docs.sparkSession)
     texts = docs.select("doc_id", "text").where("doc_id is not null")
     drawn = persisted(texts.mapInArrow(_sketched(k, n_sketches), _SKETCH), "sketches")
     full = drawn.where("n_words > 0")

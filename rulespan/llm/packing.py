@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 
-from .common import sliced
+from .common import sliced, small_batches
 
 PIECES = "doc_id bigint, start bigint, length bigint, ids_crc32 bigint, doc_tokens bigint, sequence_id bigint, offset bigint, n_loss bigint"
 _NAMES = [x.split()[0] for x in PIECES.split(", ")]
@@ -148,6 +148,7 @@ def pack_documents(docs: DataFrame, limits: Limits = Limits(), tokenizer: str =
         packer.finish()
         yield packer.batch()
 
+    small_batches(docs.sparkSession)
     return docs.select("doc_id", "text").mapInArrow(run, PIECES)
 
 

@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import sliced
+from .common import sliced, small_batches
 from .wordhash import U, mixed, windows, words
 
 BITS = 18
@@ -187,6 +187,7 @@ def training_rows(docs: DataFrame, labels: DataFrame, most_rows: int = MOST_ROWS
 def quality_scores(docs: DataFrame, model: Model, threshold: float = 0.3, keep: bool = False) -> DataFrame:
     """doc_id, score and predicted for every row; with `keep` the accepted rows of docs themselves."""
     kept = docs.sparkSession.sparkContext.broadcast(model)
+    small_batches(docs.sparkSession)
 
     def run(batches):
         for part in sliced(batches, "text"):

@@ -28,7 +28,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.pandas.types import to_arrow_schema
 
-from .common import on_cogroup, on_group, persisted, pieces, sliced
+from .common import on_cogroup, on_group, persisted, pieces, sliced, small_batches
 from .wordhash import U, mixed, windows, words
 
 WIDTH = 13
@@ -81,7 +81,7 @@ def _fingerprints(column, width: int, buckets: int):
     return bucket, fp & U((1 << 8 * KEY_BYTES) - 1), rows
 
 
-def _emit(width: int, buckets: int, flush: int = 1 << 20):
+def _emit(width: int, buckets: int, flush: int = 1 << 19):
     """Map side: entries by bucket, in document order."""
 
     def rows_of(held):
@@ -221,7 +221,7 @@ def _packed(parts: int):
             for p in np.unique(own).tolist():
                 held.setdefault(p, []).append(piece.filter(pa.array(own == p)))
             size += piece.nbytes
-            if size > 32 << 20:
+            if size > 16 << 20:
                 yield from flushed(held)
                 size = 0
         yield from flushed(held)
@@ -284,6 +284,7 @@ def _rewritten(rows, kept) -> pa.RecordBatch:
 
 def _deduped(docs: DataFrame, width: int, shares: tuple, buckets: int | None, digest: bool) -> DataFrame:
     spark, parts = docs.sparkSession, pieces(docs, 4 << 20, 8, 1 << 17)
+    small_batches(spark)
     buckets = buckets or pieces(docs, 128 << 10, 256, 1 << 20)
     index = FingerprintIndex(spark, width, buckets)
     low, high = docs.agg(F.min("doc_id"), F.max("doc_id")).first()
