@@ -283,9 +283,9 @@ def _rewritten(rows, kept) -> pa.RecordBatch:
 
 
 def _deduped(docs: DataFrame, width: int, shares: tuple, buckets: int | None, digest: bool) -> DataFrame:
-    spark, parts = docs.sparkSession, pieces(docs, 4 << 20, 8, 1 << 17)
+    spark, parts = docs.sparkSession, pieces(docs, 8 << 20, 8, 1 << 17)
     small_batches(spark)
-    buckets = buckets or pieces(docs, 128 << 10, 256, 1 << 20)
+    buckets = buckets or pieces(docs, 512 << 10, 256, 1 << 20)
     index = FingerprintIndex(spark, width, buckets)
     low, high = docs.agg(F.min("doc_id"), F.max("doc_id")).first()
     edges = [] if low is None else [low + int((high + 1 - low) * sum(shares[:i]) / sum(shares)) for i in range(1, len(shares))]
@@ -308,7 +308,7 @@ def dedup_words(docs: DataFrame, width: int = WIDTH, shares: tuple = (1, 3), buc
     words joined by one space.
 
     The table is folded into a FingerprintIndex in doc_id ranges with the given shares. Buckets grow
-    with the size of the scan (one for about 128 KB), so a bucket holds as many windows at every size.
+    with the size of the scan (one for about 512 KB), so a bucket holds as many windows at every size.
     """
     return _deduped(docs, width, shares, buckets, True)
 
