@@ -1,8 +1,12 @@
 """Queries of the decision-set engine and their SQL twins."""
 
-QUERIES: dict = {}
-ORACLES: dict = {}
+from .learning import ORACLES as _LEARNING_SQL
+from .learning import QUERIES as _LEARNING
+from .learning import flagship
+from .relational import ORACLES as _RELATIONAL_SQL
+from .relational import QUERIES as _RELATIONAL
+from .streams import ORACLES as _STREAM_SQL
+from .streams import QUERIES as _STREAMS
 
-
-def flagship(spark, sf_dir):
-    raise NotImplementedError
+QUERIES = _LEARNING | _RELATIONAL | _STREAMS
+ORACLES = _LEARNING_SQL | _RELATIONAL_SQL | _STREAM_SQL
