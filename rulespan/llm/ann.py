@@ -47,32 +47,48 @@ class ProjectionIndex:
         self.axes = rng.standard_normal((vectors.shape[1] + 1, projections))
         extra = np.sqrt(np.maximum(largest**2 - (vectors**2).sum(axis=1), 0))
         values = vectors @ self.axes[:-1] + extra[:, None] * self.axes[-1]
-        self.order = np.ascontiguousarray(np.argsort(values, axis=0, kind="stable").T.astype(np.int32))
-        self.sorted = np.ascontiguousarray(np.sort(values, axis=0).T)
-        self.vectors = vectors
+        n, m = values.shape
+        values = np.ascontiguousarray(values.T)
+        order = np.argsort(values, axis=1)
+        self.rank = np.empty((m, n), np.uint16)  # place of each vector in each sorted array
+        np.put_along_axis(self.rank, order, np.arange(n, dtype=np.uint16)[None, :], axis=1)
+        ranked = np.take_along_axis(values, order, axis=1)
+        # one ascending array for all projections: each is shifted beyond the one before
+        self.spread = ranked.std(axis=1)
+        reach = 4 * (np.abs(values).max(initial=0.0) + largest * np.abs(self.axes).sum(axis=0).max(initial=0.0) + 1)
+        self.shift, self.reach = np.arange(m) * reach, reach / 4
+        self.flat = (ranked + self.shift[:, None]).ravel()
+        self.vectors, self.starts = vectors, np.arange(m) * n
+
+    def _places(self, values: np.ndarray, side: str) -> np.ndarray:
+        """Places in the flat array of one value for each projection."""
+        n = len(self.vectors)
+        inside = np.clip(values, -self.reach, self.reach) + self.shift
+        return np.clip(np.searchsorted(self.flat, inside, side), self.starts, self.starts + n)
 
     def search(self, queries: np.ndarray, wanted: int, threshold: float, verify: float, widen: float):
         """For each query the places of the verified vectors."""
-        n, m = len(self.vectors), len(self.sorted)
+        n, m = len(self.vectors), len(self.spread)
         need, goal = max(1, int(np.ceil(threshold * m))), min(n, max(25 * wanted, int(np.ceil(verify * n))))
         centres = queries @ self.axes[:-1]
-        spread = self.sorted.std(axis=1)
-        for centre in centres:
-            counts = np.zeros(n, np.int32)
-            low = np.array([np.searchsorted(s, c) for s, c in zip(self.sorted, centre)])
-            high, radius = low.copy(), 0.35 * spread
-            while True:
-                new_low = np.array([np.searchsorted(s, x) for s, x in zip(self.sorted, centre - radius)])
-                new_high = np.array([np.searchsorted(s, x, "right") for s, x in zip(self.sorted, centre + radius)])
-                new_low, new_high = np.minimum(new_low, low), np.maximum(new_high, high)
-                fresh = [o[a:b] for o, a, b in zip(self.order, new_low, low)] + [o[a:b] for o, a, b in zip(self.order, high, new_high)]
-                counts += np.bincount(np.concatenate(fresh), minlength=n).astype(np.int32)
-                low, high = new_low, new_high
-                found = np.flatnonzero(counts >= need)
-                if len(found) >= goal or (high - low == n).all():
-                    break
-                radius = radius * widen
-            yield found
+        radius = 0.8 * self.spread
+        found: dict[int, np.ndarray] = {}
+        active = np.arange(len(queries))
+        past, inside = np.empty_like(self.rank), np.empty(self.rank.shape, bool)
+        while len(active):
+            low = self._places(centres[active] - radius, "left") - self.starts
+            high = self._places(centres[active] + radius, "right") - self.starts
+            for i, a, b in zip(active, low.astype(np.uint16), high - low):
+                # a vector is in a window if its place is; before the start the difference wraps around
+                np.subtract(self.rank, a[:, None], out=past)
+                np.less(past, np.minimum(b, 65_535).astype(np.uint16)[:, None], out=inside)
+                counts = np.add.reduce(inside.view(np.uint8), axis=0, dtype=np.uint8)
+                near = np.flatnonzero(counts >= need)
+                if len(near) >= goal or (b == n).all():
+                    found[i] = near
+            active = np.array([i for i in active if i not in found], np.int64)
+            radius = radius * widen
+        return [found[i] for i in range(len(queries))]
 
 
 def _searched(top: int, largest: float, projections: int, threshold: float, verify: float, widen: float):
@@ -104,11 +120,13 @@ def _searched(top: int, largest: float, projections: int, threshold: float, veri
     return run
 
 
-def nearest(base: DataFrame, queries: DataFrame, top: int = 20, block: int = 8192, projections: int = 64, threshold: float = 0.75, verify: float = 0.3, widen: float = 1.15) -> DataFrame:
+def nearest(base: DataFrame, queries: DataFrame, top: int = 20, block: int = 16384, projections: int = 64, threshold: float = 0.75, verify: float = 0.3, widen: float = 1.25) -> DataFrame:
     """query_id, rank, vec_id and score; base has vec_id and v, queries query_id and v."""
+    if block > 32_768 or projections > 255:
+        raise ValueError("places are 16-bit and collision counts 8-bit numbers")
     n, largest = base.agg(F.count("*"), F.max(F.aggregate("v", F.lit(0.0), lambda a, x: a + x * x))).first()
     n_queries = queries.count()
-    blocks, query_blocks = max(1, -(-n // block)), max(1, -(-n_queries // 1024))
+    blocks, query_blocks = max(1, -(-n // block)), max(1, -(-n_queries // 512))
     spread = lambda df, own, many, other, id_column: df.withColumn(own, F.pmod(F.xxhash64(id_column), F.lit(many))).withColumn(other[0], F.explode(F.sequence(F.lit(0).cast("bigint"), F.lit(other[1] - 1).cast("bigint"))))
     left = spread(base.select("vec_id", "v"), "block", blocks, ("query_block", query_blocks), "vec_id")
     right = spread(queries.select("query_id", "v"), "query_block", query_blocks, ("block", blocks), "query_id")
