@@ -193,8 +193,9 @@ def near_duplicates(docs: DataFrame, k: int = K, similar: float = SIMILAR, n_ske
     met = spread.unionByName(others).join(reps, "doc_id").groupBy("bucket", "chunk").applyInArrow(on_group(_best_partners, pa.schema({"doc_id": pa.int64(), "lead": pa.int64()})), "doc_id bigint, lead bigint")
     pairs = star.where(F.col("agree") >= AGREE).select("doc_id", "lead").unionByName(met).where("doc_id <> lead").distinct()
     pairs = persisted(pairs, "pairs")
-    left_texts = pairs.join(texts, "doc_id")
-    with_texts = left_texts.join(texts.select(F.col("doc_id").alias("lead"), F.col("text").alias("lead_text")), "lead")
+    # always shuffled: neither side has a bound that would let it be broadcast
+    left_texts = pairs.hint("merge").join(texts, "doc_id")
+    with_texts = left_texts.hint("merge").join(texts.select(F.col("doc_id").alias("lead"), F.col("text").alias("lead_text")), "lead")
     links = persisted(with_texts.select("doc_id", "lead", "text", "lead_text").mapInArrow(_aligned(similar), "doc_id bigint, lead bigint").distinct(), "links")
     classes = components(links)
     ends = links.select("doc_id").unionByName(links.select(F.col("lead").alias("doc_id"))).groupBy(F.col("doc_id").alias("rep")).agg(F.count("*").alias("n_links"))
