@@ -33,7 +33,7 @@ K = 5
 SIMILAR = 0.8
 SKETCHES = 60
 PER_BAND = 2
-AGREE = 0.12  # share of equal sketches below which a pair is not aligned
+AGREE = 0.2  # share of equal sketches below which a pair is not aligned
 SURE = 0.30  # share below which the leader does not stand for the bucket's other texts
 CHUNK = 4096
 _SKETCH = "doc_id bigint, digest binary, n_words int, sketch binary"
@@ -114,7 +114,9 @@ def _agreement(batches):
 
 
 def _best_partners(key, batches):
-    """Chunk of a bucket: each leftover's best partner of every other class (leader)."""
+    """Chunk of a bucket: each leftover's best partner of every other class. Classes start as the
+    leaders' and grow as leftovers find a partner that surely agrees, so a group of near copies
+    yields about one pair for each of its texts."""
     ids, leads, left, rows = [], [], [], []
     for b in batches:
         ids += b.column("doc_id").to_pylist()
@@ -123,18 +125,21 @@ def _best_partners(key, batches):
         rows += b.column("sketch").to_pylist()
     if not any(left) or len(ids) < 2:
         return
-    ids, left, leads = np.array(ids), np.array(left), np.array(leads)
+    ids, left = np.array(ids), np.array(left)
+    leads = np.where(left, -1 - np.arange(len(ids)), np.array(leads))
     grid = np.frombuffer(b"".join(rows), np.uint32).reshape(len(ids), -1)
     a, b = [], []
     for y in np.flatnonzero(left):
         agree = (grid == grid[y]).mean(axis=1)
-        agree[ids == ids[y]] = 0
+        agree[(ids == ids[y]) | (leads == leads[y])] = 0
         near = np.flatnonzero(agree >= AGREE)
         near = near[np.argsort(-agree[near], kind="stable")]
         _, at = np.unique(leads[near], return_index=True)  # best of each class
         for x in near[at]:
             a.append(int(max(ids[x], ids[y])))
             b.append(int(min(ids[x], ids[y])))
+            if agree[x] >= SURE:
+                leads[leads == leads[x]] = leads[y]
     yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["doc_id", "lead"])
 
 
