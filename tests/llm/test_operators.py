@@ -120,6 +120,26 @@ def test_passages(docs):
     assert got == {8: (40, 110, 9), 9: (60, 130, 8)}
 
 
+@pytest.mark.parametrize("chunk", [4096, 16])
+def test_passages_by_brute_force(spark, chunk):
+    """Passages that share pieces with different documents to the left and to the right; small
+    chunks force split groups."""
+    rng = np.random.default_rng(11)
+    core, rows = prose(150, rng).split(), []
+    for i in range(60):
+        a = int(rng.integers(0, 80))
+        b = int(rng.integers(a + 20, 151))
+        rows.append((i, " ".join([prose(int(rng.integers(0, 30)), rng), *core[a:b], prose(int(rng.integers(0, 30)), rng), *core[: int(rng.integers(0, 70))]])))
+    got = {(r.doc_id, w) for r in repeated_passages(spark.createDataFrame(rows, "doc_id long, text string"), chunk=chunk).collect() for w in range(r.start_word, r.end_word)}
+    where = {}
+    for i, t in rows:
+        t = t.split()
+        for s in range(len(t) - 49):
+            where.setdefault(tuple(t[s : s + 50]), []).append((i, s))
+    want = {(i, s + j) for places in where.values() if len({i for i, _ in places}) > 1 for i, s in places for j in range(50)}
+    assert got == want
+
+
 def test_licenses(spark):
     near = TEMPLATES["MIT"].split()
     del near[40], near[60]
