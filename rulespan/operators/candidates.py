@@ -52,3 +52,11 @@ def domain_cross(patterns: DataFrame, features, pct: int, max_len: int | None =
     frequent = supports(patterns, features, (), max_len).crossJoin(F.broadcast(total)).where(F.col("n") * 100 >= F.col("total") * pct).drop("total", "n")
     classes = patterns.select("cls").distinct()
     return rule_stats(frequent.crossJoin(F.broadcast(classes)), class_support_map(patterns, features, max_len), features)
+
+
+def rule_confidence(rules: DataFrame, patterns: DataFrame) -> DataFrame:
+    """rule_key, confidence (a rule's precision) and lift over its class's share of the rows."""
+    counts = F.broadcast(class_counts(patterns))
+    total = F.broadcast(patterns.agg(F.sum("n").alias("total")))
+    share = F.col("correct") / F.col("support")
+    return rules.join(counts, "cls").crossJoin(total).select("rule_key", F.round(share, 6).alias("confidence"), F.round(share * F.col("total") / F.col("n_c"), 6).alias("lift"))

@@ -73,3 +73,22 @@ def summarise(results: DataFrame) -> DataFrame:
     """Mean and standard deviation of each measure over seeds."""
     keys = [c for c in results.columns if c not in ("seed", "value")]
     return results.groupBy(*keys).agg(F.round(F.avg("value"), 6).alias("mean"), F.round(F.stddev_samp("value"), 6).alias("std"), F.count("*").alias("runs"))
+
+
+def objective_rows(rows: DataFrame, rules: list[dict], features, k: int, longest: int) -> dict[str, float]:
+    """The seven terms of a set, evaluated on the rows themselves instead of patterns: the cost profile
+    of an evaluation from scratch. Rules are dicts of feature values, cls, len, support and correct."""
+    from .prepare import FREE
+
+    classes = sorted({r["cls"] for r in rules})
+    match = lambda r: F.expr(" and ".join(f"`{f}` = '{r[f]}'" for f in features if r[f] != FREE) or "true").cast("bigint")
+    out = rows.select("cls", *(sum((match(r) for r in rules if r["cls"] == c), F.lit(0)).cast("bigint").alias(f"h{i}") for i, c in enumerate(classes)))
+    h = [F.col(f"h{i}") for i in range(len(classes))]
+    same = sum((x * (x - 1) / 2 for x in h), F.lit(0.0))
+    every = sum(h[1:], h[0]) if h else F.lit(0)
+    right = F.lit(False)
+    for x, c in zip(h, classes):
+        right = right | ((F.col("cls") == c) & (x > 0))
+    n, s, a, hit = out.agg(F.count("*"), F.sum(same), F.sum(every * (every - 1) / 2), F.sum(right.cast("bigint"))).first()
+    wrong = sum(r["support"] - r["correct"] for r in rules)
+    return {"f1": k - len(rules), "f2": longest * k - sum(r["len"] for r in rules), "f3": n * k * k - (s or 0), "f4": n * k * k - ((a or 0) - (s or 0)), "f5": len(classes), "f6": n * k - wrong, "f7": hit or 0}

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .prepare import itemise
+from .prepare import FREE, itemise
 
 
 def prefix_tree(patterns: DataFrame, features, min_count: float = 0) -> DataFrame:
@@ -52,3 +52,42 @@ def drop_reference(tree: DataFrame, items: list[str], cls: str) -> DataFrame:
 def tree_stats(tree: DataFrame) -> DataFrame:
     """Nodes, rows and compression of each class's tree."""
     return tree.groupBy("cls").agg(F.count("*").alias("nodes"), F.sum(F.when(F.col("depth") == 1, F.col("n")).otherwise(0)).alias("n_rows"), F.max("depth").alias("depth"))
+
+
+def init_suite(patterns: DataFrame, rules: DataFrame, features) -> DataFrame:
+    """The state behind the four trees of each class: every pattern with h_a = 0 rules of its class in the
+    growing set and h_b = all candidates of its class that cover it in the shrinking one."""
+    test = F.col("r.cls") == F.col("p.cls")
+    for f in features:
+        test = test & ((F.col(f"r.{f}") == FREE) | (F.col(f"r.{f}") == F.col(f"p.{f}")))
+    met = patterns.alias("p").join(F.broadcast(rules.select(*features, "cls")).alias("r"), test, "left")
+    return met.groupBy(*(F.col(f"p.{f}") for f in features), "p.cls", "p.n").agg(F.lit(0).cast("bigint").alias("h_a"), F.count("r.cls").alias("h_b"))
+
+
+def _covered(rule: dict, features):
+    out = F.col("cls") == rule["cls"]
+    for f in features:
+        if rule[f] != FREE:
+            out = out & (F.col(f) == rule[f])
+    return out
+
+
+def cover_reference(state: DataFrame, rule: dict, features) -> DataFrame:
+    """A rule joins the growing set: the rows it covers move to the covered tree."""
+    return state.withColumn("h_a", F.col("h_a") + _covered(rule, features).cast("bigint"))
+
+
+def release_reference(state: DataFrame, rule: dict, features) -> DataFrame:
+    """A rule leaves the shrinking set: rows that no other rule covers move to the uncovered tree."""
+    return state.withColumn("h_b", F.col("h_b") - _covered(rule, features).cast("bigint"))
+
+
+def simulate_drop(state: DataFrame, rule: dict, features) -> DataFrame:
+    """n: rows that would lose their last rule of the shrinking set."""
+    return state.where(_covered(rule, features) & (F.col("h_b") == 1)).agg(F.coalesce(F.sum("n"), F.lit(0)).alias("n"))
+
+
+def tree_suite(state: DataFrame) -> DataFrame:
+    """cls, tree (a or b, covered or uncovered), n: rows in each of the four trees."""
+    trees = F.array(F.concat(F.lit("a_"), F.when(F.col("h_a") > 0, "covered").otherwise("uncovered")), F.concat(F.lit("b_"), F.when(F.col("h_b") > 0, "covered").otherwise("uncovered")))
+    return state.select("cls", "n", F.explode(trees).alias("tree")).groupBy("cls", "tree").agg(F.sum("n").alias("n"))

@@ -21,6 +21,7 @@ class DecisionSetModel:
     classes: list
     priors: dict
     default: str
+    rows: int = 0
 
     def _match(self, rule):
         out = F.lit(True)
@@ -29,16 +30,24 @@ class DecisionSetModel:
                 out = out & (F.coalesce(F.col(f).cast("string"), F.lit(MISSING)) == v)
         return out
 
-    def score(self, df: DataFrame) -> DataFrame:
+    def _worth(self, rule, policy: str) -> float:
+        if policy == "support":
+            return float(rule["support"])
+        if policy == "f1":
+            return round(2.0 * rule["correct"] / (rule["support"] + self.priors[rule["cls"]] * self.rows), 6)
+        return 1.0 if policy == "vote" else float(rule["precision"])
+
+    def score(self, df: DataFrame, policy: str = "precision") -> DataFrame:
         """Adds covered, score_<i> for each class and predicted. Rules become columns: no join, no shuffle.
-        A class scores its best matching rule's precision; 0 if only others match; its prior if none does."""
+        A class scores its best matching rule's precision (or F1, or support; the number of its matching
+        rules under "vote"); 0 if only others match; its prior if none does."""
         covered = F.lit(False)
         for r in self.rules:
             covered = covered | self._match(r)
         out = df.withColumn("covered", covered)
         for i, c in enumerate(self.classes):
-            own = [F.when(self._match(r), F.lit(float(r["precision"]))).otherwise(F.lit(0.0)) for r in self.rules if r["cls"] == c]
-            best = F.greatest(*own) if len(own) > 1 else own[0] if own else F.lit(0.0)
+            own = [F.when(self._match(r), F.lit(self._worth(r, policy))).otherwise(F.lit(0.0)) for r in self.rules if r["cls"] == c]
+            best = sum(own[1:], own[0]) if own and policy == "vote" else F.greatest(*own) if len(own) > 1 else own[0] if own else F.lit(0.0)
             out = out.withColumn(f"score_{i}", F.when(F.col("covered"), best).otherwise(F.lit(float(self.priors[c]))))
         pick = F.lit(self.default)
         best = F.greatest(*(F.col(f"score_{i}") for i in range(len(self.classes)))) if len(self.classes) > 1 else F.col("score_0")
@@ -73,7 +82,7 @@ def model_of(d: Domain, chosen) -> DecisionSetModel:
     base = open_rows if open_rows.sum() else total
     default = d.classes[max(range(len(d.classes)), key=lambda i: (base[i], -i))]
     rules = [{"values": list(d.values[r]), "cls": d.classes[d.cls[r]], "support": int(d.support[r]), "correct": int(d.correct[r]), "precision": round(float(d.correct[r] / d.support[r]), 6)} for r in chosen]
-    return DecisionSetModel(list(d.features), rules, list(d.classes), {c: float(x / total.sum()) for c, x in zip(d.classes, total)}, default)
+    return DecisionSetModel(list(d.features), rules, list(d.classes), {c: float(x / total.sum()) for c, x in zip(d.classes, total)}, default, int(total.sum()))
 
 
 def domain_of(patterns: DataFrame, features, pct: int, domain: str = "classwise", max_len: int | None = None) -> Domain:

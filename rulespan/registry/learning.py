@@ -13,6 +13,7 @@ from ..operators import candidates, metrics, mining, trees
 from ..operators.patterns import compact, merge_patterns
 from ..operators.prepare import item_dictionary, itemise, sample_fraction, split
 from ..plans import baselines, cost, tuning
+from ..plans.blocks import block_double_greedy
 from ..plans.learners import DecisionSetModel, domain_of, learn, model_of
 from ..plans.optimise import Domain, Limits, State, double_greedy, greedy_forward, local_search
 from ..sources.tasks import TASKS, twin
@@ -194,6 +195,18 @@ union all select 'f7', sum(p.n) from pat p where exists (select 1 from fix r whe
 select name, cast(value as double) as value from v""",
     )
 
+    def _terms_rows(spark, d, name=_name):
+        fs, dom = TASKS[name].features, candidates.domain_classwise(_patterns(name, spark, d), TASKS[name].features, 20)
+        k, longest = dom.agg(F.count("*"), F.max("len")).first()
+        return _long(spark, metrics.objective_rows(_rows(name, spark, d), [r.asDict() for r in _fixed_rules(name, spark, d).collect()], fs, k, longest).items())
+
+    _add(f"q_terms_rows_{_name}", _terms_rows, ORACLES[f"q_terms_{_name}"])
+    _add(
+        f"q_rule_confidence_{_name}",
+        lambda s, d, n=_name: candidates.rule_confidence(_fixed_rules(n, s, d), _patterns(n, s, d)),
+        _base(_name) + _fixed_twin(_name) + " select rule_key, round(correct / support, 6) as confidence, round(correct / support * (select sum(n_c) from cc) / n_c, 6) as lift from fix join cc using (cls)",
+    )
+
     def _marginals(spark, d, name=_name):
         """Summed gains of adding each candidate to the empty set and of dropping it from the full one."""
         dom = domain_of(_patterns(name, spark, d), TASKS[name].features, 20)
@@ -266,6 +279,17 @@ for _name, _pct in (("chat_user", 20), ("chat_user", 10), ("chat_role", 20), ("d
     _add(f"q_fast_{_name}_{_pct}", partial(_fast, _name, _pct), _fast_twin(_name, _pct) if _name != "line_value" else None)
 
 
+def _blocks(name, pct, spark, d):
+    fs, pats = TASKS[name].features, _patterns(name, spark, d)
+    rules = candidates.domain_classwise(pats, fs, pct)
+    keys = block_double_greedy(rules, pats, fs)[1]
+    return rules.where(F.col("rule_key").isin(keys)).select("rule_key", "support", "correct")
+
+
+for _name, _pct in (("chat_user", 20), ("doc_lang", 10)):
+    _add(f"q_fast_blocks_{_name}_{_pct}", partial(_blocks, _name, _pct), _fast_twin(_name, _pct))
+
+
 def _trace(spark, d):
     dom = domain_of(_patterns("chat_user", spark, d), TASKS["chat_user"].features, 20)
     return spark.createDataFrame([(s, k, float(a), float(b), float(u), bool(x)) for s, k, a, b, u, x in double_greedy(dom)[1]], "step int, rule_key string, gain_add double, gain_drop double, draw double, added boolean")
@@ -383,6 +407,27 @@ _add("q_counting_tree", _counting)
 _add("q_tree_split", _tree_split, _base("chat_user") + _fixed_twin("chat_user") + f" select p.cls, exists (select 1 from fix r where r.cls = p.cls and {_match_twin('chat_user', 'r', 'p')}) as covered, cast(sum(p.n) as bigint) as n from pat p group by all")
 _add("q_tree_stats", lambda s, d: trees.tree_stats(trees.prefix_tree(_patterns("chat_user", s, d), TASKS["chat_user"].features)))
 
+for _policy, _worth in (("f1", "max(round(2.0 * r.correct / (r.support + r.n_c), 6))"), ("support", "max(r.support)"), ("vote", "count(*)")):
+    for _name in ("chat_user", "doc_lang"):
+        _sql = _score_twin(_name).replace("max(r.precision) as best", f"{_worth} as best").replace("join fix r on", "join (select fix.*, cc.n_c from fix join cc using (cls)) r on")
+        _add(f"q_policy_{_policy}_{_name}", lambda s, d, n=_name, p=_policy: _fixed_model(n, s, d)[0].score(_rows(n, s, d), p).groupBy("cls", "predicted").agg(F.count("*").alias("n")), _sql + " select cls, predicted, cast(sum(n) as bigint) as n from sc group by all")
+
+
+def _suite(spark, d):
+    """Growing set: the fixed rules; shrinking set: every candidate."""
+    fs = TASKS["chat_user"].features
+    state = trees.init_suite(_patterns("chat_user", spark, d), candidates.domain_classwise(_patterns("chat_user", spark, d), fs, 20), fs)
+    for r in _fixed_rules("chat_user", spark, d).collect():
+        state = trees.cover_reference(state, r.asDict(), fs)
+    return trees.tree_suite(state)
+
+
+def _suite_side(tag: str, rules: str) -> str:
+    return f"select p.cls, '{tag}_' || case when exists (select 1 from {rules} r where r.cls = p.cls and {_match_twin('chat_user', 'r', 'p')}) then 'covered' else 'uncovered' end as tree, cast(sum(p.n) as bigint) as n from pat p group by all"
+
+
+_add("q_tree_suite", _suite, _base("chat_user") + _fixed_twin("chat_user") + " " + _suite_side("a", "fix") + " union all " + _suite_side("b", "dom"))
+
 # ---- tuning and baselines ----------------------------------------------------
 
 

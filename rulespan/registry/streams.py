@@ -5,7 +5,8 @@ from __future__ import annotations
 from pyspark.sql import functions as F
 
 from ..sources.tasks import TASKS
-from ..streaming.streams import counts, deduplicated, drained, event_stream, merged_counts
+from ..streaming.streams import counts, deduplicated, drained, event_stream, merged_counts, purchases_after_clicks, running_means
+from .learning import _fixed_model, _score_twin
 
 QUERIES: dict = {}
 ORACLES: dict = {}
@@ -28,4 +29,15 @@ _register("s_counts_sliding", lambda s, d: _window("sliding", s, d), "select cas
 _register("s_counts_session", lambda s, d: _window("session", s, d), "with a as (select user_id, ts, case when ts < lag(ts) over w + interval 30 minute then 0 else 1 end as fresh from events window w as (partition by user_id order by ts)), b as (select *, sum(fresh) over (partition by user_id order by ts rows unbounded preceding) as g from a) select cast(floor(epoch(min(ts))) as bigint) as start_s, user_id, count(*) as n from b group by user_id, g")
 _register("s_dedup", lambda s, d: drained(deduplicated(event_stream(s, d)), "append").select("event_id", "event_type"), "select event_id, event_type from events")
 _register("s_merge", lambda s, d: drained(merged_counts(event_stream(s, d).withColumn("band", F.expr("case when value < 20 then 'v0' when value < 60 then 'v1' else 'v2' end")), ["band", "event_type"]), "complete"), "select case when value < 20 then 'v0' when value < 60 then 'v1' else 'v2' end as band, event_type, count(*) as n from events group by 1, 2")
-_register("s_score", lambda s, d: drained(event_stream(s, d).select("event_id", F.when(F.col("value") < 20, "click").otherwise("view").alias("predicted")), "append"), "select event_id, case when value < 20 then 'click' else 'view' end as predicted from events")
+
+
+def _score(s, d):
+    """The fixed rules of event_kind, learned from the table, label the stream."""
+    model = _fixed_model("event_kind", s, d)[0]
+    rows = s.sql(TASKS["event_kind"].query, events=event_stream(s, d))
+    return drained(model.score(rows).groupBy("predicted", "covered").agg(F.count("*").alias("n")), "complete")
+
+
+_register("s_score", _score, _score_twin("event_kind") + " select predicted, covered, cast(sum(n) as bigint) as n from sc group by all")
+_register("s_interval_join", lambda s, d: drained(purchases_after_clicks(event_stream(s, d), event_stream(s, d)), "append"), "select a.event_id as click, b.event_id as purchase from events a join events b on a.user_id = b.user_id and a.event_type = 'click' and b.event_type = 'purchase' and b.ts > a.ts and b.ts <= a.ts + interval 1 hour")
+_register("s_state", lambda s, d: drained(running_means(event_stream(s, d)), "update").select("user_id", "n", F.round(F.col("mean") * F.col("n"), 4).alias("total")), "select user_id, count(*) as n, round(sum(value), 4) as total from events group by 1")

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import uuid
 
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -37,3 +38,25 @@ def deduplicated(stream: DataFrame) -> DataFrame:
 def merged_counts(stream: DataFrame, keys) -> DataFrame:
     """Pattern counts are additive, so each micro-batch's compact counts add to the running ones."""
     return stream.groupBy(*keys).agg(F.count("*").alias("n"))
+
+
+def purchases_after_clicks(stream: DataFrame, other: DataFrame, within: str = "1 hour") -> DataFrame:
+    """Stream-stream join: each purchase of a user within a time after a click of theirs. Both sides
+    carry watermarks, so state older than the interval is dropped."""
+    a = stream.where("event_type = 'click'").select(F.col("event_id").alias("click"), F.col("user_id").alias("who"), F.col("ts").alias("at")).withWatermark("at", "1 day")
+    b = other.where("event_type = 'purchase'").select(F.col("event_id").alias("purchase"), "user_id", "ts").withWatermark("ts", "1 day")
+    return a.join(b, F.expr(f"who = user_id and ts > at and ts <= at + interval {within}")).select("click", "purchase")
+
+
+def running_means(stream: DataFrame) -> DataFrame:
+    """Custom state of each user: events so far and the mean of their values. State is two numbers a key,
+    whatever share of the rows a key holds."""
+
+    def step(key, frames, state):
+        n, total = state.get if state.exists else (0, 0.0)
+        for f in frames:
+            n, total = n + len(f), total + float(f["value"].sum())
+        state.update((n, total))
+        yield pd.DataFrame({"user_id": [key[0]], "n": [n], "mean": [total / n]})
+
+    return stream.select("user_id", "value").groupBy("user_id").applyInPandasWithState(step, "user_id bigint, n bigint, mean double", "n bigint, total double", "update", "NoTimeout")

@@ -10,6 +10,7 @@ from rulespan.operators import candidates, metrics, mining, trees
 from rulespan.operators.patterns import compact, merge_patterns
 from rulespan.operators.prepare import FREE, discretise, equal_width_edges, quantile_edges, split
 from rulespan.plans import cost, tuning
+from rulespan.plans.blocks import block_double_greedy
 from rulespan.plans.learners import DecisionSetModel, domain_of, learn, model_of
 from rulespan.plans.optimise import Limits, State, brute_force, double_greedy, greedy_forward, local_search
 from rulespan.registry import ORACLES, QUERIES
@@ -152,6 +153,30 @@ def test_trees(spark):
     assert trees.drop_reference(held, ["turn_pos=first"], "user").count() == 0
 
 
+@pytest.mark.parametrize("block,weights", [(5, (1,) * 7), (12, (1, 1, 0.05, 0.05, 1, 1, 20))])
+def test_blocks_settle_as_one_by_one(spark, domains, block, weights):
+    d, fs = domains[("chat_user", 20)], TASKS["chat_user"].features
+    pats = compact(TASKS["chat_user"].frame(spark, SF), fs)
+    model, keys, trace = block_double_greedy(candidates.domain_classwise(pats, fs, 20), pats, fs, weights, block=block)
+    chosen, want = double_greedy(d, weights)
+    assert keys == [d.keys[r] for r in chosen]
+    assert [(t[1], t[5]) for t in trace] == [(t[1], t[5]) for t in want]
+    assert np.allclose([t[2:4] for t in trace], [t[2:4] for t in want])
+    assert model == model_of(d, chosen)
+
+
+def test_tree_suite_moves_rows(spark, mini):
+    fs = ["f", "g"]
+    pats = compact(mini, fs)
+    rules = [{"f": "a", "g": FREE, "cls": "p"}, {"f": FREE, "g": "x", "cls": "p"}]
+    state = trees.init_suite(pats, spark.createDataFrame(rules, "f string, g string, cls string"), fs)
+    size = lambda s: {(r.cls, r.tree): r.n for r in trees.tree_suite(s).collect()}
+    assert size(state) == {("p", "a_uncovered"): 5, ("p", "b_covered"): 4, ("p", "b_uncovered"): 1, ("q", "a_uncovered"): 7, ("q", "b_uncovered"): 7}
+    assert trees.simulate_drop(state, rules[0], fs).first().n == 2
+    moved = trees.cover_reference(trees.release_reference(state, rules[0], fs), rules[1], fs)
+    assert size(moved)[("p", "b_covered")] == 2 and size(moved)[("p", "a_covered")] == 2
+
+
 def test_tuning_beats_the_start(domains):
     fn = tuning.trial(domains[("doc_lang", 10)])
     start = fn([1] * 7)
