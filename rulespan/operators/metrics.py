@@ -11,7 +11,7 @@ def auc(scored: DataFrame, score: str = "score", target: str = "target", weight:
     w = F.col(weight) if weight else F.lit(1)
     by = scored.groupBy(F.col(score).alias("s")).agg(F.sum(F.when(F.col(target) == 1, w).otherwise(0)).alias("pos"), F.sum(F.when(F.col(target) == 1, 0).otherwise(w)).alias("neg"))
     below = F.coalesce(F.sum("neg").over(Window.orderBy("s").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
-    return by.withColumn("below", below).agg(F.round(F.sum(F.col("pos") * (F.col("below") + F.col("neg") / 2)) / (F.sum("pos") * F.sum("neg")), 6).alias("auc"))
+    return by.withColumn("below", below).agg(F.round(F.try_divide(F.sum(F.col("pos") * (F.col("below") + F.col("neg") / 2)), F.sum("pos") * F.sum("neg")), 6).alias("auc"))
 
 
 def roc(scored: DataFrame, score: str = "score", target: str = "target") -> DataFrame:
@@ -32,7 +32,7 @@ def auc_micro(scored: DataFrame, classes) -> DataFrame:
 
 def f1(scored: DataFrame, positive: str) -> DataFrame:
     t, p = F.col("cls") == positive, F.col("predicted") == positive
-    return scored.agg((2 * F.count_if(t & p)).alias("a"), (2 * F.count_if(t & p) + F.count_if(~t & p) + F.count_if(t & ~p)).alias("b")).select(F.round(F.col("a") / F.col("b"), 6).alias("f1"))
+    return scored.agg((2 * F.count_if(t & p)).alias("a"), (2 * F.count_if(t & p) + F.count_if(~t & p) + F.count_if(t & ~p)).alias("b")).select(F.round(F.coalesce(F.try_divide("a", "b"), F.lit(0.0)), 6).alias("f1"))
 
 
 def accuracy(scored: DataFrame) -> DataFrame:

@@ -12,7 +12,7 @@ from ..functions.draws import draw_twin
 from ..operators import candidates, metrics, mining, trees
 from ..operators.patterns import compact, merge_patterns
 from ..operators.prepare import item_dictionary, itemise, sample_fraction, split
-from ..plans import baselines, cost, tuning
+from ..plans import baselines, cost, experiments, tuning
 from ..plans.blocks import block_double_greedy
 from ..plans.learners import DecisionSetModel, domain_of, learn, model_of
 from ..plans.optimise import Domain, Limits, State, double_greedy, greedy_forward, local_search
@@ -453,5 +453,11 @@ for _kind in baselines.BASELINES:
     _add(f"q_ml_{_kind}", partial(_baseline, _kind))
 
 
+_add("x_compare_chat_user", partial(experiments.compare, workloads=(("chat_user", 1.0),), methods=("fast_20", "lr", "dt")))
+_add("x_speedup", partial(experiments.speedup, supports=(20,), limits=Limits(10**9, 10)))
+_add("x_readability", partial(experiments.readability, supports=(20,)))
+_add("x_footprint", experiments.footprint)
+
+
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _fast("chat_user", 20, spark, sf_dir)
