@@ -79,7 +79,7 @@ class TemplateIndex:
             raise ValueError(f"templates hold more than {MOST_WORDS} words")
         self.words = [hashes[a:b] for a, b in zip(first[:-1], first[1:])]
         fp, place, rows = windows(hashes, first, K)
-        at = np.unique(np.concatenate([minimisers(mixed(fp, 9), rows, SPAN), np.flatnonzero(np.append(True, rows[1:] != rows[:-1]))])) if len(fp) else np.zeros(0, np.int64)
+        at = np.unique(np.concatenate([minimisers(mixed(fp, 9), rows, SPAN)[0], np.flatnonzero(np.append(True, rows[1:] != rows[:-1]))])) if len(fp) else np.zeros(0, np.int64)
         order = at[np.argsort(fp[at], kind="stable")]
         self.keys, self.template, self.place = fp[order], rows[order], place[order] - first[rows[order]]
 
@@ -88,7 +88,7 @@ class TemplateIndex:
         hashes, first, *_ = words(column, True)
         fp, place, rows = windows(hashes, first, K)
         known = np.flatnonzero(np.isin(fp, self.keys))
-        picked = known[np.isin(known, minimisers(mixed(fp, 9), rows, SPAN))] if len(known) else known
+        picked = known[np.isin(known, minimisers(mixed(fp, 9), rows, SPAN)[0])] if len(known) else known
         short = known[np.diff(first)[rows[known]] < K + SPAN - 1] if len(known) else known
         found: dict[tuple, list] = {}
         for x in np.union1d(picked, short).tolist():
