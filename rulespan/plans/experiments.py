@@ -49,7 +49,8 @@ def _quality(scored: DataFrame, task, classes, column) -> tuple[float, float]:
 
 
 def compare(spark: SparkSession, sf_dir: str, workloads=WORKLOADS, methods=METHODS, seeds=(7,)) -> DataFrame:
-    """Learning time in seconds, AUC and F1 on held-out rows (80 / 20), mean over the seeds.
+    """Learning time in seconds, AUC and F1 on held-out rows (80 / 20): mean over the seeds, and with
+    several of them the sample deviation as `<measure>_std`.
 
     `fast_P` learns at P % support with searched weights (the search is not in the time);
     the others are baselines on the compacted rows."""
@@ -80,6 +81,7 @@ def compare(spark: SparkSession, sf_dir: str, workloads=WORKLOADS, methods=METHO
                     found.setdefault((method, measure), []).append(float("nan" if v is None else v))
             parts.unpersist()
         out += [(f"{name}:{fraction:g}", m, measure, round(statistics.mean(v), 4)) for (m, measure), v in found.items()]
+        out += [(f"{name}:{fraction:g}", m, f"{measure}_std", round(statistics.stdev(v), 4)) for (m, measure), v in found.items() if len(v) > 1]
     return spark.createDataFrame(out, SCHEMA)
 
 

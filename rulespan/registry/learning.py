@@ -16,6 +16,7 @@ from ..plans import baselines, cost, experiments, tuning
 from ..plans.blocks import block_double_greedy
 from ..plans.learners import DecisionSetModel, domain_of, learn, model_of
 from ..plans.optimise import Domain, Limits, State, double_greedy, greedy_forward, local_search
+from ..plans.recursive import double_greedy_sql
 from ..sources.tasks import TASKS, twin
 
 SMALL = ("chat_user", "chat_role", "doc_lang", "doc_quality", "doc_toxic", "event_kind", "vector_label")
@@ -286,8 +287,14 @@ def _blocks(name, pct, spark, d):
     return rules.where(F.col("rule_key").isin(keys)).select("rule_key", "support", "correct")
 
 
+def _recursive(name, pct, spark, d):
+    fs, pats = TASKS[name].features, _patterns(name, spark, d)
+    return double_greedy_sql(candidates.domain_classwise(pats, fs, pct), pats, fs)
+
+
 for _name, _pct in (("chat_user", 20), ("doc_lang", 10)):
     _add(f"q_fast_blocks_{_name}_{_pct}", partial(_blocks, _name, _pct), _fast_twin(_name, _pct))
+    _add(f"q_fast_sql_{_name}_{_pct}", partial(_recursive, _name, _pct), _fast_twin(_name, _pct))
 
 
 def _trace(spark, d):
@@ -402,10 +409,22 @@ def _tree_split(spark, d):
     return scored.groupBy("cls", own.alias("covered")).agg(F.count("*").alias("n"))
 
 
-_add("q_prefix_tree", _tree)
-_add("q_counting_tree", _counting)
+def _tree_twin(least: int) -> str:
+    """Adds CTE tr: paths of items in falling frequency."""
+    fs = TASKS["chat_user"].features
+    items = " union all ".join(f"select cls, {', '.join(fs)}, n, '{f}=' || {f} as item from pat" for f in fs)
+    return _base("chat_user") + f""", it as ({items}), rk as (select item, row_number() over (order by sum(n) desc, item) as r from it group by item having sum(n) >= {least}),
+ln as (select cls, n, {', '.join(fs)}, list(item order by r) as whole from it join rk using (item) group by all),
+br as (select cls, n, unnest(list_transform(range(1, len(whole) + 1), lambda i: whole[:i])) as path from ln),
+tr as (select cls, path, cast(sum(n) as bigint) as n, cast(len(path) as integer) as depth from br group by cls, path)"""
+
+
+_shown = "array_to_string(path, '&') as path"
+_add("q_prefix_tree", _tree, _tree_twin(20) + f" select cls, {_shown}, n, depth from tr")
+_needs = "list_filter([" + ", ".join(f"case when r.{f} = '*' then '' else '{f}=' || r.{f} end" for f in TASKS["chat_user"].features) + "], lambda x: x <> '')"
+_add("q_counting_tree", _counting, _tree_twin(0) + _fixed_twin("chat_user") + f" select cls, {_shown}, n, depth, (select count(*) from fix r where r.cls = tr.cls and list_has_all(tr.path, {_needs})) as ref from tr")
 _add("q_tree_split", _tree_split, _base("chat_user") + _fixed_twin("chat_user") + f" select p.cls, exists (select 1 from fix r where r.cls = p.cls and {_match_twin('chat_user', 'r', 'p')}) as covered, cast(sum(p.n) as bigint) as n from pat p group by all")
-_add("q_tree_stats", lambda s, d: trees.tree_stats(trees.prefix_tree(_patterns("chat_user", s, d), TASKS["chat_user"].features)))
+_add("q_tree_stats", lambda s, d: trees.tree_stats(trees.prefix_tree(_patterns("chat_user", s, d), TASKS["chat_user"].features)), _tree_twin(0) + " select cls, count(*) as nodes, cast(sum(case when depth = 1 then n else 0 end) as bigint) as n_rows, max(depth) as depth from tr group by cls")
 
 for _policy, _worth in (("f1", "max(round(2.0 * r.correct / (r.support + r.n_c), 6))"), ("support", "max(r.support)"), ("vote", "count(*)")):
     for _name in ("chat_user", "doc_lang"):

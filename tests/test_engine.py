@@ -219,3 +219,44 @@ def test_entry():
 
     assert set(entry.oracle_sql()) <= set(entry.queries())
     assert os.path.exists("/root/testdata")
+
+
+def _stream(spark, path, *files):
+    """A stream that reads one file a batch, in the given order."""
+    for i, rows in enumerate(files):
+        spark.createDataFrame(rows, "event_id long, ts string, event_type string, user_id long").selectExpr("event_id", "cast(ts as timestamp) as ts", "event_type", "user_id").coalesce(1).write.parquet(f"{path}/t{i}")
+        (part,) = [f for f in os.listdir(f"{path}/t{i}") if f.endswith(".parquet")]
+        os.makedirs(f"{path}/in", exist_ok=True)
+        os.rename(f"{path}/t{i}/{part}", f"{path}/in/{i}.parquet")
+        os.utime(f"{path}/in/{i}.parquet", (1_700_000_000 + i, 1_700_000_000 + i))
+    return spark.readStream.schema("event_id long, ts timestamp, event_type string, user_id long").option("maxFilesPerTrigger", 1).parquet(f"{path}/in")
+
+
+def test_late_rows_are_left_out(spark, tmp_path):
+    """Rows behind the watermark of the batch before do not reach a closed window; a row that comes in
+    the batch right after the jump (2) still does, and so does one within the watermark (5)."""
+    from rulespan.streaming.streams import counts, drained
+
+    day = lambda i, d, hour=10: (i, f"2024-01-{d:02d} {hour}:00:00", "a", 1)
+    stream = _stream(spark, tmp_path, [day(0, 1)], [day(1, 10)], [day(2, 1, 11)], [day(3, 1, 12), day(4, 2), day(5, 9, 23)], [day(6, 20)])
+    got = {(str(r.w.start.date()), r.n) for r in drained(counts(stream, "tumbling"), "append").collect()}
+    assert got == {("2024-01-01", 2), ("2024-01-09", 1), ("2024-01-10", 1)}
+
+
+def test_replayed_events_count_once(spark, tmp_path):
+    from rulespan.streaming.streams import deduplicated, drained
+
+    row = (1, "2024-01-01 10:00:00", "a", 1)
+    stream = _stream(spark, tmp_path, [row, row], [row, (2, "2024-01-01 12:00:00", "a", 1)])
+    assert sorted(r.event_id for r in drained(deduplicated(stream), "append").collect()) == [1, 2]
+
+
+@pytest.mark.parametrize("pct", [10, 20])
+def test_recursive_query_settles_as_the_loop(spark, mini, pct):
+    from rulespan.plans.recursive import double_greedy_sql
+
+    patterns = compact(mini, ["f", "g"])
+    rules = candidates.domain_classwise(patterns, ["f", "g"], pct)
+    d = domain_of(patterns, ["f", "g"], pct)
+    assert sorted(r.rule_key for r in double_greedy_sql(rules, patterns, ["f", "g"]).collect()) == sorted(d.keys[r] for r in double_greedy(d)[0])
+    assert double_greedy_sql(rules.where("false"), patterns, ["f", "g"]).count() == 0
