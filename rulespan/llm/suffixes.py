@@ -85,10 +85,10 @@ _RUNS = pa.schema({"doc_id": pa.int64(), "start_word": pa.int64(), "end_word": p
 
 def _contexts(least: int, span: int):
     def run(key, left, right):
-        wanted: dict[int, list] = {}
+        wanted: dict[int, dict] = {}  # of rows with one doc_id and text, once
         for b in right:
             for d, *rest in zip(*(b.column(c).to_pylist() for c in ("doc_id", "place", "key", "reach", "salt"))):
-                wanted.setdefault(d, []).append(rest)
+                wanted.setdefault(d, {})[tuple(rest)] = None
         for b in left:
             for blob in b.column("rows").to_pylist():
                 raw = pa.decompress(blob[8:], int.from_bytes(blob[:8], "little"), codec="zstd")
@@ -203,9 +203,11 @@ def repeated_passages(docs: DataFrame, least: int = LEAST, k: int = K, span: int
     parts = pieces(docs, 8 << 20, 8, 1 << 17)
     texts = docs.select("doc_id", "text").where("doc_id is not null")
     found = texts.mapInArrow(_suffixes(least, k, span, parts), "key bigint, doc_id bigint, place int, part int, reach int")
-    shared = found.groupBy("key").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high"), F.count("*").alias("n")).where("low < high").select("key", F.ceil(F.col("n") / chunk).alias("shares"))
+    groups = found.groupBy("key").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high"), F.count("*").alias("n")).where("low < high")
+    # written, and no aggregation follows its join: so AQE may split the tasks of a key with many suffixes
+    shared = persisted(groups.select("key", F.ceil(F.col("n") / chunk).alias("shares")), "groups")
     dealt = F.when(F.col("shares") > 1, F.pmod(F.xxhash64("doc_id"), "shares") + 1).otherwise(0).cast("int")
-    wanted = found.join(shared, "key").withColumn("salt", dealt).drop("shares").distinct()
+    wanted = found.join(shared, "key").withColumn("salt", dealt).drop("shares")
     rows = texts.mapInArrow(_packed(parts), "part int, rows binary")
     contexts = rows.groupBy("part").cogroup(wanted.groupBy("part")).applyInArrow(on_cogroup(_contexts(least, span), _CONTEXT), "key bigint, right binary, left binary, doc_id bigint, place int, reach int, salt int")
     ordered = contexts.repartition("key", "salt").sortWithinPartitions("key", "salt", "right", "left", "doc_id", "place")
