@@ -7,10 +7,15 @@ against a pair. Two sketches make a band; texts meeting in a band's bucket are c
 
 1. Equal texts are collapsed first (digest of the whole text); the smallest doc_id stands for all.
 2. In every bucket each text is paired with the bucket's smallest doc_id (linear in the bucket).
-3. Texts whose sketches disagree with that leader's meet the bucket's other texts: bounded chunks
-   compare sketches in blocks and pass on, for each such text, its best partner in each class.
-4. A pair is linked if the word edits between both texts, found in a band, are at most 20 % of
+3. A pair is linked if the word edits between both texts, found in a band, are at most 20 % of
    the longer one. Links make classes by connected components.
+4. In buckets that still hold several classes, the texts outside the commonest one meet all the
+   bucket's texts of other classes, in bounded chunks. Pairs whose word counts prove more than
+   20 % edits are left; new ones are aligned and classes joined.
+   A first pass takes few pairs, by a guess from the sketches of which texts will be linked; the
+   next ones go by linked classes only, with more partners each time, until no pair is left.
+
+So every two texts that meet in a bucket are in one class or shown to be no link.
 
 Null texts and texts without words are alone in their class. Texts under five words have one
 k-mer, the whole text. Repeated doc_ids count as one document. Empty input: empty result.
@@ -33,10 +38,11 @@ K = 5
 SIMILAR = 0.8
 SKETCHES = 60
 PER_BAND = 2
-AGREE = 0.2  # share of equal sketches below which a pair is not aligned
-SURE = 0.30  # share below which the leader does not stand for the bucket's other texts
+SURE = 0.30  # share of equal sketches from which the first pass expects a link
+PARTNERS = 8  # for each text and class, in the second pass; 64 times as many in each later one
 CHUNK = 4096
-_SKETCH = "doc_id bigint, digest binary, n_words int, sketch binary"
+SLOTS = 256  # counters of a text's words by hash
+_SKETCH = "doc_id bigint, digest binary, n_words int, sketch binary, counts binary"
 
 
 def _kmers(hashes, first, k: int):
@@ -82,13 +88,23 @@ def sketches(hashes, first, k: int = K, n: int = SKETCHES) -> np.ndarray:
     return out
 
 
+def word_counts(hashes, first) -> np.ndarray:
+    """rows x SLOTS of 16-bit counts of each text's words by hash, full counters stay full. Each
+    edit moves at most one word out of a counter and one into another, so between two texts the sum
+    of the surpluses of either side is never more than the word edits."""
+    rows = np.repeat(np.arange(len(first) - 1), np.diff(first))
+    slot = (mixed(np.asarray(hashes) ^ U(0xD6E8FEB86659FD93)) >> U(56)).astype(np.int64)
+    return np.minimum(np.bincount(rows * SLOTS + slot, minlength=(len(first) - 1) * SLOTS), 2**16 - 1).astype(np.uint16).reshape(-1, SLOTS)
+
+
 def _sketched(k: int, n: int):
     def run(batches):
         for part in sliced(batches, "text"):
             hashes, first, *_ = words(part.column("text"))
             found = sketches(hashes, first, k, n)
+            counts = word_counts(hashes[: first[-1]], first)
             digests = [hashlib.blake2b(t or b"", digest_size=16).digest() for t in part.column("text").cast(pa.large_binary()).to_pylist()]
-            yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(digests, pa.binary()), pa.array(np.diff(first).astype(np.int32)), pa.array([r.tobytes() for r in found], pa.binary())], ["doc_id", "digest", "n_words", "sketch"])
+            yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(digests, pa.binary()), pa.array(np.diff(first).astype(np.int32)), pa.array([r.tobytes() for r in found], pa.binary()), pa.array([r.tobytes() for r in counts], pa.binary())], ["doc_id", "digest", "n_words", "sketch", "counts"])
 
     return run
 
@@ -103,44 +119,46 @@ def _banded_keys(batches):
             key = np.full(len(rows), j + 1, U)
             for x in rows[:, j * PER_BAND : (j + 1) * PER_BAND].T:
                 key = mixed(key * U(0x9E3779B97F4A7C15) + x)
-            yield pa.RecordBatch.from_arrays([pa.array(key.view(np.int64)), pa.array(ids)], ["bucket", "doc_id"])
-
+            yield pa.RecordBatch.from_arrays([pa.array(key.view(np.int64)), pa.array(np.full(len(rows), j, np.int32)), pa.array(ids)], ["bucket", "band", "doc_id"])
+
+
+def _partners(most: int | None, similar: float):
+    """Chunk of a bucket: pairs of a leftover and a text of another class that is at home in the
+    chunk, unless their word counts already differ by too many edits; best sketches first, at most `most` for each leftover and class; `more` where pairs
+    were held back. Pairs that meet in an earlier band belong to that band's bucket. With most
+    None, one for each class, and classes grow as leftovers find a partner that surely agrees, so a
+    group of near copies yields about one pair for each of its texts."""
+
+    def run(key, batches):
+        cols = {c: np.concatenate([b.column(c).to_numpy(zero_copy_only=False) for b in batches]) for c in ("doc_id", "class_id", "home", "leftover", "band", "n_words")}
+        ids, home, left = cols["doc_id"], cols["home"].astype(bool), cols["leftover"].astype(bool)
+        _, own = np.unique(cols["class_id"], return_inverse=True)
+        grid, counts = (np.frombuffer(b"".join(x for b in batches for x in b.column(c).to_pylist()), kind).reshape(len(ids), -1) for c, kind in (("sketch", np.uint32), ("counts", np.uint16)))
+        size_of = cols["n_words"]
+        band = int(cols["band"][0]) if len(ids) else 0
+        a, b, more = [], [], []
+        for y in np.flatnonzero(left):
+            free = np.flatnonzero(home & (own != own[y]) & (~left | (ids < ids[y])))
+            equal = grid[free] == grid[y]
+            free, equal = (x[~equal[:, : band * PER_BAND].reshape(len(free), band, PER_BAND).all(axis=2).any(axis=1)] for x in (free, equal))
+            over = counts[free].astype(np.int32) - counts[y]
+            edits = np.maximum(np.maximum(over, 0).sum(axis=1), np.maximum(-over, 0).sum(axis=1))
+            fits = edits <= (1 - similar) * np.maximum(size_of[free], size_of[y]) + 1e-9
+            free, agree = free[fits], equal[fits].mean(axis=1)
+            order = np.lexsort((-agree, own[free]))  # by class, best first
+            free, agree = free[order], agree[order]
+            size = np.unique(own[free], return_counts=True)[1]
+            rank = np.arange(len(free)) - np.repeat(np.cumsum(size) - size, size)
+            taken = rank < (most or 1)
+            held = np.repeat(size, size) > (most or 1)
+            a += np.maximum(ids[free[taken]], ids[y]).tolist()
+            b += np.minimum(ids[free[taken]], ids[y]).tolist()
+            more += held[taken].tolist()
+            if most is None:
+                own[np.isin(own, own[free[taken & (agree >= SURE)]])] = own[y]
+        yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64()), pa.array(more, pa.bool_())], ["doc_id", "lead", "more"])
 
-def _agreement(batches):
-    for batch in batches:
-        if batch.num_rows:
-            a, b = (np.frombuffer(b"".join(batch.column(c).to_pylist()), np.uint32).reshape(batch.num_rows, -1) for c in ("sketch", "lead_sketch"))
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("lead"), pa.array((a == b).mean(axis=1))], ["doc_id", "lead", "agree"])
-
-
-def _best_partners(key, batches):
-    """Chunk of a bucket: each leftover's best partner of every other class. Classes start as the
-    leaders' and grow as leftovers find a partner that surely agrees, so a group of near copies
-    yields about one pair for each of its texts."""
-    ids, leads, left, rows = [], [], [], []
-    for b in batches:
-        ids += b.column("doc_id").to_pylist()
-        leads += b.column("lead").to_pylist()
-        left += b.column("leftover").to_pylist()
-        rows += b.column("sketch").to_pylist()
-    if not any(left) or len(ids) < 2:
-        return
-    ids, left = np.array(ids), np.array(left)
-    leads = np.where(left, -1 - np.arange(len(ids)), np.array(leads))
-    grid = np.frombuffer(b"".join(rows), np.uint32).reshape(len(ids), -1)
-    a, b = [], []
-    for y in np.flatnonzero(left):
-        agree = (grid == grid[y]).mean(axis=1)
-        agree[(ids == ids[y]) | (leads == leads[y])] = 0
-        near = np.flatnonzero(agree >= AGREE)
-        near = near[np.argsort(-agree[near], kind="stable")]
-        _, at = np.unique(leads[near], return_index=True)  # best of each class
-        for x in near[at]:
-            a.append(int(max(ids[x], ids[y])))
-            b.append(int(min(ids[x], ids[y])))
-            if agree[x] >= SURE:
-                leads[leads == leads[x]] = leads[y]
-    yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["doc_id", "lead"])
+    return run
 
 
 def _aligned(similar: float):
@@ -176,6 +194,27 @@ def components(edges: DataFrame, a: str = "doc_id", b: str = "lead") -> DataFram
     return classes
 
 
+def _linked(pairs: DataFrame, texts: DataFrame, similar: float) -> DataFrame:
+    """The pairs whose texts align."""
+    # always shuffled: neither side has a bound that would let it be broadcast
+    left_texts = pairs.select("doc_id", "lead").hint("merge").join(texts, "doc_id")
+    with_texts = left_texts.hint("merge").join(texts.select(F.col("doc_id").alias("lead"), F.col("text").alias("lead_text")), "lead")
+    return persisted(with_texts.select("doc_id", "lead", "text", "lead_text").mapInArrow(_aligned(similar), "doc_id bigint, lead bigint").distinct(), "links")
+
+
+def _met(members: DataFrame, classes: DataFrame, reps: DataFrame, similar: float, most: int | None) -> DataFrame:
+    """(doc_id, lead, more): pairs of different classes in the buckets, see _partners."""
+    placed = members.join(classes.withColumnRenamed("node", "doc_id"), "doc_id", "left").select("bucket", "band", "doc_id", "n", F.coalesce("class_id", "doc_id").alias("class_id"))
+    shares = placed.groupBy("bucket", "class_id").agg(F.count("*").alias("size"))
+    split = shares.groupBy("bucket").agg(F.max(F.struct("size", "class_id")).getField("class_id").alias("common"), F.count("*").alias("n_classes")).where("n_classes > 1")
+    chunks = F.ceil(F.col("n") / CHUNK)
+    rows = placed.join(split, "bucket").select("bucket", "band", "doc_id", "class_id", "n", (F.col("class_id") != F.col("common")).alias("leftover"), F.pmod(F.xxhash64("doc_id"), chunks).alias("own_chunk"))
+    rows = rows.withColumn("chunk", F.explode(F.when(F.col("leftover"), F.sequence(F.lit(0).cast("bigint"), chunks - 1)).otherwise(F.array("own_chunk"))))
+    rows = rows.select("bucket", "band", "chunk", "doc_id", "class_id", "leftover", (F.col("chunk") == F.col("own_chunk")).alias("home"))
+    pairs = rows.join(reps, "doc_id").groupBy("bucket", "chunk").applyInArrow(on_group(_partners(most, similar), pa.schema({"doc_id": pa.int64(), "lead": pa.int64(), "more": pa.bool_()})), "doc_id bigint, lead bigint, more boolean")
+    return persisted(pairs, "met")
+
+
 def near_duplicates(docs: DataFrame, k: int = K, similar: float = SIMILAR, n_sketches: int = SKETCHES) -> DataFrame:
     """One row per document: doc_id, class_id (smallest doc_id of its class), n_links (links to
     other texts found for its text) and n_copies (documents with exactly its text)."""
@@ -184,25 +223,23 @@ def near_duplicates(docs: DataFrame, k: int = K, similar: float = SIMILAR, n_ske
     drawn = persisted(texts.mapInArrow(_sketched(k, n_sketches), _SKETCH), "sketches")
     full = drawn.where("n_words > 0")
     stands = persisted(full.groupBy("digest").agg(F.min("doc_id").alias("rep"), F.count("*").alias("n_copies")), "copies")
-    reps = persisted(full.join(stands.select(F.col("rep").alias("doc_id"), "digest"), ["doc_id", "digest"]).dropDuplicates(["doc_id"]).select("doc_id", "sketch"), "texts")
-    buckets = reps.mapInArrow(_banded_keys, "bucket bigint, doc_id bigint")
+    reps = persisted(full.join(stands.select(F.col("rep").alias("doc_id"), "digest"), ["doc_id", "digest"]).dropDuplicates(["doc_id"]).select("doc_id", "n_words", "sketch", "counts"), "texts")
+    buckets = reps.mapInArrow(_banded_keys, "bucket bigint, band int, doc_id bigint")
     leaders = buckets.groupBy("bucket").agg(F.min("doc_id").alias("lead"), F.count("*").alias("n")).where("n > 1")
     members = persisted(buckets.join(leaders, "bucket"), "buckets")
-    star = members.where("doc_id <> lead").select("doc_id", "lead").distinct()
-    star = star.join(reps, "doc_id").join(reps.select(F.col("doc_id").alias("lead"), F.col("sketch").alias("lead_sketch")), "lead")
-    star = persisted(star.mapInArrow(_agreement, "doc_id bigint, lead bigint, agree double"), "star")
-    left = members.join(star.where(F.col("agree") < SURE).select("doc_id", "lead"), ["doc_id", "lead"]).select("bucket", "doc_id", "lead", "n")
-    chunks = F.ceil(F.col("n") / CHUNK)
-    others = members.join(left.select("bucket").distinct(), "bucket", "left_semi").select("bucket", "doc_id", "lead", F.pmod(F.xxhash64("doc_id"), chunks).alias("chunk"), F.lit(False).alias("leftover"))
-    spread = left.select("bucket", "doc_id", F.col("doc_id").alias("lead"), F.explode(F.sequence(F.lit(0).cast("bigint"), chunks - 1)).alias("chunk"), F.lit(True).alias("leftover"))
-    met = spread.unionByName(others).join(reps, "doc_id").groupBy("bucket", "chunk").applyInArrow(on_group(_best_partners, pa.schema({"doc_id": pa.int64(), "lead": pa.int64()})), "doc_id bigint, lead bigint")
-    pairs = star.where(F.col("agree") >= AGREE).select("doc_id", "lead").unionByName(met).where("doc_id <> lead").distinct()
-    pairs = persisted(pairs, "pairs")
-    # always shuffled: neither side has a bound that would let it be broadcast
-    left_texts = pairs.hint("merge").join(texts, "doc_id")
-    with_texts = left_texts.hint("merge").join(texts.select(F.col("doc_id").alias("lead"), F.col("text").alias("lead_text")), "lead")
-    links = persisted(with_texts.select("doc_id", "lead", "text", "lead_text").mapInArrow(_aligned(similar), "doc_id bigint, lead bigint").distinct(), "links")
-    classes = components(links)
+    tested = persisted(members.where("doc_id <> lead").select("doc_id", "lead").distinct(), "pairs")
+    links = _linked(tested, texts, similar)
+    classes, most = components(links), None
+    while True:
+        met = _met(members, classes, reps, similar, most)
+        new = persisted(met.groupBy("doc_id", "lead").agg(F.max("more").alias("more")).join(tested, ["doc_id", "lead"], "left_anti"), "pairs")
+        if not new.isEmpty():
+            links = links.unionByName(_linked(new, texts, similar))
+            classes = components(links)
+            tested = tested.unionByName(new.select("doc_id", "lead"))
+        if most is not None and met.where("more").isEmpty():
+            break
+        most = PARTNERS if most is None else 64 * most
     ends = links.select("doc_id").unionByName(links.select(F.col("lead").alias("doc_id"))).groupBy(F.col("doc_id").alias("rep")).agg(F.count("*").alias("n_links"))
     known = stands.join(classes.withColumnRenamed("node", "rep"), "rep", "left").join(ends, "rep", "left").select("digest", F.coalesce("class_id", "rep").alias("class_id"), F.coalesce("n_links", F.lit(0)).alias("n_links"), "n_copies")
     alone = F.col("n_words") == 0

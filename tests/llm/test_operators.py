@@ -13,12 +13,13 @@ from rulespan.llm.banded import edits_within
 from rulespan.llm.decontaminate import contained_items, spare_bits
 from rulespan.llm.html import main_text
 from rulespan.llm.licenses import TEMPLATES, scan_licenses
-from rulespan.llm.nearcopies import components, near_duplicates
+from rulespan.llm.nearcopies import PER_BAND, components, near_duplicates, sketches, word_counts
 from rulespan.llm.packing import Limits, Packer, encoder, pack_documents
 from rulespan.llm.quality import fit, quality_scores, training_rows
 from rulespan.llm.revisits import canonical_url, resolve
 from rulespan.llm.substring import FingerprintIndex, dedup_table, dedup_words
 from rulespan.llm.suffixes import repeated_passages
+from rulespan.llm.wordhash import words
 
 SCHEMA = "doc_id long, text string, bucket string, n_words string, key string"
 RNG = np.random.default_rng(5)
@@ -84,6 +85,44 @@ def test_near_duplicates(docs):
     assert all(got[i] == i for i in (4, 5, 8, 9, 10, 11, 12))
 
 
+def _changed(text, share, rng):
+    w = np.array(text.split(), object)
+    w[rng.choice(len(w), int(share * len(w)), False)] = "other"
+    return " ".join(w)
+
+
+def test_near_duplicates_settle_every_pair_that_meets(spark):
+    """Families that share a long passage but not enough of it, with near copies of each inside,
+    and copies with many scattered edits: classes are those of all pairs that meet in a band."""
+    rng = np.random.default_rng(3)
+    passage, rows = prose(150, rng), []
+    for _ in range(12):
+        own = passage + " " + prose(60, rng)
+        rows += [own, _changed(own, 0.1, rng), _changed(own, 0.15, rng)]
+    for _ in range(40):
+        own = prose(120, rng)
+        rows += [own, _changed(own, 0.1, rng)]
+    rows = [(i, rows[j]) for i, j in enumerate(rng.permutation(len(rows)))]
+    hashes, first, *_ = words(pa.array([t for _, t in rows]))
+    drawn = sketches(hashes, first)
+    bands = drawn.reshape(len(rows), -1, PER_BAND)
+    parts = [hashes[first[i] : first[i + 1]] for i in range(len(rows))]
+    counts = word_counts(hashes[: first[-1]], first).astype(int)
+    want, low = list(range(len(rows))), 0
+    for i in range(len(rows)):
+        for j in range(i):
+            edits = edits_within(parts[i], parts[j], max(len(parts[i]), len(parts[j])))
+            over = counts[i] - counts[j]
+            assert max(over[over > 0].sum(), -over[over < 0].sum()) <= edits
+            if (bands[i] == bands[j]).all(axis=1).any() and edits <= 0.2 * max(len(parts[i]), len(parts[j])) + 1e-9:
+                low += (drawn[i] == drawn[j]).mean() < 0.2
+                a, b = want[i], want[j]
+                want = [min(a, b) if x in (a, b) else x for x in want]
+    assert low > 3
+    got = {r.doc_id: r.class_id for r in near_duplicates(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got == dict(enumerate(want))
+
+
 def test_components(spark):
     edges = spark.createDataFrame([(i, i + 1) for i in range(40)] + [(100, 101), (7, 7)], "doc_id long, lead long")
     got = {r.node: r.class_id for r in components(edges).collect()}
