@@ -90,6 +90,11 @@ def domain_of(patterns: DataFrame, features, pct: int, domain: str = "classwise"
     return Domain.collect(build(patterns, features, pct, max_len), patterns, features)
 
 
+def bounded_from(patterns: DataFrame, pct: int) -> float:
+    """Support from which the bounded overlap charges: half of pct % of the smallest class."""
+    return pct / 200 * class_counts(patterns).agg(F.min("n_c")).first()[0]
+
+
 def learn(df: DataFrame, features, pct: int = 20, weights=(1,) * TERMS, seed: int = 7, domain: str = "classwise", maximiser: str = "double_greedy", overlap: str = "exact", order: str = "hashed", limits: Limits = Limits(), max_len: int | None = None):
     """(model, domain, chosen, status). Defaults are the fast learner; domain="cross" with
     maximiser="local_search" is the local-search learner; the rest are hybrids of the two."""
@@ -98,7 +103,7 @@ def learn(df: DataFrame, features, pct: int = 20, weights=(1,) * TERMS, seed: in
         d = domain_of(patterns, features, pct, domain, max_len)
         status, bound = "done", None
         if overlap == "bounded":
-            bound = pct / 200 * class_counts(patterns).agg(F.min("n_c")).first()[0]
+            bound = bounded_from(patterns, pct)
     finally:
         patterns.unpersist()
     if maximiser == "double_greedy":

@@ -14,7 +14,7 @@ from ..operators.patterns import compact, merge_patterns
 from ..operators.prepare import item_dictionary, itemise, sample_fraction, split
 from ..plans import baselines, cost, experiments, tuning
 from ..plans.blocks import block_double_greedy
-from ..plans.learners import DecisionSetModel, domain_of, learn, model_of
+from ..plans.learners import DecisionSetModel, bounded_from, domain_of, learn, model_of
 from ..plans.optimise import Domain, Limits, State, double_greedy, greedy_forward, local_search
 from ..plans.recursive import double_greedy_sql
 from ..sources.tasks import TASKS, twin
@@ -316,8 +316,10 @@ _add("q_local_search_chat_user", _local)
 def _ablation(spark, d):
     rows = []
     for domain in ("classwise", "cross"):
-        dom = domain_of(_patterns("chat_user", spark, d), TASKS["chat_user"].features, 20, domain)
-        for how, chosen in (("double_greedy", double_greedy(dom)[0]), ("deterministic", double_greedy(dom, randomized=False)[0]), ("bounded", double_greedy(dom, bounded_from=25.7)[0]), ("forward", greedy_forward(dom)), ("plain_search", local_search(dom, smooth=False, limits=Limits(100_000, 20))[0])):
+        pats = _patterns("chat_user", spark, d)
+        dom = domain_of(pats, TASKS["chat_user"].features, 20, domain)
+        bound = bounded_from(pats, 20)
+        for how, chosen in (("double_greedy", double_greedy(dom)[0]), ("deterministic", double_greedy(dom, randomized=False)[0]), ("bounded", double_greedy(dom, bounded_from=bound)[0]), ("forward", greedy_forward(dom)), ("plain_search", local_search(dom, smooth=False, limits=Limits(100_000, 20))[0])):
             rows.append((f"{domain}:{how}", dom.objective(chosen, [1] * 7)))
     return _long(spark, rows)
 

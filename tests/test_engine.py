@@ -260,3 +260,14 @@ def test_recursive_query_settles_as_the_loop(spark, mini, pct):
     d = domain_of(patterns, ["f", "g"], pct)
     assert sorted(r.rule_key for r in double_greedy_sql(rules, patterns, ["f", "g"]).collect()) == sorted(d.keys[r] for r in double_greedy(d)[0])
     assert double_greedy_sql(rules.where("false"), patterns, ["f", "g"]).count() == 0
+
+
+def test_ablation_bound_follows_the_table(spark, monkeypatch):
+    from rulespan.registry import learning
+
+    seen = []
+    monkeypatch.setattr(learning, "double_greedy", lambda d, **k: seen.append(k.get("bounded_from")) or double_greedy(d, **k))
+    monkeypatch.setattr(learning, "local_search", lambda d, **k: ([], "done", None))
+    QUERIES["q_ablation"](spark, TINY)
+    least = min(r["count"] for r in TASKS["chat_user"].frame(spark, TINY).groupBy("cls").count().collect())
+    assert [x for x in seen if x is not None] == pytest.approx([0.1 * least] * 2)
