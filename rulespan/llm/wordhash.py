@@ -7,15 +7,14 @@ and splits on every ASCII byte that is no letter or digit. Both work on UTF-8 by
 
 from __future__ import annotations
 
-import sys
-import types
+import hashlib
 
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 
 U = np.uint64
-_RATIO = 0x9E3779B97F4A7C15 | 1
+_LONG = 256  # bytes; longer words are hashed one by one
 
 
 def mixed(x: np.ndarray, salt: int = 0) -> np.ndarray:
@@ -26,19 +25,27 @@ def mixed(x: np.ndarray, salt: int = 0) -> np.ndarray:
     return x ^ (x >> U(31))
 
 
-def _powers(n: int) -> tuple[np.ndarray, np.ndarray]:
-    """r**i and r**-i modulo 2**64. Kept for the process outside this module's globals, which
-    travel with every function that is sent to the workers."""
-    held = sys.modules.setdefault("_word_powers", types.ModuleType("_word_powers"))
-    size = 1 << max(20, int(n).bit_length())
-    if getattr(held, "size", 0) < size:
-        out = []
-        for r in (_RATIO, pow(_RATIO, -1, 1 << 64)):
-            a = np.full(size, U(r))
-            a[0] = 1
-            out.append(np.cumprod(a, dtype=U))
-        held.size, held.powers = size, tuple(out)
-    return held.powers
+def _hashed(data: np.ndarray, starts: np.ndarray, stops: np.ndarray) -> np.ndarray:
+    """64-bit hash of each byte range: eight bytes at a time are mixed into the state, which is added
+    back after each step, so no sum over the bytes decides it."""
+    n, size = len(data), stops - starts
+    lanes = np.ndarray(n + 1, "<u8", np.concatenate([data, np.zeros(8, np.uint8)]), strides=(1,))
+    keep = np.array([(1 << 8 * i) - 1 for i in range(8)] + [2**64 - 1], U)
+    out = mixed(size.astype(U), 11)
+    long = np.flatnonzero(size > _LONG)
+    some, done = np.flatnonzero(size <= _LONG) if len(long) else slice(None), 0
+    while True:
+        rest = size[some] - done
+        block = lanes[starts[some] + done] & keep[np.minimum(rest, 8)]
+        state = out[some]
+        out[some] = mixed(state ^ (block * U(0x9E3779B97F4A7C15)), 3) + state
+        more = np.flatnonzero(rest > 8)
+        if not len(more):
+            break
+        some, done = more if isinstance(some, slice) else some[more], done + 8
+    for i in long:
+        out[i] = U(int.from_bytes(hashlib.blake2b(data[starts[i] : stops[i]].tobytes(), digest_size=8).digest(), "little"))
+    return out
 
 
 def _alphabet(folded: bool) -> np.ndarray:
@@ -73,10 +80,7 @@ def words(column: pa.Array, folded: bool = False):
     starts[1:] &= ~inside[: n - 1] | cut[1:n]
     stops = inside[:n] & (~inside[1:] | cut[1:])
     starts, stops = np.flatnonzero(starts), np.flatnonzero(stops) + 1
-    up, down = _powers(n)
-    sums = np.zeros(n + 1, U)
-    np.cumsum((data.astype(U) + U(1)) * up[:n], out=sums[1:])
-    hashes = mixed((sums[stops] - sums[starts]) * down[starts])
+    hashes = _hashed(data, starts, stops)
     return hashes, np.searchsorted(starts, ends), starts, stops, data
 
 

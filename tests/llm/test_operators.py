@@ -17,7 +17,7 @@ from rulespan.llm.nearcopies import PER_BAND, components, near_duplicates, sketc
 from rulespan.llm.packing import Limits, Packer, encoder, pack_documents
 from rulespan.llm.quality import fit, quality_scores, training_rows
 from rulespan.llm.revisits import canonical_url, resolve
-from rulespan.llm.substring import FingerprintIndex, dedup_table, dedup_words
+from rulespan.llm.substring import FingerprintIndex, _dealt, _pack, _pack_ids, _part, _representatives, _unpack_ids, dedup_table, dedup_words, packed_rows
 from rulespan.llm.suffixes import repeated_passages
 from rulespan.llm.wordhash import words
 
@@ -65,10 +65,35 @@ def test_substring_against_brute_force(docs, texts, shares):
 
 
 def test_substring_index_compacts(spark, texts):
-    index = FingerprintIndex(spark, buckets=256, fanout=2)
+    index = FingerprintIndex(spark, buckets=256, fanout=2, parts=4)
     frames = [spark.createDataFrame([x], "doc_id long, text string") for x in texts if x[0] in (1, 8, 9)]
-    found = [index.fold(f, 4).count() for f in frames]
+    found = [index.fold(f).count() for f in frames]
     assert found[0] == 0 and found[2] > 0 and len(index.runs) == 1
+    rows = packed_rows(spark.createDataFrame([x for x in texts if x[0] in (1, 8, 9)], "doc_id long, text string"), 4)
+    repeats = [(d, p) for r in index.repeats(rows).collect() for d, p in zip(_unpack_ids(r.docs).tolist(), _unpack_ids(r.places).tolist())]
+    assert sorted(repeats) == [(9, p) for p in range(60, 118)]
+
+
+def _twins(n):
+    """Two different words of 2**n letters whose sums over letters times powers of any odd number agree modulo 2**64."""
+    flips = [bin(i).count("1") % 2 for i in range(2**n)]
+    return "".join("ab"[x] for x in flips), "".join("ba"[x] for x in flips)
+
+
+def test_substring_keeps_words_that_only_collide(spark):
+    """Words that collide in polynomial hashes, and windows that are candidates without being equal."""
+    rng = np.random.default_rng(8)
+    tail, (x, y), shared = " ".join(f"w{i}" for i in range(12)), _twins(11), prose(20, rng)
+    rows = [(1, f"{x} {tail}"), (2, f"{y} {tail}"), (3, prose(30, rng)), (4, shared + " " + prose(9, rng)), (5, prose(7, rng) + " " + shared), (6, shared), (6, prose(9, rng))]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    got = {(r.doc_id, r.n_words): r.n_removed for r in dedup_words(docs).collect()}
+    assert got == {(1, 13): 0, (2, 13): 0, (3, 30): 0, (4, 29): 0, (5, 27): 20, (6, 20): 20, (6, 9): 0}
+    index = FingerprintIndex(spark, buckets=64, parts=2)
+    hashes, first, *_ = words(pa.array([t for _, t in rows]))
+    every = _dealt(_representatives(hashes, first, 13)[0], 64)[1]
+    index.candidates = [spark.createDataFrame([(_pack(every), _pack_ids(np.full(len(every), i)), int(_part(np.array([i]), 2)[0])) for i in range(1, 7)], "keys binary, docs binary, part int")]
+    found = [(d, p) for r in index.repeats(packed_rows(docs, 2)).collect() for d, p in zip(_unpack_ids(r.docs).tolist(), _unpack_ids(r.places).tolist())]
+    assert {d for d, _ in found} == {5, 6} and {p for d, p in found if d == 5} == set(range(7, 15)) and len(found) == 16
 
 
 def test_substring_table_keeps_columns(docs):
