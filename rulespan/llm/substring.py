@@ -329,34 +329,44 @@ def _bases(batches) -> list:
     return out
 
 
+def _pairs(keys: np.ndarray, docs: np.ndarray) -> np.ndarray:
+    """One number for each (key, document); equal ones of different pairs only add candidates."""
+    return mixed(mixed(docs.astype(np.int64).view(U), 21) ^ keys, 22)
+
+
 def _digested(width: int, buckets: int):
     """Cogrouped side: digests of the windows of candidates, by bucket of the digest."""
+    blank = np.arange(256, dtype=np.uint8)
+    blank[9:14] = 32
 
     def run(key, left, right):
-        wanted: dict[int, list] = {}
+        wanted = [np.zeros(0, U)]
         for batch in right:
             for k, d in zip(*(batch.column(x).to_pylist() for x in ("keys", "docs"))):
-                keys, docs = _unpack(k), _unpack_ids(d)
-                at = _starts(docs)
-                for x, y in zip(at[:-1], at[1:]):
-                    wanted.setdefault(int(docs[x]), []).append(keys[x:y])
-        if not wanted:
+                wanted.append(_pairs(_unpack(k), _unpack_ids(d)))
+        wanted = np.unique(np.concatenate(wanted))
+        if not len(wanted):
             return
         batches = list(_opened(left))
         digests, docs, places = [], [], []
         for rows, bases in zip(batches, _bases(batches)):
-            texts = rows.column("text").cast(pa.large_binary())
-            for i, d in enumerate(rows.column("doc_id").to_pylist()):
-                if d not in wanted:
-                    continue
-                tokens = (texts[i].as_py() or b"").split()
-                line = b" ".join(tokens)
-                hashes, first, start, stop, _ = words(pa.array([line], pa.large_binary()))
-                fp, place, _ = _representatives(hashes, first, width)
-                own = place[np.isin(_dealt(fp, 1)[1], np.concatenate(wanted[d]))]
-                digests += [hashlib.blake2b(line[a:b], digest_size=16).digest() for a, b in zip(start[own].tolist(), stop[own + width - 1].tolist())]
-                docs.append(np.full(len(own), d, np.int64))
-                places.append(own + bases[i])
+            ids = rows.column("doc_id").fill_null(0).to_numpy()
+            known = rows.column("doc_id").is_valid().to_numpy(zero_copy_only=False)
+            hashes, first, start, stop, data = words(rows.column("text"))
+            fp, place, row = _representatives(hashes, first, width)
+            own = np.flatnonzero(known[row] & np.isin(_pairs(_dealt(fp, 1)[1], ids[row]), wanted)) if len(fp) else np.zeros(0, np.int64)
+            if not len(own):
+                continue
+            at, row = place[own], row[own]
+            line = blank[data].tobytes()
+            letters = np.append(0, np.cumsum(stop - start))
+            low, high = start[at], stop[at + width - 1]
+            single = high - low == letters[at + width] - letters[at] + width - 1
+            for a, b, plain in zip(low.tolist(), high.tolist(), single.tolist()):
+                window = line[a:b]
+                digests.append(hashlib.blake2b(window if plain else b" ".join(window.split()), digest_size=16).digest())
+            docs.append(ids[row])
+            places.append(at - first[row] + np.asarray(bases, np.int64)[row])
         if not digests:
             return
         halves = np.frombuffer(b"".join(digests), U).reshape(-1, 2)
