@@ -2,30 +2,42 @@
 
 Each of `projections` random directions gives one sorted array of (projection, vector). A query
 opens a window around its own projection in every array; virtual rehashing widens all windows by
-the factor `widen` from one round to the next, without new hash tables. A vector found in at least
-`threshold` of the windows collides often enough to be verified by its exact inner product. A query
-stops when `verify` of the block's vectors, and 25 for each wanted one, were verified.
+the factor `widen` from one round to the next, without new hash tables, and counts only the places
+that the wider windows add. A vector that has collided in `threshold` of the arrays is verified by
+its inner product. Among vectors at distance s, a window of half-width h holds one with probability
+p = P(|N(0, 1)| < h / s). A query stops as soon as p for its worst wanted neighbour so far lies
+`sure` standard deviations of a collision count above the threshold: nearer vectors have then been
+found. So the work follows the data: little among clustered vectors, most of a block where all
+vectors are about equally far (isotropic ones in many dimensions, where no index can do with less).
 
 Largest inner product becomes nearest distance by one added component, sqrt(M^2 - |v|^2) for the
-stored vectors and 0 for queries, M being the largest norm of the table. Vectors are dealt into
-blocks of bounded size by a hash of their id, queries into blocks too; every pair of blocks is one
-group, so both sides of a group are bounded, and the best of all blocks are merged.
-
-Vectors that are null or zero, or hold null or non-finite components, take no part. Vectors of
-another length than the commonest take no part either. Equal vectors under several ids are all
-kept; repeated rows of one vec_id count once (the smallest by components). With fewer candidates
-than `top` all are returned. Empty tables give an empty result.
+stored vectors and 0 for queries, M being the largest norm of the table. Vectors of one length
+(components) are searched by queries of that length. Distinct vectors are dealt into blocks of
+bounded size by a hash, queries into blocks too; every pair of blocks is one group, so both sides of
+a group are bounded, and the best of all blocks are merged. With n vectors and q queries the shuffle
+carries n q / QUERIES + n q / BLOCK vectors.
+
+Equal vectors are stored once with their smallest top + 1 ids, which is all that a result can hold;
+ids with equal vectors have equal scores to the last bit, as a score is summed in the order of the
+components. Ties go to the smaller vec_id. Vectors that are null or zero, or hold null or non-finite
+components, take no part. Repeated rows of one vec_id count once (the smallest by components). With
+fewer candidates than `top` all are returned. Empty tables give an empty result; other columns are
+ignored.
 """
 
 from __future__ import annotations
 
+import math
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import on_cogroup
+from .common import on_cogroup, persisted
 
+BLOCK = 16_384
+QUERIES = 2_048
 _FOUND = pa.schema({"query_id": pa.int64(), "vec_id": pa.int64(), "score": pa.float64()})
 
 
@@ -34,9 +46,12 @@ def usable(vectors: DataFrame) -> DataFrame:
     e = F.col("embedding")
     finite = F.forall(e, lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) < float("inf")))
     good = vectors.where(F.col("vec_id").isNotNull() & e.isNotNull() & (F.size(e) > 0)).where(finite & F.exists(e, lambda x: x != 0))
-    good = good.groupBy("vec_id").agg(F.min(e.cast("array<double>")).alias("v"))
-    size = good.groupBy(F.size("v").alias("n")).count().orderBy(F.desc("count"), "n").first()
-    return good.where(F.size("v") == (size.n if size else 0))
+    return good.groupBy("vec_id").agg(F.min(e.cast("array<double>")).alias("v"))
+
+
+def inner_products(vectors: np.ndarray, v: np.ndarray) -> np.ndarray:
+    """Row by row, each summed in the same order wherever the row stands."""
+    return (vectors * v).sum(axis=1)
 
 
 class ProjectionIndex:
@@ -45,93 +60,97 @@ class ProjectionIndex:
     def __init__(self, vectors: np.ndarray, largest: float, projections: int, seed: int = 7):
         rng = np.random.default_rng(seed)
         self.axes = rng.standard_normal((vectors.shape[1] + 1, projections))
+        self.vectors, self.rough, self.largest = vectors, (vectors / (largest or 1.0)).astype(np.float32), largest
         extra = np.sqrt(np.maximum(largest**2 - (vectors**2).sum(axis=1), 0))
-        values = vectors @ self.axes[:-1] + extra[:, None] * self.axes[-1]
-        n, m = values.shape
-        values = np.ascontiguousarray(values.T)
-        order = np.argsort(values, axis=1)
-        self.rank = np.empty((m, n), np.uint16)  # place of each vector in each sorted array
-        np.put_along_axis(self.rank, order, np.arange(n, dtype=np.uint16)[None, :], axis=1)
-        ranked = np.take_along_axis(values, order, axis=1)
-        # one ascending array for all projections: each is shifted beyond the one before
-        self.spread = ranked.std(axis=1)
-        reach = 4 * (np.abs(values).max(initial=0.0) + largest * np.abs(self.axes).sum(axis=0).max(initial=0.0) + 1)
-        self.shift, self.reach = np.arange(m) * reach, reach / 4
-        self.flat = (ranked + self.shift[:, None]).ravel()
-        self.vectors, self.starts = vectors, np.arange(m) * n
-
-    def _places(self, values: np.ndarray, side: str) -> np.ndarray:
-        """Places in the flat array of one value for each projection."""
-        n = len(self.vectors)
-        inside = np.clip(values, -self.reach, self.reach) + self.shift
-        return np.clip(np.searchsorted(self.flat, inside, side), self.starts, self.starts + n)
-
-    def search(self, queries: np.ndarray, wanted: int, threshold: float, verify: float, widen: float):
-        """For each query the places of the verified vectors."""
-        n, m = len(self.vectors), len(self.spread)
-        need, goal = max(1, int(np.ceil(threshold * m))), min(n, max(25 * wanted, int(np.ceil(verify * n))))
-        centres = queries @ self.axes[:-1]
-        radius = 0.8 * self.spread
-        found: dict[int, np.ndarray] = {}
-        active = np.arange(len(queries))
-        past, inside = np.empty_like(self.rank), np.empty(self.rank.shape, bool)
-        while len(active):
-            low = self._places(centres[active] - radius, "left") - self.starts
-            high = self._places(centres[active] + radius, "right") - self.starts
-            for i, a, b in zip(active, low.astype(np.uint16), high - low):
-                # a vector is in a window if its place is; before the start the difference wraps around
-                np.subtract(self.rank, a[:, None], out=past)
-                np.less(past, np.minimum(b, 65_535).astype(np.uint16)[:, None], out=inside)
-                counts = np.add.reduce(inside.view(np.uint8), axis=0, dtype=np.uint8)
-                near = np.flatnonzero(counts >= need)
-                if len(near) >= goal or (b == n).all():
-                    found[i] = near
-            active = np.array([i for i in active if i not in found], np.int64)
-            radius = radius * widen
-        return [found[i] for i in range(len(queries))]
-
-
-def _searched(top: int, largest: float, projections: int, threshold: float, verify: float, widen: float):
-    def matrix(batches, column):
-        ids, rows = [], []
-        for b in batches:
-            if b.num_rows:
-                ids.append(b.column(column).to_numpy())
-                rows.append(b.column("v").flatten().to_numpy().reshape(b.num_rows, -1))
-        return (np.concatenate(ids), np.concatenate(rows)) if ids else (np.zeros(0, np.int64), np.zeros((0, 1)))
-
+        values = np.ascontiguousarray((vectors @ self.axes[:-1] + extra[:, None] * self.axes[-1]).T)
+        self.order = np.argsort(values, axis=1, kind="stable").astype(np.int32)
+        self.sorted = np.take_along_axis(values, self.order, axis=1)
+        self.spread = self.sorted.std() if values.size else 0.0
+        self.n_verified = 0  # by the last search
+
+    def search(self, v: np.ndarray, wanted: int, threshold: float, widen: float, sure: float) -> np.ndarray:
+        """Places of the verified vectors that can be among the nearest `wanted`."""
+        n, m = len(self.vectors), len(self.order)
+        norm = float(np.sqrt((v * v).sum()))
+        need, centre, rough = max(1, math.ceil(threshold * m)), v @ self.axes[:-1], (v / norm).astype(np.float32)
+        counts = np.zeros(n, np.uint8)
+        low = np.array([np.searchsorted(row, c) for row, c in zip(self.sorted, centre)])
+        high, half = low.copy(), 0.5 * self.spread or 1.0
+        found, scores = np.zeros(0, np.int64), np.zeros(0, np.float32)
+        slack = 3e-7 * len(v)  # rounding of the rough scores, which are cosines times a share of M
+        while True:
+            added = []
+            for j in range(m):
+                row, a, b = self.sorted[j], low[j], high[j]
+                low[j], high[j] = np.searchsorted(row, centre[j] - half, "left"), np.searchsorted(row, centre[j] + half, "right")
+                added += [self.order[j, low[j] : min(a, high[j])], self.order[j, max(b, low[j]) : high[j]]]
+            if added:
+                counts += np.bincount(np.concatenate(added), minlength=n).astype(np.uint8)
+            near = np.flatnonzero(counts >= need)
+            fresh = np.setdiff1d(near, found, assume_unique=True) if len(found) else near
+            found, scores = np.concatenate([found, fresh]), np.concatenate([scores, self.rough[fresh] @ rough])
+            if len(found) == n or (low == 0).all() and (high == n).all():
+                break
+            if len(found) >= wanted:
+                worst = float(np.partition(scores, -wanted)[-wanted])
+                distance = math.sqrt(max(self.largest**2 + norm**2 - 2 * norm * self.largest * worst, 1e-300))
+                p = math.erf(half / distance / math.sqrt(2))
+                if p - threshold >= sure * math.sqrt(p * (1 - p) / m):
+                    break
+            half *= widen
+        self.n_verified = len(found)
+        if len(found) > wanted:
+            found = found[scores >= np.partition(scores, -wanted)[-wanted] - 2 * slack]
+        return found
+
+
+def _matrix(batches, column: str):
+    ids, rows = [], []
+    for b in batches:
+        if b.num_rows:
+            ids += b.column(column).to_pylist()
+            rows.append(b.column("v").flatten().to_numpy().reshape(b.num_rows, -1))
+    return ids, np.concatenate(rows) if rows else np.zeros((0, 1))
+
+
+def _searched(top: int, largest: float, projections: int, threshold: float, widen: float, sure: float):
     def run(key, left, right):
-        ids, vectors = matrix(left, "vec_id")
-        query_ids, queries = matrix(right, "query_id")
-        if not len(ids) or not len(query_ids):
+        ids, vectors = _matrix(left, "ids")
+        query_ids, queries = _matrix(right, "query_id")
+        if not ids or not query_ids:
             return
-        order = np.argsort(ids, kind="stable")
-        ids, vectors = ids[order], vectors[order]
+        order = np.argsort([own[0] for own in ids], kind="stable")
+        ids, vectors = [ids[i] for i in order], vectors[order]
         index = ProjectionIndex(vectors, largest, projections)
         out = []
-        for q, v, found in zip(query_ids, queries, index.search(queries, top + 1, threshold, verify, widen)):
-            found = found[ids[found] != q]
-            score = vectors[found] @ v
-            best = found[np.lexsort((ids[found], -score))[:top]]
-            out.append((np.full(len(best), q), ids[best], vectors[best] @ v))
-        cols = [np.concatenate(x) for x in zip(*out)]
-        yield pa.RecordBatch.from_arrays([pa.array(cols[0], pa.int64()), pa.array(cols[1], pa.int64()), pa.array(cols[2], pa.float64())], schema=_FOUND)
+        for q, v in zip(query_ids, queries):
+            found = index.search(v, top + 1, threshold, widen, sure)
+            score = inner_products(vectors[found], v)
+            own = sorted((-s, i) for s, f in zip(score.tolist(), found.tolist()) for i in ids[f] if i != q)[:top]
+            out += [(q, i, -s) for s, i in own]
+        cols = list(zip(*out)) or [(), (), ()]
+        yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(cols, _FOUND)], schema=_FOUND)
 
     return run
 
 
-def nearest(base: DataFrame, queries: DataFrame, top: int = 20, block: int = 16384, projections: int = 64, threshold: float = 0.75, verify: float = 0.3, widen: float = 1.25) -> DataFrame:
+def nearest(base: DataFrame, queries: DataFrame, top: int = 20, block: int = BLOCK, query_block: int = QUERIES, projections: int = 48, threshold: float = 0.72, widen: float = 1.2, sure: float = 1.2) -> DataFrame:
     """query_id, rank, vec_id and score; base has vec_id and v, queries query_id and v."""
-    if block > 32_768 or projections > 255:
-        raise ValueError("places are 16-bit and collision counts 8-bit numbers")
-    n, largest = base.agg(F.count("*"), F.max(F.aggregate("v", F.lit(0.0), lambda a, x: a + x * x))).first()
-    n_queries = queries.count()
-    blocks, query_blocks = max(1, -(-n // block)), max(1, -(-n_queries // 512))
-    spread = lambda df, own, many, other, id_column: df.withColumn(own, F.pmod(F.xxhash64(id_column), F.lit(many))).withColumn(other[0], F.explode(F.sequence(F.lit(0).cast("bigint"), F.lit(other[1] - 1).cast("bigint"))))
-    left = spread(base.select("vec_id", "v"), "block", blocks, ("query_block", query_blocks), "vec_id")
-    right = spread(queries.select("query_id", "v"), "query_block", query_blocks, ("block", blocks), "query_id")
-    run = _searched(top, float(largest or 0) ** 0.5, projections, threshold, verify, widen)
-    found = left.groupBy("block", "query_block").cogroup(right.groupBy("block", "query_block")).applyInArrow(on_cogroup(run, _FOUND), "query_id bigint, vec_id bigint, score double")
+    if projections > 255:
+        raise ValueError("collision counts are 8-bit numbers")
+    same = Window.partitionBy("v").orderBy("vec_id")
+    stored = base.select("vec_id", "v").withColumn("nth", F.row_number().over(same)).where(F.col("nth") <= top + 1)
+    stored = persisted(stored.groupBy("v").agg(F.sort_array(F.collect_list("vec_id")).alias("ids")), "vectors")
+    asked = persisted(queries.select("query_id", "v"), "queries")
+    n, largest = stored.agg(F.count("*"), F.max(F.aggregate("v", F.lit(0.0), lambda a, x: a + x * x))).first()
+    blocks, query_blocks = max(1, -(-n // block)), max(1, -(-asked.count() // query_block))
+    every = lambda many: F.explode(F.sequence(F.lit(0).cast("bigint"), F.lit(many - 1).cast("bigint")))
+    of = lambda key, many: F.pmod(F.xxhash64(key), F.lit(many).cast("bigint"))
+    left = stored.select("ids", "v", F.size("v").alias("length"), of(F.col("ids")[0], blocks).alias("block"), every(query_blocks).alias("query_block"))
+    right = asked.select("query_id", "v", F.size("v").alias("length"), of("query_id", query_blocks).alias("query_block"), every(blocks).alias("block"))
+    run = _searched(top, float(largest or 0) ** 0.5, projections, threshold, widen, sure)
+    key = ("length", "block", "query_block")
+    found = left.groupBy(*key).cogroup(right.groupBy(*key)).applyInArrow(on_cogroup(run, _FOUND), "query_id bigint, vec_id bigint, score double")
     best = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
     return found.withColumn("rank", F.row_number().over(best)).where(F.col("rank") <= top).select("query_id", "rank", "vec_id", "score")
 
