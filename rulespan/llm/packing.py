@@ -4,7 +4,8 @@ A bin has three limits at once: tokens, segments and loss-bearing tokens. An ope
 the waiting piece whose demand vector has the largest dot product with the bin's remaining
 capacity (both as shares of the limits) among those that fit. A document longer than a bin
 fills bins of its own first; its rest waits. When nothing fits, a waiting piece is cut to fill
-the gap, as cuts are free, so a bin is short only where segments or loss tokens bind. What is
+the gap, as cuts are free, so a bin is short only where segments or loss tokens bind. Which ids bear
+loss: those of the text after a prompt, or, without prompts, those with a letter or digit. What is
 left at the end of a partition goes into bins of powers of two, which need no padding.
 
 Packing is map-side: no shuffle, and at most `waiting` pieces are held. A retried task reads
@@ -33,7 +34,7 @@ _NAMES = [x.split()[0] for x in PIECES.split(", ")]
 class Limits:
     tokens: int = 2048
     segments: int = 64
-    loss: int = 2048
+    loss: int = 1984  # prose has about 1,830 letters-or-digits ids in 2048, so mostly dense junk is bound by it
 
 
 class Packer:
@@ -122,35 +123,63 @@ class Packer:
 
 
 def encoder(name: str):
-    """Text -> ids of the byte-level BPE `name`. The vocabulary is read as ranks, which gives the
-    ids of the tokenizers file several times faster; strings of special tokens are ordinary text."""
+    """Text -> ids as `tokenizers` gives them with add_special_tokens=False for the byte-level BPE
+    `name`: strings of its special tokens become their ids. The vocabulary is read as ranks, which gives
+    the same ids several times faster."""
     import base64
+    import json
 
     from rulespan import _tokenizer_assets
     import tiktoken
 
     with open(_tokenizer_assets.path(f"{name}.tiktoken"), "rb") as lines:
         ranks = {base64.b64decode(token): int(rank) for token, rank in map(bytes.split, lines)}
-    own = tiktoken.Encoding(name, pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})
-    return own.encode_ordinary
+    with open(_tokenizer_assets.path(f"{name}.json"), encoding="utf-8") as file:
+        added = json.load(file)["added_tokens"]
+    if any(x["single_word"] or x["lstrip"] or x["rstrip"] or x["normalized"] for x in added):
+        raise ValueError(f"{name} has added tokens that take in their surroundings")
+    own = tiktoken.Encoding(name, pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={x["content"]: x["id"] for x in added})
+    return lambda text: own.encode(text, allowed_special="all"), ranks
 
 
-def pack_documents(docs: DataFrame, limits: Limits = Limits(), tokenizer: str = "byte_bpe_50k", closing_id: int = 1) -> DataFrame:
-    """One row per piece: where it comes from (doc_id, start, length) and lies (sequence_id, offset)."""
+def loss_bearing(ranks: dict) -> np.ndarray:
+    """By id: whether its bytes hold a letter, digit or byte beyond ASCII. White space, punctuation and
+    special ids bear no loss where documents have no prompt."""
+    out = np.zeros(max(ranks.values(), default=0) + 2, bool)
+    for token, rank in ranks.items():
+        out[rank] = any(b >= 128 or chr(b).isalnum() for b in token)
+    return out
+
+
+def pack_documents(docs: DataFrame, limits: Limits = Limits(), tokenizer: str = "byte_bpe_50k", closing_id: int = 1, prompt: str | None = None) -> DataFrame:
+    """One row per piece: where it comes from (doc_id, start, length) and lies (sequence_id, offset).
+
+    prompt: column of instruction data that goes before the text; its ids bear no loss, those of the
+    text and the closing id do. Without one, the rule of `loss_bearing` holds and the closing id bears none."""
 
     def run(batches):
-        encode = encoder(tokenizer)
+        encode, ranks = encoder(tokenizer)
+        bearing = loss_bearing(ranks)
         packer = Packer(limits, first_sequence=TaskContext.get().partitionId() << 32)
         for part in sliced(batches, "text"):
-            for doc, text in zip(part.column("doc_id").to_pylist(), part.column("text").to_pylist()):
-                packer.add(doc, np.array([*encode(text or ""), closing_id], np.uint32))
+            prompts = part.column(prompt).to_pylist() if prompt else [None] * part.num_rows
+            for doc, text, before in zip(part.column("doc_id").to_pylist(), part.column("text").to_pylist(), prompts):
+                head = encode(before or "") if prompt else []
+                ids = np.array([*head, *encode(text or ""), closing_id], np.uint32)
+                if prompt:
+                    marks = np.arange(len(ids)) >= len(head)
+                else:
+                    marks = bearing[np.minimum(ids, len(bearing) - 1)]
+                    marks[-1] = False
+                packer.add(doc, ids, marks)
             yield packer.batch()
         packer.finish()
         yield packer.batch()
 
     small_batches(docs.sparkSession)
-    return docs.select("doc_id", "text").mapInArrow(run, PIECES)
+    return docs.select("doc_id", "text", *([prompt] if prompt else [])).mapInArrow(run, PIECES)
 
 
 def op7_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Whole `documents` under the default limits: 2048 tokens, 64 segments, 1984 loss-bearing ids."""
     return pack_documents(spark.read.parquet(f"{sf_dir}/documents.parquet"))

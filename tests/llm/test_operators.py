@@ -8,10 +8,10 @@ import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
-from rulespan.llm.ann import nearest, usable
+from rulespan.llm.ann import ProjectionIndex, nearest, usable
 from rulespan.llm.banded import edits_within
 from rulespan.llm.decontaminate import contained_items, spare_bits
-from rulespan.llm.html import main_text
+from rulespan.llm.html import extract, hills, main_text
 from rulespan.llm.licenses import TEMPLATES, scan_licenses
 from rulespan.llm.nearcopies import PER_BAND, components, near_duplicates, sketches, word_counts
 from rulespan.llm.packing import Limits, Packer, encoder, pack_documents
@@ -215,11 +215,12 @@ def test_licenses(spark):
 
 def test_neighbours(spark):
     rng = np.random.default_rng(3)
-    rows = [(i, rng.standard_normal(16).tolist()) for i in range(300)] + [(300, None), (301, [0.0] * 16), (302, [float("nan")] * 16), (303, [1.0, None] * 8), (304, [1.0])]
-    rows[7] = (7, rows[40][1])
-    base = usable(spark.createDataFrame(rows, "vec_id long, embedding array<float>"))
-    got = nearest(base, base.where("vec_id % 20 = 0").withColumnRenamed("vec_id", "query_id"), block=64).collect()
-    v = {i: np.array(x, np.float32).astype(float) for i, x in rows[:300]}
+    rows = [(i, rng.standard_normal(16).tolist(), "x", "x") for i in range(300)] + [(300, None, "x", "x"), (301, [0.0] * 16, "x", "x"), (302, [float("nan")] * 16, "x", "x"), (303, [1.0, None] * 8, "x", "x"), (304, [1.0], "x", "x"), (320, [2.0], "x", "x"), (5, rows_five := [9.0] * 16, "x", "x")]
+    rows[7] = (7, rows[40][1], "x", "x")
+    base = usable(spark.createDataFrame(rows, "vec_id long, embedding array<float>, v string, rank string"))
+    got = nearest(base, base.where("vec_id % 20 = 0").withColumnRenamed("vec_id", "query_id"), block=64, query_block=8).collect()
+    v = {i: np.array(x, np.float32).astype(float) for i, x, *_ in rows[:300]}
+    v[5] = min(v[5], np.array(rows_five), key=lambda x: x.tolist())
     found = 0
     for q in range(0, 300, 20):
         own = sorted((r for r in got if r.query_id == q), key=lambda r: r.rank)
@@ -228,11 +229,39 @@ def test_neighbours(spark):
         assert all(abs(r.score - v[q] @ v[r.vec_id]) < 1e-12 for r in own)
         found += len({r.vec_id for r in own} & {i for _, i in want})
     assert found >= 0.9 * 300
+    assert [(r.vec_id, r.score) for r in got if r.query_id == 320] == [(304, 2.0)]
+
+
+def test_neighbours_ties(spark):
+    """Of many equal vectors the smallest ids are returned, in any blocks."""
+    rng = np.random.default_rng(6)
+    one, two = rng.standard_normal(24).tolist(), rng.standard_normal(24).tolist()
+    rows = [(i, one if i % 7 else two) for i in range(1003)]
+    base = usable(spark.createDataFrame(rows, "vec_id long, embedding array<double>"))
+    got = nearest(base, base.where("vec_id in (20, 840)").withColumnRenamed("vec_id", "query_id"), block=1).collect()
+    for q, same in ((20, [i for i in range(1003) if i % 7 and i != 20]), (840, [i for i in range(0, 1003, 7) if i != 840])):
+        own = sorted((r for r in got if r.query_id == q), key=lambda r: r.rank)
+        assert [r.vec_id for r in own] == same[:20] and len({r.score for r in own}) == 1
+
+
+def test_neighbours_work_follows_the_data():
+    """Clustered vectors: the windows stay narrow and few vectors are verified."""
+    rng = np.random.default_rng(9)
+    centres = rng.standard_normal((200, 32))
+    vectors = (centres[:, None] + 0.05 * rng.standard_normal((200, 40, 32))).reshape(-1, 32)
+    index = ProjectionIndex(vectors, float(np.sqrt((vectors**2).sum(axis=1)).max()), 48)
+    hits = checked = 0
+    for i in range(0, len(vectors), 400):
+        found = index.search(vectors[i], 21, 0.72, 1.2, 1.2)
+        best = np.argsort(-(vectors @ vectors[i]))[:21]
+        hits += len(np.intersect1d(best, found))
+        checked += index.n_verified
+    assert hits >= 0.9 * 21 * 20 and checked < 0.25 * 20 * len(vectors)
 
 
 def test_packing(spark, docs, texts):
     rows = pack_documents(docs).collect()
-    encode = encoder("byte_bpe_50k")
+    encode, _ = encoder("byte_bpe_50k")
     ids = {i: np.array([*encode(t or ""), 1], np.uint32) for i, t in texts}
     for i, own in ids.items():
         pieces = sorted((r for r in rows if r.doc_id == i), key=lambda r: r.start)
@@ -266,12 +295,33 @@ def test_tokenizer_ids_match():
     from tokenizers import Tokenizer
 
     t = Tokenizer.from_file(str(_tokenizer_assets.path("byte_bpe_50k.json")))
-    t.encode_special_tokens = True
-    encode = encoder("byte_bpe_50k")
-    for x in ("", "Hello  world\n\n don't", "äöü été 日本語 🙂", "a" * 500, "<|endoftext|>", "123 456,789!!"):
+    encode, _ = encoder("byte_bpe_50k")
+    for x in ("", "Hello  world\n\n don't", "äöü été 日本語 🙂", "a" * 500, "<|endoftext|>", "a <|endoftext|> b<|endoftext|><|endoftext", "123 456,789!!"):
         assert encode(x) == t.encode(x, add_special_tokens=False).ids
 
 
+def _bins(rows):
+    out = {}
+    for r in sorted(rows, key=lambda r: (r.sequence_id, r.offset)):
+        out.setdefault(r.sequence_id, []).append(r)
+    return out
+
+
+def test_packing_closes_bins_by_each_limit(spark):
+    """Bins that end because tokens, segments or loss-bearing ids are used up; prompts bear no loss."""
+    text = "word " * 3000
+    tokens = _bins(pack_documents(spark.createDataFrame([(1, text)], "doc_id long, text string"), Limits(64, 8, 64)).collect())
+    assert any(sum(r.length for r in b) == 64 and len(b) < 8 for b in tokens.values())
+    short = spark.createDataFrame([(i, "a b") for i in range(40)], "doc_id long, text string").coalesce(1)
+    segments = _bins(pack_documents(short, Limits(64, 8, 64)).collect())
+    assert any(len(b) == 8 and sum(r.length for r in b) < 64 for b in segments.values())
+    loss = _bins(pack_documents(spark.createDataFrame([(1, text)], "doc_id long, text string"), Limits(64, 8, 40)).collect())
+    assert all(sum(r.n_loss for r in b) <= 40 for b in loss.values()) and any(sum(r.n_loss for r in b) == 40 for b in loss.values())
+    turns = spark.createDataFrame([(1, "a question of four words", "an answer", "x"), (2, None, "b", "x"), (3, "c", None, "x")], "doc_id long, prompt string, text string, length string")
+    got = {r.doc_id: r for r in pack_documents(turns, Limits(64, 8, 64), prompt="prompt").collect()}
+    assert (got[1].n_loss, got[1].doc_tokens) == (3, 8) and got[2].n_loss == 2 and got[3].n_loss == 1
+
+
 def test_html():
     page = '<html><head><title>T</title><script>if (a<b) x("</p>")</script></head><body><header>Site</header><nav><a href=x>Home</a></nav><article><h1>A &amp; B</h1><p>One   two<br>three<p>Four <b>five</b> &lt;six&gt;<div class="ad">Buy now</div><ul><li>item</ul></article><aside>Side</aside><div id="comments"><p>Nice!</p></div><footer>&copy; x</footer></body></html>'
     assert main_text(page) == "A & B\nOne two three\nFour five <six>\nitem"
@@ -281,6 +331,39 @@ def test_html():
     assert main_text("<article><p>cut of") == "cut of"
 
 
+def test_html_points_decide(spark):
+    """Surges and dives decide inside and outside an article; names are hints; places are exact."""
+    long, other = "long paragraph of text " * 10, "words of another kind " * 8
+    p, q = f"<p>{long}</p>", f"<p>{other}</p>"
+    long, other = long.strip(), other.strip()
+    assert main_text(f"<nav><a>x</a></nav><div>{p}</div><aside><article>teaser</article></aside>") == long
+    assert main_text(f"<article><p>A card.</p></article><div>{p}</div>") == long
+    assert main_text(f"{p}<div class='product-side'>{q}</div>{p}") == f"{long}\n{other}\n{long}"
+    assert main_text(f"{p}<div class='comments'><p>Nice, thank you!</p><p>Me too.</p></div>{p}") == f"{long}\n{long}"
+    assert main_text("\u0130" * 6 + f" x<script>'</p>'</script>{p}<SCRIPT>1</Script>{q}") == "\u0130" * 6 + f" x\n{long}\n{other}"
+    assert main_text(f"<ul><li><a href=x>{long}</a></li></ul><p><br></p><hr>{q}") == other
+    assert main_text("<p>only a short line") == "only a short line"
+    rng = np.random.default_rng(4)
+    for _ in range(200):
+        weights = [float(x) for x in rng.choice([0, 0, 5, 30, 90], int(rng.integers(0, 25)))]
+        back = [bool(x) for x in rng.random(len(weights)) < 0.5]
+        total = lambda i: sum(w for k, w in enumerate(weights) if i <= k < i + 3)  # noqa: B023, E731
+        want, free = [], 0
+        for i in range(len(weights)):
+            if i >= free and weights[i] and total(i) >= 60:
+                free = next((k for k in range(i, len(weights)) if total(k) == 0), len(weights))
+                low = i
+                while back[i] and low > max((b for _, b, _ in want), default=0) and total(low - 1) > 0:
+                    low -= 1
+                want.append((low, free, sum(weights[low:free])))
+        assert hills(weights, back, 60) == want
+    rows = [(1, "u", None, "c"), (1, "u", None, "c"), (2, None, "", "c"), (3, "u", p * 300, "c")]
+    pages = spark.createDataFrame(rows, "page_id long, url string, html string, text string")
+    got = sorted(tuple(r) for r in extract(pages).collect())
+    assert [x[3] for x in got] == [0, 0, 0, 300 * len(long) + 299] and got[3][2] == "\n".join([long] * 300)
+    assert extract(pages.limit(0)).count() == 0
+
+
 def test_revisits(spark):
     rows = [
         (1, "http://A.com/x/#f", 10, 200, "e1", None, None, {"content-type": "text/html", "date": "10"}, 5),
