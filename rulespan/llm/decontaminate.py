@@ -26,7 +26,7 @@ K = 5
 THRESHOLD = 0.8
 MISS = 1e-3
 CLASSES = 16
-BLOCK_ROWS = 1_000_000
+BROADCAST_ROWS = 1_000_000  # sketch values of items, about 16 MB with their sets
 
 
 def _shingles(text: Column, k: int) -> tuple[Column, Column]:
@@ -58,34 +58,31 @@ def spare_bits(smallest: int, threshold: float = THRESHOLD, miss: float = MISS)
     return bits
 
 
-def contained_items(docs: DataFrame, items: DataFrame, k: int = K, threshold: float = THRESHOLD, miss: float = MISS, block_rows: int = BLOCK_ROWS) -> DataFrame:
+def contained_items(docs: DataFrame, items: DataFrame, k: int = K, threshold: float = THRESHOLD, miss: float = MISS, broadcast_rows: int = BROADCAST_ROWS) -> DataFrame:
     """doc_id, item_id, n_shared, n_item and containment of every item held by a document."""
     sets = _sets(items.where("item_id is not null"), "item_id", k).where(F.size("shingles") > 0)
     smallest, total = sets.agg(F.min(F.size("shingles")), F.sum(F.size("shingles"))).first()
     spare = spare_bits(smallest or 1, threshold, miss)
-    blocks = max(1, math.ceil((total or 0) * (CLASSES + 1) / block_rows))
+    small = (total or 0) * (CLASSES + 1) <= broadcast_rows
+    near = F.broadcast if small else (lambda df: df)
     size_class = F.ceil(F.log2(F.size("shingles").cast("double")) / 2).cast("int")
     bits = lambda c: F.least(2 * c + spare, F.lit(62))
-    held = (
-        _sets(docs.where("doc_id is not null"), "doc_id", k)
-        .withColumn("size_class", F.greatest(size_class, F.lit(0)))
-        .select("doc_id", "shingles", "size_class", F.explode_outer(_sketch(F.col("shingles"), bits(F.col("size_class")))).alias("value"))
+    own = _sets(docs.where("doc_id is not null"), "doc_id", k)
+    held = own.withColumn("size_class", F.greatest(size_class, F.lit(0)))
+    held = held.select("doc_id", *(["shingles"] if small else []), "size_class", F.explode_outer(_sketch(F.col("shingles"), bits(F.col("size_class")))).alias("value"))
+    sketched = sets.select("item_id", "shingles", F.explode(F.sequence(F.lit(0), F.lit(CLASSES))).alias("size_class")).select(
+        "item_id", "size_class", F.explode(_sketch(F.col("shingles"), bits(F.col("size_class")))).alias("value")
     )
-    out = None
-    for b in range(blocks):
-        block = sets if blocks == 1 else sets.where(F.pmod(F.xxhash64("item_id"), F.lit(blocks)) == b)
-        sketched = block.select("item_id", "shingles", F.explode(F.sequence(F.lit(0), F.lit(CLASSES))).alias("size_class")).select(
-            "item_id", "size_class", F.explode(_sketch(F.col("shingles"), bits(F.col("size_class")))).alias("value")
-        )
-        whole = block.select("item_id", F.col("shingles").alias("item_shingles"))
-        one = (
-            held.join(F.broadcast(sketched), ["size_class", "value"])
-            .join(F.broadcast(whole), "item_id")
-            .select("doc_id", "item_id", F.size(F.array_intersect("shingles", "item_shingles")).cast("bigint").alias("n_shared"), F.size("item_shingles").cast("bigint").alias("n_item"))
-            .where(F.col("n_shared") >= threshold * F.col("n_item"))
-        )
-        out = one if out is None else out.unionByName(one)
-    return out.groupBy("doc_id", "item_id").agg(F.max("n_shared").alias("n_shared"), F.max("n_item").alias("n_item")).withColumn("containment", F.round(F.col("n_shared") / F.col("n_item"), 6))
+    met = held.join(near(sketched), ["size_class", "value"])
+    if not small:
+        met = met.select("doc_id", "item_id").distinct().join(own, "doc_id")
+    whole = sets.select("item_id", F.col("shingles").alias("item_shingles"))
+    found = (
+        met.join(near(whole), "item_id")
+        .select("doc_id", "item_id", F.size(F.array_intersect("shingles", "item_shingles")).cast("bigint").alias("n_shared"), F.size("item_shingles").cast("bigint").alias("n_item"))
+        .where(F.col("n_shared") >= threshold * F.col("n_item"))
+    )
+    return found.groupBy("doc_id", "item_id").agg(F.max("n_shared").alias("n_shared"), F.max("n_item").alias("n_item")).withColumn("containment", F.round(F.col("n_shared") / F.col("n_item"), 6))
 
 
 def op2_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
