@@ -24,7 +24,20 @@ def persisted(df: DataFrame, tag: str) -> DataFrame:
     """Writes df to the shared folder and reads it back: lineage is cut and a lost executor loses nothing."""
     path = f"{shared_dir(df.sparkSession)}-{tag}"
     df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    out = df.sparkSession.read.schema(df.schema).parquet(path)
+    out._scratch = path
+    return out
+
+
+def release(*frames: DataFrame) -> None:
+    """Deletes the tables behind frames of `persisted` that nothing reads any more."""
+    for df in frames:
+        path = getattr(df, "_scratch", None)
+        if path:
+            jvm = df.sparkSession._jvm
+            where = jvm.org.apache.hadoop.fs.Path(path)
+            where.getFileSystem(df.sparkSession._jsc.hadoopConfiguration()).delete(where, True)
+            df._scratch = None
 
 
 def pieces(df: DataFrame, each: int, least: int, most: int) -> int:

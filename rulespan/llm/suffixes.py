@@ -30,7 +30,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import on_cogroup, persisted, pieces, sliced, small_batches
+from .common import on_cogroup, persisted, pieces, release, sliced, small_batches
 from .substring import _packed, _part
 from .wordhash import U, mixed, windows, words
 
@@ -200,9 +200,10 @@ def repeated_passages(docs: DataFrame, least: int = LEAST, k: int = K, span: int
     if span + k - 1 > least:
         raise ValueError("a window of `least` words must hold `span` k-mers")
     small_batches(docs.sparkSession)
-    parts = pieces(docs, 8 << 20, 8, 1 << 17)
+    parts = pieces(docs, 8 << 20, 8, 1 << 24)
     texts = docs.select("doc_id", "text").where("doc_id is not null")
-    found = texts.mapInArrow(_suffixes(least, k, span, parts), "key bigint, doc_id bigint, place int, part int, reach int")
+    # written, as it is read twice: to count the groups and to deal their suffixes
+    found = persisted(texts.mapInArrow(_suffixes(least, k, span, parts), "key bigint, doc_id bigint, place int, part int, reach int"), "suffixes")
     groups = found.groupBy("key").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high"), F.count("*").alias("n")).where("low < high")
     # written, and no aggregation follows its join: so AQE may split the tasks of a key with many suffixes
     shared = persisted(groups.select("key", F.ceil(F.col("n") / chunk).alias("shares")), "groups")
@@ -212,6 +213,7 @@ def repeated_passages(docs: DataFrame, least: int = LEAST, k: int = K, span: int
     contexts = rows.groupBy("part").cogroup(wanted.groupBy("part")).applyInArrow(on_cogroup(_contexts(least, span), _CONTEXT), "key bigint, right binary, left binary, doc_id bigint, place int, reach int, salt int")
     ordered = contexts.repartition("key", "salt").sortWithinPartitions("key", "salt", "right", "left", "doc_id", "place")
     met = persisted(ordered.mapInArrow(_neighbours(least, span, chunk), "doc_id bigint, start_word bigint, end_word bigint, other bigint, key bigint, window bigint"), "runs")
+    release(found, shared)
     equal = Window.partitionBy("key", "window")
     across = met.where("window is not null").withColumns({"low": F.min("doc_id").over(equal), "high": F.max("other").over(equal)}).where("low < high and start_word is not null")
     across = across.select("doc_id", "start_word", "end_word", F.when(F.col("low") < F.col("doc_id"), F.col("low")).otherwise(F.col("high")).alias("other"))
