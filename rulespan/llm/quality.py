@@ -8,7 +8,8 @@ descent on the hinge loss and its margin is mapped to 0..1 by a logistic curve f
 training rows' margins from two-fold cross fitting.
 
 Training uses at most `most_rows` labelled rows (a documented bound; those with the smallest
-hash of doc_id, so the choice does not depend on partitioning); every text is scored whole.
+hash of doc_id, so the choice does not depend on partitioning) of at most `MOST_BYTES` in all; of
+rows with one doc_id the smallest text is used. Every text is scored whole.
 Null texts count as empty; an empty text gets the score of the bias alone. Labels that are null
 or contradict each other within a doc_id are left out. Without labels of both classes every
 score is the smoothed share of label 1. Empty tables give an empty result.
@@ -20,14 +21,15 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import sliced, small_batches
+from .common import persisted, release, sliced, small_batches
 from .wordhash import U, mixed, windows, words
 
 BITS = 18
 MOST_ROWS = 10_000
+MOST_BYTES = 256 << 20
 _HELD = "pmod(crc32(cast(cast(doc_id as string) as binary)), 5) = 0"
 
 
@@ -168,8 +170,9 @@ def _logistic(x, t, steps: int = 50):
     return float(max(beta[0], 1e-3)), float(beta[1])
 
 
-def training_rows(docs: DataFrame, labels: DataFrame, most_rows: int = MOST_ROWS) -> tuple[list, list]:
-    """Texts and labels of the training folds, at most `most_rows`; the chosen ids are bounded and broadcast."""
+def training_rows(docs: DataFrame, labels: DataFrame, most_rows: int = MOST_ROWS, most_bytes: int = MOST_BYTES) -> tuple[list, list]:
+    """Texts and labels of the training folds, at most `most_rows` of `most_bytes` in all; the chosen ids
+    are bounded and broadcast."""
     chosen = (
         labels.where(f"doc_id is not null and quality in (0, 1) and not {_HELD}")
         .groupBy("doc_id")
@@ -179,8 +182,12 @@ def training_rows(docs: DataFrame, labels: DataFrame, most_rows: int = MOST_ROWS
         .orderBy(F.xxhash64("doc_id"), "doc_id")
         .limit(most_rows)
     )
-    rows = docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id").select("doc_id", F.coalesce("text", F.lit("")).alias("text"), "quality").toArrow()
-    rows = rows.sort_by([("doc_id", "ascending"), ("text", "ascending")])
+    met = persisted(docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id").select("doc_id", F.coalesce("text", F.lit("")).alias("text"), "quality"), "labelled")
+    so_far = F.sum("size").over(Window.orderBy(F.xxhash64("doc_id"), "doc_id").rowsBetween(Window.unboundedPreceding, 0))  # at most most_rows rows
+    one = met.groupBy("doc_id", "quality").agg(F.min("text").alias("text"))
+    fits = one.select("doc_id", F.octet_length("text").cast("bigint").alias("size")).withColumn("so_far", so_far).where(F.col("so_far") <= most_bytes).select("doc_id")
+    rows = one.join(F.broadcast(fits), "doc_id").toArrow().sort_by("doc_id")
+    release(met)
     return rows.column("text").to_pylist(), rows.column("quality").to_pylist()
 
 
