@@ -10,8 +10,9 @@ against a pair. Two sketches make a band; texts meeting in a band's bucket are c
 3. A pair is linked if the word edits between both texts, found in a band, are at most 20 % of
    the longer one. Links make classes by connected components.
 4. In buckets that still hold several classes, the texts outside the commonest one meet all the
-   bucket's texts of other classes, in bounded chunks. Pairs whose word counts prove more than
-   20 % edits are left; new ones are aligned and classes joined.
+   bucket's texts of other classes. Both sides are dealt into chunks of about `CHUNK` texts and every
+   pair of chunks is one group, so groups are bounded. Pairs whose word counts prove more than 20 %
+   edits are left; new ones are aligned and classes joined.
    A first pass takes few pairs, by a guess from the sketches of which texts will be linked; the
    next ones go by linked classes only, with more partners each time, until no pair is left.
 
@@ -31,7 +32,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .banded import edits_within
-from .common import on_group, persisted, sliced, small_batches
+from .common import on_group, persisted, release, sliced, small_batches
 from .wordhash import U, mixed, windows, words
 
 K = 5
@@ -123,21 +124,21 @@ def _banded_keys(batches):
 
 
 def _partners(most: int | None, similar: float):
-    """Chunk of a bucket: pairs of a leftover and a text of another class that is at home in the
-    chunk, unless their word counts already differ by too many edits; best sketches first, at most `most` for each leftover and class; `more` where pairs
-    were held back. Pairs that meet in an earlier band belong to that band's bucket. With most
-    None, one for each class, and classes grow as leftovers find a partner that surely agrees, so a
-    group of near copies yields about one pair for each of its texts."""
+    """Pair of chunks of a bucket: pairs of a leftover that asks here and a text of another class that is at
+    home here, unless their word counts already differ by too many edits; best sketches first, at most
+    `most` for each leftover and class; `more` where pairs were held back. Pairs that meet in an earlier
+    band belong to that band's bucket. With most None, one for each class, and classes grow as leftovers
+    find a partner that surely agrees, so a group of near copies yields about one pair for each text."""
 
     def run(key, batches):
-        cols = {c: np.concatenate([b.column(c).to_numpy(zero_copy_only=False) for b in batches]) for c in ("doc_id", "class_id", "home", "leftover", "band", "n_words")}
-        ids, home, left = cols["doc_id"], cols["home"].astype(bool), cols["leftover"].astype(bool)
+        cols = {c: np.concatenate([b.column(c).to_numpy(zero_copy_only=False) for b in batches]) for c in ("doc_id", "class_id", "home", "leftover", "asks", "band", "n_words")}
+        ids, home, left, asks = cols["doc_id"], cols["home"].astype(bool), cols["leftover"].astype(bool), cols["asks"].astype(bool)
         _, own = np.unique(cols["class_id"], return_inverse=True)
         grid, counts = (np.frombuffer(b"".join(x for b in batches for x in b.column(c).to_pylist()), kind).reshape(len(ids), -1) for c, kind in (("sketch", np.uint32), ("counts", np.uint16)))
         size_of = cols["n_words"]
         band = int(cols["band"][0]) if len(ids) else 0
         a, b, more = [], [], []
-        for y in np.flatnonzero(left):
+        for y in np.flatnonzero(asks):
             free = np.flatnonzero(home & (own != own[y]) & (~left | (ids < ids[y])))
             equal = grid[free] == grid[y]
             free, equal = (x[~equal[:, : band * PER_BAND].reshape(len(free), band, PER_BAND).all(axis=2).any(axis=1)] for x in (free, equal))
@@ -188,9 +189,11 @@ def components(edges: DataFrame, a: str = "doc_id", b: str = "lead") -> DataFram
         low = near.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("low"))
         far = low.select(F.col("u").alias("low"), F.col("low").alias("far"))
         to = persisted(low.join(far, "low").select("u", F.col("far").alias("to")), "pointers")
-        classes = persisted(classes.join(to.withColumnRenamed("u", "class_id"), "class_id", "left").select("node", F.coalesce("to", "class_id").alias("class_id")), "classes")
-        ends = near.join(to, "u").select(F.col("to").alias("u"), "v").distinct()
+        known, edges = classes, near
+        classes = persisted(known.join(to.withColumnRenamed("u", "class_id"), "class_id", "left").select("node", F.coalesce("to", "class_id").alias("class_id")), "classes")
+        ends = edges.join(to, "u").select(F.col("to").alias("u"), "v").distinct()
         near = persisted(ends.join(to.select(F.col("u").alias("v"), F.col("to").alias("w")), "v").where("u <> w").select("u", F.col("w").alias("v")).distinct(), "edges")
+        release(known, edges, to)
     return classes
 
 
@@ -206,12 +209,17 @@ def _met(members: DataFrame, classes: DataFrame, reps: DataFrame, similar: float
     """(doc_id, lead, more): pairs of different classes in the buckets, see _partners."""
     placed = members.join(classes.withColumnRenamed("node", "doc_id"), "doc_id", "left").select("bucket", "band", "doc_id", "n", F.coalesce("class_id", "doc_id").alias("class_id"))
     shares = placed.groupBy("bucket", "class_id").agg(F.count("*").alias("size"))
-    split = shares.groupBy("bucket").agg(F.max(F.struct("size", "class_id")).getField("class_id").alias("common"), F.count("*").alias("n_classes")).where("n_classes > 1")
-    chunks = F.ceil(F.col("n") / CHUNK)
-    rows = placed.join(split, "bucket").select("bucket", "band", "doc_id", "class_id", "n", (F.col("class_id") != F.col("common")).alias("leftover"), F.pmod(F.xxhash64("doc_id"), chunks).alias("own_chunk"))
-    rows = rows.withColumn("chunk", F.explode(F.when(F.col("leftover"), F.sequence(F.lit(0).cast("bigint"), chunks - 1)).otherwise(F.array("own_chunk"))))
-    rows = rows.select("bucket", "band", "chunk", "doc_id", "class_id", "leftover", (F.col("chunk") == F.col("own_chunk")).alias("home"))
-    pairs = rows.join(reps, "doc_id").groupBy("bucket", "chunk").applyInArrow(on_group(_partners(most, similar), pa.schema({"doc_id": pa.int64(), "lead": pa.int64(), "more": pa.bool_()})), "doc_id bigint, lead bigint, more boolean")
+    split = shares.groupBy("bucket").agg(F.max(F.struct("size", "class_id")).alias("top"), F.sum("size").alias("n"), F.count("*").alias("n_classes")).where("n_classes > 1")
+    many = lambda c: F.ceil(c / CHUNK)
+    split = split.select("bucket", F.col("top.class_id").alias("common"), many(F.col("n")).alias("homes"), many(F.col("n") - F.col("top.size")).alias("asked"))
+    rows = placed.drop("n").join(split, "bucket").withColumn("leftover", F.col("class_id") != F.col("common"))
+    rows = rows.withColumns({"home_chunk": F.pmod(F.xxhash64("doc_id"), "homes"), "ask_chunk": F.pmod(F.xxhash64("doc_id", F.lit(1)), "asked")})
+    zero, own_home, own_ask = F.lit(0).cast("bigint"), F.col("home_chunk"), F.col("ask_chunk")
+    at = lambda a, h, asks, home: F.struct(a.alias("ask"), h.alias("chunk"), asks.alias("asks"), home.alias("home"))
+    homes = F.transform(F.sequence(zero, F.col("asked") - 1), lambda a: at(a, own_home, F.col("leftover") & (a == own_ask), F.lit(True)))
+    asking = F.transform(F.filter(F.sequence(zero, F.col("homes") - 1), lambda h: F.col("leftover") & (h != own_home)), lambda h: at(own_ask, h, F.lit(True), F.lit(False)))
+    rows = rows.select("bucket", "band", "doc_id", "class_id", "leftover", F.explode(F.concat(homes, asking)).alias("x")).select("bucket", "band", "doc_id", "class_id", "leftover", "x.*")
+    pairs = rows.join(reps, "doc_id").groupBy("bucket", "ask", "chunk").applyInArrow(on_group(_partners(most, similar), pa.schema({"doc_id": pa.int64(), "lead": pa.int64(), "more": pa.bool_()})), "doc_id bigint, lead bigint, more boolean")
     return persisted(pairs, "met")
 
 
@@ -229,17 +237,20 @@ def near_duplicates(docs: DataFrame, k: int = K, similar: float = SIMILAR, n_ske
     members = persisted(buckets.join(leaders, "bucket"), "buckets")
     tested = persisted(members.where("doc_id <> lead").select("doc_id", "lead").distinct(), "pairs")
     links = _linked(tested, texts, similar)
-    classes, most = components(links), None
+    classes, most, waiting = components(links), None, [members, reps, tested]
     while True:
         met = _met(members, classes, reps, similar, most)
         new = persisted(met.groupBy("doc_id", "lead").agg(F.max("more").alias("more")).join(tested, ["doc_id", "lead"], "left_anti"), "pairs")
+        waiting += [met, new]
         if not new.isEmpty():
             links = links.unionByName(_linked(new, texts, similar))
+            release(classes)
             classes = components(links)
             tested = tested.unionByName(new.select("doc_id", "lead"))
         if most is not None and met.where("more").isEmpty():
             break
         most = PARTNERS if most is None else 64 * most
+    release(*waiting)
     ends = links.select("doc_id").unionByName(links.select(F.col("lead").alias("doc_id"))).groupBy(F.col("doc_id").alias("rep")).agg(F.count("*").alias("n_links"))
     known = stands.join(classes.withColumnRenamed("node", "rep"), "rep", "left").join(ends, "rep", "left").select("digest", F.coalesce("class_id", "rep").alias("class_id"), F.coalesce("n_links", F.lit(0)).alias("n_links"), "n_copies")
     alone = F.col("n_words") == 0
