@@ -6,18 +6,31 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 
+def _running(by: DataFrame, key: str, sums, descending: bool = False, ranges: int = 64) -> DataFrame:
+    """Adds `before_<c>`, the sum of c over rows earlier in the order of `key`. Rows are dealt by ranges of
+    the key; a range's own running sum is a window in it, the sums of earlier ranges are one small table."""
+    cuts = by.agg(F.percentile_approx(key, [i / ranges for i in range(1, ranges)], 1000).alias("cuts"))
+    dealt = by.crossJoin(F.broadcast(cuts)).withColumn("_range", F.size(F.filter(F.coalesce("cuts", F.array().cast(f"array<{dict(by.dtypes)[key]}>")), lambda x: x < F.col(key)))).drop("cuts")
+    order = lambda c: F.desc(c) if descending else F.asc(c)
+    whole = dealt.groupBy("_range").agg(*(F.sum(c).alias(f"_all_{c}") for c in sums))
+    earlier = Window.orderBy(order("_range")).rowsBetween(Window.unboundedPreceding, -1)  # at most `ranges` rows
+    whole = whole.select("_range", *(F.coalesce(F.sum(f"_all_{c}").over(earlier), F.lit(0)).alias(f"_to_{c}") for c in sums))
+    own = Window.partitionBy("_range").orderBy(order(key)).rowsBetween(Window.unboundedPreceding, -1)
+    out = dealt.join(F.broadcast(whole), "_range")
+    return out.select(*by.columns, *((F.coalesce(F.sum(c).over(own), F.lit(0)) + F.col(f"_to_{c}")).alias(f"before_{c}") for c in sums))
+
+
 def auc(scored: DataFrame, score: str = "score", target: str = "target", weight: str | None = None) -> DataFrame:
-    """Rank statistic, ties half. Rows are summed by distinct score first, so the running sum is over few rows."""
+    """Rank statistic, ties half. Rows are summed by distinct score first; the running sum goes by ranges of scores."""
     w = F.col(weight) if weight else F.lit(1)
     by = scored.groupBy(F.col(score).alias("s")).agg(F.sum(F.when(F.col(target) == 1, w).otherwise(0)).alias("pos"), F.sum(F.when(F.col(target) == 1, 0).otherwise(w)).alias("neg"))
-    below = F.coalesce(F.sum("neg").over(Window.orderBy("s").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
-    return by.withColumn("below", below).agg(F.round(F.try_divide(F.sum(F.col("pos") * (F.col("below") + F.col("neg") / 2)), F.sum("pos") * F.sum("neg")), 6).alias("auc"))
+    return _running(by, "s", ["neg"]).agg(F.round(F.try_divide(F.sum(F.col("pos") * (F.col("before_neg") + F.col("neg") / 2)), F.sum("pos") * F.sum("neg")), 6).alias("auc"))
 
 
 def roc(scored: DataFrame, score: str = "score", target: str = "target") -> DataFrame:
     by = scored.groupBy(F.col(score).alias("s")).agg(F.sum(F.when(F.col(target) == 1, 1).otherwise(0)).alias("pos"), F.sum(F.when(F.col(target) == 1, 0).otherwise(1)).alias("neg"))
-    down = Window.orderBy(F.desc("s")).rowsBetween(Window.unboundedPreceding, 0)
-    return by.select(F.round("s", 6).alias("threshold"), F.sum("pos").over(down).alias("tp"), F.sum("neg").over(down).alias("fp"))
+    run = _running(by, "s", ["pos", "neg"], descending=True)
+    return run.select(F.round("s", 6).alias("threshold"), (F.col("before_pos") + F.col("pos")).alias("tp"), (F.col("before_neg") + F.col("neg")).alias("fp"))
 
 
 def one_versus_rest(scored: DataFrame, classes) -> DataFrame:

@@ -13,6 +13,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..sources.tables import written
 from .prepare import FREE, itemise
 
 
@@ -50,32 +51,76 @@ def _tests(feature: str):
     return lambda x: x.startswith(f"{feature}=")
 
 
+MOST_COMBINATIONS = 100_000  # feature combinations that frequent itemsets test
+
+
+def _held(patterns: DataFrame, features, combinations) -> DataFrame:
+    """items, n and the other columns: every pattern's itemset over each of the feature combinations."""
+    value = F.create_map(*(x for f in features for x in (F.lit(f), F.concat(F.lit(f"{f}="), F.col(f)))))
+    each = F.explode(F.array(*(F.array(*map(F.lit, c)) for c in combinations)))
+    kept = [c for c in patterns.columns if c not in features]
+    return patterns.select(*kept, value.alias("value"), each.alias("tested")).select(*kept, F.array_sort(F.transform("tested", lambda f: F.element_at("value", f))).alias("items"))
+
+
+def _combinations(itemsets: DataFrame, tested) -> list:
+    """The distinct feature combinations; their number is checked, they never grow with the rows."""
+    found = [r.tested for r in itemsets.select(tested.alias("tested")).distinct().limit(MOST_COMBINATIONS + 1).collect()]
+    if len(found) > MOST_COMBINATIONS:
+        raise ValueError(f"more than {MOST_COMBINATIONS} feature combinations; raise the support or lower max_len")
+    return found
+
+
+def count_itemsets(itemsets: DataFrame, patterns: DataFrame, features) -> DataFrame:
+    """cls, features, n, len of the given itemsets (feature columns) in each class: patterns are expanded
+    over the feature combinations that the itemsets test, and joined on equal items."""
+    features = list(features)
+    tested = F.filter(F.array(*(F.when(F.col(f) != FREE, F.lit(f)) for f in features)), lambda x: x.isNotNull())
+    found = _combinations(itemsets, tested)
+    if not found:
+        return with_length(patterns.limit(0).select("cls", *features, "n"), features)
+    wanted = itemsets.select(*features).distinct().withColumn("items", F.array_sort(F.array_compact(F.array(*(F.when(F.col(f) != FREE, F.concat(F.lit(f"{f}="), F.col(f))) for f in features)))))
+    hits = _held(patterns.groupBy(*features, "cls").agg(F.sum("n").alias("n")), features, found).groupBy("cls", "items").agg(F.sum("n").alias("n"))
+    return with_length(hits.join(wanted, "items").select("cls", *features, "n"), features)
+
+
 def mine_levelwise(patterns: DataFrame, features, min_count: float, max_len: int | None = None) -> DataFrame:
     """One pass a level: candidates join two sets that share all but their last item, lose those with an
-    infrequent subset, and are counted against the patterns."""
-    rows = itemise(patterns.groupBy(*features).agg(F.sum("n").alias("n")), features).select("items", "n")
-    level = rows.select(F.explode("items").alias("i"), "n").groupBy("i").agg(F.sum("n").alias("n")).where(F.col("n") >= min_count).select(F.array("i").alias("items"), "n")
+    infrequent subset, and are counted by expanding the patterns over the candidates' feature combinations."""
+    features = list(features)
+    dense = patterns.groupBy(*features).agg(F.sum("n").alias("n"))
+    feature = lambda c: F.split(c, "=", 2)[0]
+    level = itemise(dense, features).select(F.explode("items").alias("i"), "n").groupBy("i").agg(F.sum("n").alias("n")).where(F.col("n") >= min_count).select(F.array("i").alias("items"), "n")
+    level = written(level, "level")
     out, size = [level], 1
-    while size < (max_len or len(features)):
+    while size < min(max_len or len(features), len(features)):
         a = level.select(F.slice("items", 1, size - 1).alias("head"), F.col("items")[size - 1].alias("x"))
         b = a.withColumnRenamed("x", "y")
-        feature = lambda c: F.split(c, "=")[0]
         joined = a.join(b, "head").where((F.col("x") < F.col("y")) & (feature(F.col("x")) != feature(F.col("y")))).select(F.concat("head", F.array("x", "y")).alias("items"))
         subsets = joined.select("items", F.explode(F.transform(F.sequence(F.lit(1), F.lit(size + 1)), lambda i: F.filter("items", lambda x, k: k != i - 1))).alias("part"))
         kept = subsets.join(level.select(F.col("items").alias("part")), "part", "left_semi").groupBy("items").count().where(F.col("count") == size + 1).select("items")
-        level = rows.withColumnRenamed("items", "row").join(F.broadcast(kept), F.expr("forall(items, x -> array_contains(row, x))")).groupBy("items").agg(F.sum("n").alias("n")).where(F.col("n") >= min_count)
+        kept = written(kept, "candidates")
+        found = _combinations(kept, F.transform("items", lambda x: F.split(x, "=", 2)[0]))
+        if not found:
+            break
+        level = _held(dense, features, found).groupBy("items").agg(F.sum("n").alias("n")).where(F.col("n") >= min_count).join(kept, "items", "left_semi").select("items", "n")
+        level = written(level, "level")  # the next level reads it three times
         out.append(level)
         size += 1
     return _to_columns(reduce(DataFrame.unionByName, out), features)
 
 
-def mine_growth(rows: DataFrame, features, min_count: float) -> DataFrame:
-    """Pattern growth (MLlib's FP-growth) over the rows, which it cannot weight."""
+def mine_growth(rows: DataFrame, features, min_count: float, max_len: int | None = None) -> DataFrame:
+    """Pattern growth (MLlib's FP-growth). It cannot weight rows: a pattern of count n is repeated n times."""
     from pyspark.ml.fpm import FPGrowth
 
+    if "n" in rows.columns and "n" not in features:
+        chunk = F.explode(F.sequence(F.lit(0).cast("bigint"), F.floor((F.col("n") - 1) / F.lit(65536)).cast("bigint")))
+        rows = rows.withColumn("_chunk", chunk)
+        rows = rows.withColumn("_copy", F.explode(F.array_repeat(F.lit(True), F.least(F.lit(65536), F.col("n") - F.col("_chunk") * 65536).cast("int"))))
     items = itemise(rows, features).select("items")
     total = max(1, items.count())
     found = FPGrowth(itemsCol="items", minSupport=max(0.0, (min_count - 0.5) / total)).fit(items).freqItemsets
+    found = found if max_len is None else found.where(F.size("items") <= max_len)
     return _to_columns(found.select("items", F.col("freq").alias("n")).where(F.col("n") >= min_count), features)
 
 
@@ -116,7 +161,9 @@ def mine_vertical(patterns: DataFrame, features, min_count: float) -> DataFrame:
 
 
 def mine_closed(itemsets: DataFrame, features) -> DataFrame:
-    """Itemsets without a longer one of the same count that holds all their items."""
-    longer = itemsets.select(*(F.col(f).alias(f"o_{f}") for f in features), F.col("n").alias("o_n"), F.col("len").alias("o_len"))
-    inside = reduce(lambda a, b: a & b, ((F.col(f) == FREE) | (F.col(f) == F.col(f"o_{f}")) for f in features))
-    return itemsets.join(longer, (F.col("n") == F.col("o_n")) & (F.col("o_len") > F.col("len")) & inside, "left_anti")
+    """Itemsets without a longer one of the same count that holds all their items. A set that is not closed
+    has an extension by one item with its count, so every itemset is joined, on equal values, with the
+    sets left when one of its items is freed: linear in itemsets x features."""
+    freed = F.explode(F.array(*(F.struct(*((F.lit(FREE) if g == f else F.col(g)).alias(g) for g in features), (F.col(f) != FREE).alias("tested")) for f in features)))
+    shorter = itemsets.select("n", freed.alias("s")).where("s.tested").select("n", *(f"s.{f}" for f in features))
+    return itemsets.join(shorter.distinct(), ["n", *features], "left_anti").select(*itemsets.columns)

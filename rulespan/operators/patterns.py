@@ -10,7 +10,7 @@ from .prepare import fill_missing
 
 
 def compact(df: DataFrame, features) -> DataFrame:
-    """features, cls, n."""
+    """features, cls, n; values are encoded (`prepare.encoded`)."""
     return fill_missing(df, [*features, "cls"]).groupBy(*features, "cls").agg(F.count("*").alias("n"))
 
 

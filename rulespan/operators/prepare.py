@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+import re
+
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.draws import draw_column
@@ -28,9 +30,21 @@ def quantile_edges(df: DataFrame, column: str, bands: int) -> list[float]:
     return df.agg(F.percentile_approx(column, [i / bands for i in range(1, bands)])).first()[0]
 
 
+def encoded(value: Column) -> Column:
+    """A category as it stands in pattern tables: null is MISSING, and values that would read as FREE,
+    MISSING or a separator of rule keys carry backslashes, so different rules have different keys."""
+    text = value.cast("string")
+    marked = F.when(text.isin(FREE, MISSING), F.concat(F.lit("\\"), text)).otherwise(F.regexp_replace(text, r"([\\|=])", r"\\$1"))
+    return F.coalesce(marked, F.lit(MISSING))
+
+
+def decoded(value: str) -> str:
+    return re.sub(r"\\(.)", r"\1", value)
+
+
 def fill_missing(df: DataFrame, columns) -> DataFrame:
-    """A null category becomes a value of its own, so that cube nulls mean "free" only."""
-    return df.withColumns({c: F.coalesce(F.col(c).cast("string"), F.lit(MISSING)) for c in columns})
+    """A null category becomes a value of its own, so that cube nulls mean "free" only; see `encoded`."""
+    return df.withColumns({c: encoded(F.col(c)) for c in columns})
 
 
 def itemise(df: DataFrame, features) -> DataFrame:

@@ -21,6 +21,7 @@ from .learners import DecisionSetModel
 from .optimise import TERMS, Domain, visiting_order
 
 MOST_RULES = 1_000_000
+MOST_COMBINATIONS = 100_000
 
 
 def _covers(values, features):
@@ -32,15 +33,20 @@ def _covers(values, features):
 
 
 def _start(rules: DataFrame, patterns: DataFrame, features, classes) -> DataFrame:
-    """Features, rows of each class, and the counters: none grown, every rule left."""
+    """Features, rows of each class, and the counters: none grown, every rule left. Patterns are expanded
+    over the feature combinations that rules test and joined to them on equal values."""
     wide = patterns.groupBy(*features).pivot("cls", classes).agg(F.sum("n")).na.fill(0, classes)
     wide = wide.select(*features, F.array(*(F.col(f"`{c}`") for c in classes)).alias("own"))
-    test = F.lit(True)
-    for f in features:
-        test = test & ((F.col(f"r.{f}") == FREE) | (F.col(f"r.{f}") == F.col(f"p.{f}")))
-    small = F.broadcast(rules.select(*features, F.col("cls").alias("rule_cls"))).alias("r")  # at most MOST_RULES
-    met = wide.alias("p").join(small, test, "left").groupBy(*(F.col(f"p.{f}") for f in features), "own")
-    return met.agg(*(F.count_if(F.col("rule_cls") == c).alias(f"_{i}") for i, c in enumerate(classes))).select(*features, "own", F.array(*(F.lit(0).cast("bigint") for _ in classes)).alias("grown"), F.array(*(F.col(f"_{i}") for i in range(len(classes)))).alias("left"))
+    mask = sum((F.when(F.col(f) != FREE, 1 << i).otherwise(0).cast("bigint") for i, f in enumerate(features)), F.lit(0).cast("bigint"))
+    masks = [r.mask for r in rules.select(mask.alias("mask")).distinct().limit(MOST_COMBINATIONS + 1).collect()]
+    if len(masks) > MOST_COMBINATIONS:
+        raise ValueError(f"rules test more than {MOST_COMBINATIONS} feature combinations; lower max_len")
+    each = wide.withColumn("mask", F.explode(F.array(*map(F.lit, masks)) if masks else F.array().cast("array<bigint>")))
+    tested = [F.when(F.col("mask").bitwiseAND(F.lit(1 << i)) != 0, F.col(f)).otherwise(F.lit(FREE)).alias(f"_{f}") for i, f in enumerate(features)]
+    keys = rules.select(*(F.col(f).alias(f"_{f}") for f in features), F.col("cls").alias("rule_cls"))
+    met = each.select(*features, *tested).join(keys, [f"_{f}" for f in features]).groupBy(*features).agg(*(F.count_if(F.col("rule_cls") == c).alias(f"_n{i}") for i, c in enumerate(classes)))
+    none = F.lit(0).cast("bigint")
+    return wide.join(met, list(features), "left").select(*features, "own", F.array(*(none for _ in classes)).alias("grown"), F.array(*(F.coalesce(f"_n{i}", none) for i in range(len(classes)))).alias("left"))
 
 
 def _sums(state: DataFrame, block, features) -> list:

@@ -8,16 +8,16 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..operators.candidates import domain_classwise, domain_cross
+from ..operators.candidates import domain_classwise, domain_cross, global_support_map
 from ..operators.patterns import class_counts, compact
-from ..operators.prepare import FREE, MISSING
-from .optimise import TERMS, Domain, Limits, double_greedy, greedy_forward, local_search
+from ..operators.prepare import FREE, decoded, encoded
+from .optimise import TERMS, Domain, Limits, RowEvaluator, TooLarge, double_greedy, greedy_forward, local_search, support_map
 
 
 @dataclass
 class DecisionSetModel:
     features: list
-    rules: list  # dicts: values, cls, support, correct, precision
+    rules: list  # dicts: values, cls, support, correct, precision; values and classes as encoded in patterns
     classes: list
     priors: dict
     default: str
@@ -27,7 +27,7 @@ class DecisionSetModel:
         out = F.lit(True)
         for f, v in zip(self.features, rule["values"]):
             if v != FREE:
-                out = out & (F.coalesce(F.col(f).cast("string"), F.lit(MISSING)) == v)
+                out = out & (encoded(F.col(f)) == v)
         return out
 
     def _worth(self, rule, policy: str) -> float:
@@ -61,8 +61,8 @@ class DecisionSetModel:
         return df.withColumn("rules", F.array_compact(F.array(*texts)) if texts else F.array().cast("array<string>"))
 
     def text(self, rule) -> str:
-        tests = [f"{f} = {v}" for f, v in zip(self.features, rule["values"]) if v != FREE]
-        return f"if {' and '.join(tests)} then {rule['cls']}"
+        tests = [f"{f} = {decoded(v)}" for f, v in zip(self.features, rule["values"]) if v != FREE]
+        return f"if {' and '.join(tests)} then {decoded(rule['cls'])}"
 
     def format_rules(self) -> str:
         return "\n".join([*(f"{self.text(r)}  [{r['precision']:.2f}, {r['support']}]" for r in self.rules), f"else {self.default}"])
@@ -85,9 +85,13 @@ def model_of(d: Domain, chosen) -> DecisionSetModel:
     return DecisionSetModel(list(d.features), rules, list(d.classes), {c: float(x / total.sum()) for c, x in zip(d.classes, total)}, default, int(total.sum()))
 
 
-def domain_of(patterns: DataFrame, features, pct: int, domain: str = "classwise", max_len: int | None = None) -> Domain:
+def domain_of(patterns: DataFrame, features, pct: int, domain: str = "classwise", max_len: int | None = None, miner: str = "cube", bounded: bool = False) -> Domain:
+    """Candidates and patterns on the driver. bounded: with the look-up map of frequent itemsets."""
     build = {"classwise": domain_classwise, "cross": domain_cross}[domain]
-    return Domain.collect(build(patterns, features, pct, max_len), patterns, features)
+    d = Domain.collect(build(patterns, features, pct, max_len, miner), patterns, features)
+    if bounded:
+        d.support_map = support_map(global_support_map(patterns, features, pct), features)
+    return d
 
 
 def bounded_from(patterns: DataFrame, pct: int) -> float:
@@ -95,23 +99,51 @@ def bounded_from(patterns: DataFrame, pct: int) -> float:
     return pct / 200 * class_counts(patterns).agg(F.min("n_c")).first()[0]
 
 
-def learn(df: DataFrame, features, pct: int = 20, weights=(1,) * TERMS, seed: int = 7, domain: str = "classwise", maximiser: str = "double_greedy", overlap: str = "exact", order: str = "hashed", limits: Limits = Limits(), max_len: int | None = None):
-    """(model, domain, chosen, status). Defaults are the fast learner; domain="cross" with
-    maximiser="local_search" is the local-search learner; the rest are hybrids of the two."""
+def learn(
+    df: DataFrame,
+    features,
+    pct: int = 20,
+    weights=(1,) * TERMS,
+    seed: int = 7,
+    domain: str = "classwise",
+    maximiser: str = "double_greedy",
+    overlap: str = "exact",
+    order: str = "hashed",
+    limits: Limits = Limits(),
+    max_len: int | None = None,
+    miner: str = "cube",
+    gains: str = "counters",
+    evaluator: str = "counters",
+    beyond: str = "blocks",
+):
+    """(model, domain, chosen, status). Defaults are the fast learner. The published comparator is
+    domain="cross", miner="levelwise", maximiser="local_search", evaluator="rows"; the rest are hybrids.
+
+    miner: "cube", "levelwise" or "growth" (tens of attributes). gains: "counters" or "trees".
+    overlap: "exact", or "bounded" by the map of frequent itemsets. evaluator: of the local searches.
+    beyond: what happens to the default maximiser where the domain does not fit the driver: "blocks"
+    settles rules over the distributed patterns (domain is None then), "raise" raises TooLarge."""
     patterns = compact(df, features).persist()
     try:
-        d = domain_of(patterns, features, pct, domain, max_len)
-        status, bound = "done", None
-        if overlap == "bounded":
-            bound = bounded_from(patterns, pct)
+        bound = bounded_from(patterns, pct) if overlap == "bounded" else None
+        try:
+            d = domain_of(patterns, features, pct, domain, max_len, miner, overlap == "bounded")
+        except TooLarge:
+            if beyond != "blocks" or maximiser != "double_greedy" or overlap != "exact":
+                raise
+            from .blocks import block_double_greedy
+
+            build = {"classwise": domain_classwise, "cross": domain_cross}[domain]
+            model, keys, _ = block_double_greedy(build(patterns, features, pct, max_len, miner), patterns, features, weights, seed, order)
+            return model, None, keys, "done in blocks"
     finally:
         patterns.unpersist()
-    if maximiser == "double_greedy":
-        chosen, _ = double_greedy(d, weights, seed, order, bounded_from=bound)
-    elif maximiser == "deterministic":
-        chosen, _ = double_greedy(d, weights, seed, order, randomized=False, bounded_from=bound)
+    status = "done"
+    if maximiser in ("double_greedy", "deterministic"):
+        chosen, _ = double_greedy(d, weights, seed, order, maximiser == "double_greedy", bound, gains)
     elif maximiser == "forward":
         chosen = greedy_forward(d, weights)
     else:
-        chosen, status, _ = local_search(d, weights, seed, limits=limits, smooth=maximiser == "local_search")
+        evaluate = RowEvaluator(d, weights) if evaluator == "rows" else None
+        chosen, status, _ = local_search(d, weights, seed, limits=limits, smooth=maximiser == "local_search", evaluate=evaluate)
     return model_of(d, chosen), d, chosen, status

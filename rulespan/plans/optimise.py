@@ -6,7 +6,8 @@ pattern p, overlaps and covers are sums over patterns, and the gain of adding or
 is a sum over the patterns it covers; no pair of rules is ever formed.
 
 The maximisers are sequential, so they run on the driver over arrays of size patterns x classes,
-which do not grow with the rows (`Domain.collect` refuses beyond a stated limit).
+which do not grow with the rows. `Domain.collect` takes at most `MOST_RULES` and `MOST_PATTERNS` rows
+from the cluster and raises `TooLarge` beyond; `plans/blocks.py` has no such limit.
 """
 
 from __future__ import annotations
@@ -22,9 +23,15 @@ from ..functions.draws import draw
 from ..operators.prepare import FREE
 
 MOST_CELLS = 2_000_000_000
+MOST_RULES = 200_000
+MOST_PATTERNS = 2_000_000
 TERMS = 7
 
 
+class TooLarge(ValueError):
+    """The domain does not fit the driver."""
+
+
 @dataclass
 class Counters:
     objective: int = 0
@@ -49,14 +56,18 @@ class Domain:
     n: np.ndarray
     n_c: np.ndarray  # patterns x classes
     counters: Counters = field(default_factory=Counters)
+    pattern_values: np.ndarray | None = None  # patterns x features
+    support_map: dict | None = None  # counts of frequent itemsets by their values, see `support_map`
 
     @staticmethod
     def collect(rules: DataFrame, patterns: DataFrame, features) -> "Domain":
         features = list(features)
-        rows = rules.select(*features, "cls", "len", "support", "correct", "rule_key").orderBy("rule_key").toPandas()
-        cells = patterns.toPandas()
-        if len(rows) * len(cells) > MOST_CELLS:
-            raise ValueError(f"{len(rows)} rules x {len(cells)} patterns exceed the driver's limit; raise the support or lower max_len")
+        # bounded takes: the driver never holds more than the limits, however large the tables are
+        cells = patterns.limit(MOST_PATTERNS + 1).toPandas()
+        rows = rules.select(*features, "cls", "len", "support", "correct", "rule_key").limit(MOST_RULES + 1).toPandas()
+        if len(cells) > MOST_PATTERNS or len(rows) > MOST_RULES or len(rows) * len(cells) > MOST_CELLS:
+            raise TooLarge("rules x patterns exceed the driver's limits; use block_double_greedy, raise the support or lower max_len")
+        rows = rows.sort_values("rule_key", kind="stable", ignore_index=True)
         classes = sorted(cells.cls.unique())
         grid = cells.pivot_table(index=features, columns="cls", values="n", aggfunc="sum", fill_value=0).reindex(columns=classes)
         values = np.array([list(x) if isinstance(x, tuple) else [x] for x in grid.index], dtype=object)
@@ -66,7 +77,7 @@ class Domain:
             cover &= (own[:, None] == FREE) | (own[:, None] == values[None, :, j])
         n_c = grid.to_numpy(np.int64)
         place = {c: i for i, c in enumerate(classes)}
-        return Domain(features, classes, rows.rule_key.tolist(), rows[features].values.tolist(), np.array([place[c] for c in rows.cls], np.int64), rows.len.to_numpy(np.int64), rows.support.to_numpy(np.int64), rows.correct.to_numpy(np.int64), cover, n_c.sum(axis=1), n_c)
+        return Domain(features, classes, rows.rule_key.tolist(), rows[features].values.tolist(), np.array([place[c] for c in rows.cls], np.int64), rows.len.to_numpy(np.int64), rows.support.to_numpy(np.int64), rows.correct.to_numpy(np.int64), cover, n_c.sum(axis=1), n_c, pattern_values=values)
 
     @property
     def k(self) -> int:
@@ -142,33 +153,63 @@ def visiting_order(d: Domain, order: str, seed: int) -> list[int]:
     return list(range(d.k))
 
 
+def support_map(frequent: DataFrame, features) -> dict:
+    """Look-up of itemset counts: {values: n}, from a frame of at most MOST_PATTERNS frequent itemsets."""
+    features = list(features)
+    rows = frequent.select(*features, "n").limit(MOST_PATTERNS + 1).collect()
+    if len(rows) > MOST_PATTERNS:
+        raise TooLarge("more frequent itemsets than the driver takes; raise the support")
+    return {tuple(r[f] for f in features): r.n for r in rows}
+
+
+def joint_itemset(a, b) -> tuple | None:
+    """Values of the itemset that tests what either one tests; None if they contradict each other."""
+    out = []
+    for x, y in zip(a, b):
+        if x != FREE and y != FREE and x != y:
+            return None
+        out.append(y if x == FREE else x)
+    return tuple(out)
+
+
 def bounded_overlaps(d: Domain, r: int, chosen, least: float) -> tuple[float, float]:
     """Overlap of rule r with others of its own and of other classes by look-ups: nothing for rules that
-    test a feature for different values, the count of the joint itemset if it is frequent enough to be
-    in the global map, else the map's threshold (an upper bound)."""
+    test a feature for different values, the joint itemset's count if the domain's support map has it (it
+    holds those of at least `least` rows), else `least` (an upper bound). Counts hits and misses."""
+    if d.support_map is None:
+        raise ValueError("the domain has no support map: see support_map")
     same = cross = 0.0
     for o in chosen:
         if o == r:
             continue
-        if any(a != FREE and b != FREE and a != b for a, b in zip(d.values[r], d.values[o])):
+        joint = joint_itemset(d.values[r], d.values[o])
+        if joint is None:
             continue
-        joint = float(d.n[d.cover[r] & d.cover[o]].sum())
-        if joint >= least:
-            d.counters.map_hits += 1
-        else:
+        n = d.support_map.get(joint)
+        if n is None:
             d.counters.map_misses += 1
-            joint = least
+            n = least
+        else:
+            d.counters.map_hits += 1
         if d.cls[r] == d.cls[o]:
-            same += joint
+            same += n
         else:
-            cross += joint
+            cross += n
     return same, cross
 
 
-def double_greedy(d: Domain, weights=(1,) * TERMS, seed: int = 7, order: str = "hashed", randomized: bool = True, bounded_from: float | None = None):
+def double_greedy(d: Domain, weights=(1,) * TERMS, seed: int = 7, order: str = "hashed", randomized: bool = True, bounded_from: float | None = None, gains: str = "counters"):
     """(chosen rule numbers, trace). Every rule is settled once: kept with probability in proportion to
-    its clipped gain of being added against that of being dropped; kept if both are nil."""
-    state, w, trace = State(d), np.asarray(weights, float), []
+    its clipped gain of being added against that of being dropped; kept if both are nil.
+
+    gains: "counters" on patterns, or "trees" (`plans/treesuite.py`), with the same outcome."""
+    if gains == "trees":
+        from .treesuite import TreeState
+
+        state = TreeState(d)
+    else:
+        state = State(d)
+    w, trace = np.asarray(weights, float), []
     grown, left = set(), set(range(d.k))
     for step, r in enumerate(visiting_order(d, order, seed)):
         add, drop = state.gains(r)
@@ -200,15 +241,21 @@ class OutOfBudget(Exception):
 def local_search(d: Domain, weights=(1,) * TERMS, seed: int = 7, samples: int = 10, limits: Limits = Limits(), smooth: bool = True, evaluate=None):
     """(chosen, status). Smooth local search: gains are means over random sets biased to the working set;
     rules enter and leave while a gain passes 2 OPT / k^2; two final biases, the better set wins. With
-    smooth=False the plain add / remove search. `evaluate` defaults to the counter-based objective."""
+    smooth=False the plain add / remove search. `evaluate` defaults to the counter-based objective
+    (`RowEvaluator` gives one on the rows). Out of time or evaluations, the best set evaluated so far is
+    returned, with status "timeout"."""
     began, calls, k = time.monotonic(), 0, d.k
+    best: tuple = (-np.inf, ())
 
     def value(chosen) -> float:
-        nonlocal calls
+        nonlocal calls, best
         calls += 1
         if calls > limits.evaluations or time.monotonic() - began > limits.seconds:
             raise OutOfBudget
-        return evaluate(chosen) if evaluate else d.objective(chosen, weights)
+        worth = evaluate(chosen) if evaluate else d.objective(chosen, weights)
+        if worth > best[0]:
+            best = (worth, tuple(sorted(chosen)))
+        return worth
 
     def biased(own, delta, tag):
         return {r for r in range(k) if draw(seed, f"{tag}:{d.keys[r]}") < ((1 + delta) / 2 if r in own else (1 - delta) / 2)}
@@ -233,7 +280,41 @@ def local_search(d: Domain, weights=(1,) * TERMS, seed: int = 7, samples: int =
         found = [one(1 / 3, f, f"run{i}") for i, f in enumerate((1 / 3, -1.0))] if smooth else [one(0, 0, "plain")]
         return sorted(max(found, key=value)), "done", calls
     except OutOfBudget:
-        return [], "timeout", calls
+        return list(best[1]), "timeout", calls
+
+
+class RowEvaluator:
+    """The objective from scratch on the rows themselves: for each pair of chosen rules and each rule's
+    cover all rows are scanned again, nothing is kept between calls. The cost profile of the published
+    comparator, quadratic in the chosen rules and linear in the rows; for comparisons only."""
+
+    def __init__(self, d: Domain, weights=(1,) * TERMS):
+        self.d, self.weights = d, np.asarray(weights, float)
+        pattern, cls = np.nonzero(d.n_c)
+        counts = d.n_c[pattern, cls]
+        self.rows, self.cls = np.repeat(pattern, counts), np.repeat(cls, counts)  # one entry a row
+
+    def _cover(self, r: int) -> np.ndarray:
+        return self.d.cover[r][self.rows]
+
+    def terms(self, chosen) -> np.ndarray:
+        d, chosen = self.d, sorted(chosen)
+        n, k = len(self.rows), d.k
+        same = cross = wrong = 0
+        for i, a in enumerate(chosen):
+            for b in chosen[i + 1 :]:
+                both = int(np.count_nonzero(self._cover(a) & self._cover(b)))
+                same, cross = (same + both, cross) if d.cls[a] == d.cls[b] else (same, cross + both)
+        right = np.zeros(n, bool)
+        for r in chosen:
+            own = self._cover(r)
+            wrong += int(np.count_nonzero(own & (self.cls != d.cls[r])))
+            right |= own & (self.cls == d.cls[r])
+        longest = int(d.length.max()) if k else 0
+        return np.array([k - len(chosen), longest * k - d.length[chosen].sum(), n * k * k - same, n * k * k - cross, len({int(d.cls[r]) for r in chosen}), n * k - wrong, int(right.sum())], float)
+
+    def __call__(self, chosen) -> float:
+        return float(self.terms(chosen) @ self.weights)
 
 
 def greedy_forward(d: Domain, weights=(1,) * TERMS):

@@ -1,6 +1,8 @@
 """Search for the seven weights: Parzen estimator, coordinate ascent, random and grid search.
 
-A trial learns and scores on the compacted patterns, held as arrays, so it scans no rows.
+A trial learns on the compacted patterns of the training split and is scored by its AUC on those of the
+validation split, both held as arrays, so it scans no rows. `parallel_trials` spreads independent trials
+over the cluster.
 """
 
 from __future__ import annotations
@@ -8,8 +10,11 @@ from __future__ import annotations
 from itertools import product
 
 import numpy as np
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from .optimise import TERMS, Domain, double_greedy
+from ..operators.candidates import domain_classwise, domain_cross
+from .optimise import TERMS, Domain, double_greedy, local_search
 
 LOW, HIGH = 0.0, 3.0  # weights 1..1000, searched on a log10 scale
 
@@ -41,14 +46,53 @@ def pattern_auc(d: Domain, chosen, held: np.ndarray | None = None) -> float:
     return weighted_auc(score.ravel(), counts.ravel(), (counts.sum(axis=1)[:, None] - counts).ravel())
 
 
-def trial(d: Domain, held=None, seed: int = 7):
-    return lambda weights: pattern_auc(d, double_greedy(d, weights, seed)[0], held)
+def validation_domain(train: DataFrame, valid: DataFrame, features, pct: int, domain: str = "classwise", max_len: int | None = None):
+    """(domain, held): candidates and counts of the training patterns; the patterns that only the validation
+    split has stand in it with no training rows, and held has the validation counts of all of them."""
+    features = list(features)
+    rules = {"classwise": domain_classwise, "cross": domain_cross}[domain](train, features, pct, max_len)
+    marked = train.withColumn("held", F.lit(0).cast("bigint")).unionByName(valid.withColumn("held", F.col("n")).withColumn("n", F.lit(0).cast("bigint")))
+    both = marked.groupBy(*features, "cls").agg(F.sum("n").alias("n"), F.sum("held").alias("held")).persist()
+    d = Domain.collect(rules, both.drop("held"), features)
+    place = {tuple(v): i for i, v in enumerate(d.pattern_values)}
+    held = np.zeros_like(d.n_c)
+    for r in both.where("held > 0").collect():  # no more rows than the domain has patterns
+        held[place[tuple(r[f] for f in features)], d.classes.index(r.cls)] += r.held
+    both.unpersist()
+    return d, held
 
 
-def tune_random(fn, n_trials: int = 20, seed: int = 0):
+def trial(d: Domain, held=None, seed: int = 7, limits=None):
+    """Weights -> AUC of the set learnt with them: on `held` counts, else on the training patterns. With
+    limits the set is the local search's, else the double greedy's."""
+    chosen = lambda weights: double_greedy(d, weights, seed)[0] if limits is None else local_search(d, weights, seed, limits=limits)[0]
+    return lambda weights: pattern_auc(d, chosen(weights), held)
+
+
+def parallel_trials(spark: SparkSession, fn, points) -> list:
+    """(weights, target) of independent trials, one task for each few of them."""
+    import pandas as pd
+
+    rows = [(i, [float(x) for x in w]) for i, w in enumerate(points)]
+    if not rows:
+        return []
+
+    def run(batches):
+        for b in batches:
+            yield pd.DataFrame({"trial": b.trial, "target": [float(fn(np.array(w))) for w in b.weights]})
+
+    frame = spark.createDataFrame(rows, "trial int, weights array<double>").repartition(min(len(rows), max(1, spark.sparkContext.defaultParallelism)), "trial")
+    found = {r.trial: r.target for r in frame.mapInPandas(run, "trial int, target double").collect()}
+    return [(np.array(w), found[i]) for i, w in rows]
+
+
+def random_points(n_trials: int = 20, seed: int = 0) -> list:
     rng = np.random.default_rng(seed)
-    out = [(10 ** rng.uniform(LOW, HIGH, TERMS)) for _ in range(n_trials)]
-    return [(w, fn(w)) for w in out]
+    return [(10 ** rng.uniform(LOW, HIGH, TERMS)) for _ in range(n_trials)]
+
+
+def tune_random(fn, n_trials: int = 20, seed: int = 0):
+    return [(w, fn(w)) for w in random_points(n_trials, seed)]
 
 
 def tune_grid(fn, values=(1, 100), terms=(0, 2, 6)):

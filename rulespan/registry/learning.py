@@ -15,7 +15,7 @@ from ..operators.prepare import item_dictionary, itemise, sample_fraction, split
 from ..plans import baselines, cost, experiments, tuning
 from ..plans.blocks import block_double_greedy
 from ..plans.learners import DecisionSetModel, bounded_from, domain_of, learn, model_of
-from ..plans.optimise import Domain, Limits, State, double_greedy, greedy_forward, local_search
+from ..plans.optimise import Domain, Limits, RowEvaluator, State, double_greedy, greedy_forward, local_search
 from ..plans.recursive import double_greedy_sql
 from ..sources.tasks import TASKS, twin
 
@@ -33,12 +33,12 @@ def _add(name: str, fn, oracle: str | None = None) -> None:
 # ---- SQL twins ---------------------------------------------------------------
 
 
-def _base(name: str) -> str:
-    """CTEs t (rows), pat, cc (class counts), cm (class map), gm (global map)."""
+def _base(name: str, most: int | None = None) -> str:
+    """CTEs t (rows), pat, cc (class counts), cm (class map), gm (global map); itemsets of at most `most` items."""
     fs = TASKS[name].features
     cols, star = ", ".join(fs), ", ".join(f"coalesce({f}, '*') as {f}" for f in fs)
     clean = ", ".join(f"coalesce({f}, '∅') as {f}" for f in fs)
-    sets = ["(cls, " + ", ".join(c) + ")" for n in range(1, len(fs) + 1) for c in combinations(fs, n)]
+    sets = ["(cls, " + ", ".join(c) + ")" for n in range(1, (most or len(fs)) + 1) for c in combinations(fs, n)]
     length = " + ".join(f"(case when {f} = '*' then 0 else 1 end)" for f in fs)
     return f"""with recursive t as ({twin(name)}), t2 as (select {clean}, coalesce(cls, '∅') as cls from t),
 pat as (select {cols}, cls, count(*) as n from t2 group by {cols}, cls),
@@ -144,7 +144,34 @@ def _domain_sizes(spark, d):
     return _long(spark, rows)
 
 
-_add("q_domain_sizes", _domain_sizes)
+def _sizes_twin() -> str:
+    parts = []
+    for name in ("chat_user", "doc_lang", "doc_quality"):
+        for pct in (10, 20):
+            for kind in ("classwise", "cross"):
+                parts.append(f"select '{name}:{pct}:{kind}' as name, (select cast(count(*) as double) from ({_base(name)}{_domain_twin(name, pct, kind)} select * from dom)) as value")
+    return " union all ".join(parts)
+
+
+_add("q_domain_sizes", _domain_sizes, _sizes_twin())
+
+for _name in ("chat_user", "doc_lang"):
+    _two = f", a as (select rule_key from ({_base(_name)}{_domain_twin(_name, 20)} select rule_key from dom)), b as (select rule_key from ({_base(_name)}{_domain_twin(_name, 20, 'cross')} select rule_key from dom))"
+    _keys = lambda s, d, n, f: f(_patterns(n, s, d), TASKS[n].features, 20).select("rule_key")
+    _add(f"q_domain_common_{_name}", lambda s, d, n=_name: _keys(s, d, n, candidates.domain_classwise).intersect(_keys(s, d, n, candidates.domain_cross)), "with" + _two[1:] + " select rule_key from a intersect select rule_key from b")
+    _add(f"q_domain_diff_{_name}", lambda s, d, n=_name: _keys(s, d, n, candidates.domain_cross).exceptAll(_keys(s, d, n, candidates.domain_classwise)), "with" + _two[1:] + " select rule_key from b except select rule_key from a")
+    _add(
+        f"q_support_lookup_{_name}",
+        lambda s, d, n=_name: candidates.support_lookup(candidates.domain_classwise(_patterns(n, s, d), TASKS[n].features, 20), candidates.global_support_map(_patterns(n, s, d), TASKS[n].features, 20), TASKS[n].features),
+        _base(_name) + _domain_twin(_name, 20) + f" select rule_key, g.n as found from dom left join (select * from gm where n * 200 >= (select min(n_c) from cc) * 20) g using ({', '.join(TASKS[_name].features)})",
+    )
+
+# miners of tens of attributes give the domain of the cube
+for _name, _miner in (("chat_user", "levelwise"), ("chat_user", "growth"), ("doc_quality", "levelwise"), ("doc_quality", "growth"), ("line_value", "levelwise")):
+    for _kind in ("classwise", "cross"):
+        _f = candidates.domain_classwise if _kind == "classwise" else candidates.domain_cross
+        _add(f"q_domain_{_kind}_{_miner}_{_name}", lambda s, d, n=_name, f=_f, m=_miner: f(_patterns(n, s, d), TASKS[n].features, 20, miner=m), _base(_name) + _domain_twin(_name, 20, _kind) + " select * from dom")
+_add("q_domain_classwise_levelwise_line_value_wide", lambda s, d: candidates.domain_classwise(_patterns("line_value_wide", s, d), TASKS["line_value_wide"].features, 25, 3, "levelwise"), _base("line_value_wide", 3) + _domain_twin("line_value_wide", 25) + " select * from dom")
 
 # ---- rules, objective --------------------------------------------------------
 
@@ -228,31 +255,47 @@ cast(1 + r.len + r.incorrect - (case when (select count(*) from dom o where o.cl
     )
 
 
-def _bounded(spark, d):
+def _bounded(name, spark, d):
+    """Overlap of every candidate with all others by the look-up map, against the exact one."""
     from ..plans.optimise import bounded_overlaps
 
-    dom = domain_of(_patterns("chat_user", spark, d), TASKS["chat_user"].features, 20)
-    least = 0.1 * float(dom.n_c.sum(axis=0).min())
-    rows = []
+    pats = _patterns(name, spark, d)
+    dom = domain_of(pats, TASKS[name].features, 20, bounded=True)
+    least, rows = bounded_from(pats, 20), []
     for r in range(dom.k):
         same, cross = bounded_overlaps(dom, r, range(dom.k), least)
         exact = sum(int(dom.n[dom.cover[r] & dom.cover[o]].sum()) for o in range(dom.k) if o != r)
-        rows.append((dom.keys[r], same + cross, float(exact)))
+        rows.append((dom.keys[r], round(same + cross, 4), float(exact)))
     return spark.createDataFrame(rows, "rule_key string, bounded double, exact double")
 
 
-_add("q_pair_overlap_bounded", _bounded)
+def _bounded_twin(name: str) -> str:
+    fs = TASKS[name].features
+    joint = ", ".join(f"case when r.{f} = '*' then o.{f} else r.{f} end as {f}" for f in fs)
+    contra = " or ".join(f"(r.{f} <> '*' and o.{f} <> '*' and r.{f} <> o.{f})" for f in fs)
+    on = " and ".join(f"j.{f} = g.{f}" for f in fs)
+    return _base(name) + _domain_twin(name, 20) + f""", ml as (select min(n_c) as m from cc),
+jo as (select r.rule_key, {joint}, {contra} as contra from dom r join dom o on r.rule_key <> o.rule_key)
+select rule_key, round(cast(sum(case when contra then 0 when g.n * 200 >= m * 20 then g.n else m * 0.1 end) as double), 4) as bounded,
+cast(sum(case when contra then 0 else coalesce(g.n, 0) end) as double) as exact from jo j left join gm g on {on}, ml group by rule_key"""
+
+
+for _name in ("chat_user", "doc_lang"):
+    _add("q_pair_overlap_bounded" + ("" if _name == "chat_user" else f"_{_name}"), partial(_bounded, _name), _bounded_twin(_name))
 
 # ---- learners ----------------------------------------------------------------
 
 
-def _fast(name, pct, spark, d):
-    model, dom, chosen, _ = learn(_rows(name, spark, d), TASKS[name].features, pct)
+def _fast(name, pct, spark, d, **options):
+    model, dom, chosen, _ = learn(_rows(name, spark, d), TASKS[name].features, pct, **options)
     return spark.createDataFrame([(dom.keys[r], int(dom.support[r]), int(dom.correct[r])) for r in chosen], "rule_key string, support bigint, correct bigint")
 
 
-def _fast_twin(name: str, pct: int) -> str:
+def _fast_twin(name: str, pct: int, trace: bool = False) -> str:
     """The greedy as a recursive query: one row of kept and remaining rule numbers for each step."""
+    shown = "select rule_key, support, correct from ord where list_contains((select a from st order by step desc limit 1), step)"
+    if trace:
+        shown = "select cast(step - 1 as integer) as step, rule_key, ga as gain_add, gd as gain_drop, u as draw, kept as added from st where step > 0"
     cols = ", ".join(TASKS[name].features)
     m = lambda r: _match_twin(name, r, "p")
     return (
@@ -262,9 +305,9 @@ def _fast_twin(name: str, pct: int) -> str:
 ord as (select *, {draw_twin(7, 'rule_key')} as u, row_number() over (order by {draw_twin(7, 'rule_key')}, rule_key) as step from dom),
 po as (select a.step as s1, b.step as s2, cast(sum(p.n) as bigint) as o from ord a join ord b on a.step <> b.step join dense p on {m('a')} and {m('b')} group by all),
 cov as (select r.step, r.cls, concat_ws('|', {', '.join('p.' + f for f in TASKS[name].features)}) as pid, p.n as own from ord r join pat p on p.cls = r.cls and {m('r')}),
-st as (select cast(0 as bigint) as step, cast([] as bigint[]) as a, (select list(step order by step) from ord) as b
-union all select g.step, case when g.kept then list_append(g.a, g.step) else g.a end, case when g.kept then g.b else list_filter(g.b, lambda x: x <> g.step) end
-from (select *, ga + gd = 0 or u * (ga + gd) < ga as kept from (select r.step, s.a, s.b, r.u,
+st as (select cast(0 as bigint) as step, cast([] as bigint[]) as a, (select list(step order by step) from ord) as b, cast('' as varchar) as rule_key, cast(0 as double) as ga, cast(0 as double) as gd, cast(0 as double) as u, false as kept
+union all select g.step, case when g.kept then list_append(g.a, g.step) else g.a end, case when g.kept then g.b else list_filter(g.b, lambda x: x <> g.step) end, g.rule_key, cast(g.ga as double), cast(g.gd as double), g.u, g.kept
+from (select *, ga + gd = 0 or u * (ga + gd) < ga as kept from (select r.step, r.rule_key, s.a, s.b, r.u,
 greatest(0, -1 - r.len - r.incorrect - coalesce((select sum(o) from po where s1 = r.step and list_contains(s.a, s2)), 0)
 + (case when exists (select 1 from ord o where o.cls = r.cls and list_contains(s.a, o.step)) then 0 else 1 end)
 + coalesce((select sum(c.own) from cov c where c.step = r.step and not exists (select 1 from cov e where e.pid = c.pid and e.cls = c.cls and list_contains(s.a, e.step))), 0)) as ga,
@@ -272,7 +315,7 @@ greatest(0, 1 + r.len + r.incorrect + coalesce((select sum(o) from po where s1 =
 - (case when exists (select 1 from ord o where o.cls = r.cls and o.step <> r.step and list_contains(s.b, o.step)) then 0 else 1 end)
 - coalesce((select sum(c.own) from cov c where c.step = r.step and not exists (select 1 from cov e where e.pid = c.pid and e.cls = c.cls and e.step <> c.step and list_contains(s.b, e.step))), 0)) as gd
 from st s join ord r on r.step = s.step + 1) x) g)
-select rule_key, support, correct from ord where list_contains((select a from st order by step desc limit 1), step)"""
+{shown}"""
     )
 
 
@@ -280,6 +323,13 @@ for _name, _pct in (("chat_user", 20), ("chat_user", 10), ("chat_role", 20), ("d
     _add(f"q_fast_{_name}_{_pct}", partial(_fast, _name, _pct), _fast_twin(_name, _pct) if _name != "line_value" else None)
 
 
+for _name, _pct in (("chat_user", 20), ("chat_user", 10), ("doc_lang", 10)):
+    _add(f"q_fast_trees_{_name}_{_pct}", partial(_fast, _name, _pct, gains="trees"), _fast_twin(_name, _pct))
+for _miner in ("levelwise", "growth"):
+    _add(f"q_fast_{_miner}_chat_user_20", partial(_fast, "chat_user", 20, miner=_miner), _fast_twin("chat_user", 20))
+_add("q_fast_line_value_wide", partial(_fast, "line_value_wide", 25, miner="levelwise", max_len=3))
+
+
 def _blocks(name, pct, spark, d):
     fs, pats = TASKS[name].features, _patterns(name, spark, d)
     rules = candidates.domain_classwise(pats, fs, pct)
@@ -297,30 +347,55 @@ for _name, _pct in (("chat_user", 20), ("doc_lang", 10)):
     _add(f"q_fast_sql_{_name}_{_pct}", partial(_recursive, _name, _pct), _fast_twin(_name, _pct))
 
 
-def _trace(spark, d):
-    dom = domain_of(_patterns("chat_user", spark, d), TASKS["chat_user"].features, 20)
-    return spark.createDataFrame([(s, k, float(a), float(b), float(u), bool(x)) for s, k, a, b, u, x in double_greedy(dom)[1]], "step int, rule_key string, gain_add double, gain_drop double, draw double, added boolean")
+def _trace(name, pct, gains, spark, d):
+    dom = domain_of(_patterns(name, spark, d), TASKS[name].features, pct)
+    return spark.createDataFrame([(s, k, float(a), float(b), float(u), bool(x)) for s, k, a, b, u, x in double_greedy(dom, gains=gains)[1]], "step int, rule_key string, gain_add double, gain_drop double, draw double, added boolean")
 
 
-_add("q_fast_trace", _trace)
+_add("q_fast_trace", partial(_trace, "chat_user", 20, "counters"), _fast_twin("chat_user", 20, trace=True))
+_add("q_fast_trees_trace", partial(_trace, "chat_user", 20, "trees"), _fast_twin("chat_user", 20, trace=True))
+_add("q_fast_trees_trace_doc_lang", partial(_trace, "doc_lang", 10, "trees"), _fast_twin("doc_lang", 10, trace=True))
 
 
-def _local(spark, d):
-    _, dom, chosen, status = learn(_rows("chat_user", spark, d), TASKS["chat_user"].features, 20, domain="cross", maximiser="local_search", limits=Limits(200_000, 60))
+def _local(spark, d, **options):
+    _, dom, chosen, status = learn(_rows("chat_user", spark, d), TASKS["chat_user"].features, 20, domain="cross", maximiser="local_search", limits=Limits(200_000, 60), **options)
     return spark.createDataFrame([(dom.keys[r], status) for r in chosen] or [("", status)], "rule_key string, status string")
 
 
 _add("q_local_search_chat_user", _local)
+# the comparator as published: level-wise mining of the whole table, every class, evaluation on rows
+_add("q_comparator_chat_user", partial(_local, miner="levelwise", evaluator="rows"))
+
+
+def _row_terms(spark, d):
+    """The row evaluator of the comparator on the fixed rules, against the terms in SQL."""
+    dom = domain_of(_patterns("chat_user", spark, d), TASKS["chat_user"].features, 20)
+    fixed = {r.rule_key for r in _fixed_rules("chat_user", spark, d).select("rule_key").collect()}
+    return _long(spark, zip([f"f{i}" for i in range(1, 8)], RowEvaluator(dom).terms([i for i, k in enumerate(dom.keys) if k in fixed])))
+
+
+_add("q_terms_comparator_chat_user", _row_terms, ORACLES["q_terms_chat_user"])
 
 
 def _ablation(spark, d):
+    """Objective of every choice of domain, miner, maximiser, overlap and gains, all weights 1."""
     rows = []
     for domain in ("classwise", "cross"):
-        pats = _patterns("chat_user", spark, d)
-        dom = domain_of(pats, TASKS["chat_user"].features, 20, domain)
+        pats = _patterns("chat_user", spark, d).persist()
         bound = bounded_from(pats, 20)
-        for how, chosen in (("double_greedy", double_greedy(dom)[0]), ("deterministic", double_greedy(dom, randomized=False)[0]), ("bounded", double_greedy(dom, bounded_from=bound)[0]), ("forward", greedy_forward(dom)), ("plain_search", local_search(dom, smooth=False, limits=Limits(100_000, 20))[0])):
-            rows.append((f"{domain}:{how}", dom.objective(chosen, [1] * 7)))
+        for miner in ("cube", "levelwise", "growth"):
+            dom = domain_of(pats, TASKS["chat_user"].features, 20, domain, miner=miner, bounded=True)
+            for how, chosen in (
+                ("double_greedy", double_greedy(dom)[0]),
+                ("trees", double_greedy(dom, gains="trees")[0]),
+                ("deterministic", double_greedy(dom, randomized=False)[0]),
+                ("bounded", double_greedy(dom, bounded_from=bound)[0]),
+                ("forward", greedy_forward(dom)),
+                ("plain_search", local_search(dom, smooth=False, limits=Limits(100_000, 20))[0]),
+                ("plain_search_rows", local_search(dom, smooth=False, limits=Limits(2_000, 20), evaluate=RowEvaluator(dom))[0]),
+            ):
+                rows.append((f"{domain}:{miner}:{how}", dom.objective(chosen, [1] * 7)))
+        pats.unpersist()
     return _long(spark, rows)
 
 
@@ -335,7 +410,16 @@ def _reward(spark, d):
 
 
 _add("q_reward_ratio", _reward)
-_add("q_cost_model", lambda s, d: _long(s, [(f"{kind}:{k}", cost.predicted_cost(kind, k, 6, 1761, 3)) for kind in ("objective", "opt_estimate", "local_search_low", "local_search_high", "fast") for k in (24, 48)]))
+
+
+def _costs(spark, d):
+    """Predicted operations for the small task at 20 %: candidates, chosen rules, rows and attributes of the table."""
+    dom = domain_of(_patterns("chat_user", spark, d), TASKS["chat_user"].features, 20)
+    size, n, m = len(double_greedy(dom)[0]), int(dom.n.sum()), len(dom.features)
+    return _long(spark, [(kind, cost.predicted_cost(kind, dom.k, size, n, m, len(dom.n))) for kind in ("objective", "opt_estimate", "local_search_low", "local_search_high", "fast", "counters")])
+
+
+_add("q_cost_model", _costs)
 
 # ---- scoring and measures ----------------------------------------------------
 
@@ -389,7 +473,15 @@ union all select 'average_length', round(l, 6) from z union all select 'rule_cou
 
 _add("q_confusion", lambda s, d: metrics.confusion(_scored("chat_user", s, d)[1], ["other", "user"]), _score_twin("chat_user") + " select cls, cast(sum(case when predicted = 'other' then n else 0 end) as bigint) as other, cast(sum(case when predicted = 'user' then n else 0 end) as bigint) as \"user\" from sc group by cls")
 _add("q_roc", lambda s, d: (lambda r: metrics.roc(r[1].select(F.col("score_1").alias("score"), F.when(F.col("cls") == "user", 1).otherwise(0).alias("target"))))(_scored("chat_user", s, d)), _score_twin("chat_user") + ", bs as (select o.score, sum(case when p.cls = 'user' then n else 0 end) as pos, sum(case when p.cls = 'user' then 0 else n end) as neg from sc p join sco o using (pid) where o.candidate = 'user' group by o.score) select round(score, 6) as threshold, cast(sum(pos) over (order by score desc) as bigint) as tp, cast(sum(neg) over (order by score desc) as bigint) as fp from bs")
-_add("q_explain", lambda s, d: (lambda r: r[0].explain(r[1]).select("key", F.array_join(F.array_sort("rules"), "; ").alias("rules")))(_scored("chat_user", s, d)[:2]))
+
+
+def _explain_twin(name: str) -> str:
+    tests = ", ".join(f"case when r.{f} <> '*' then '{f} = ' || r.{f} end" for f in TASKS[name].features)
+    text = f"'if ' || array_to_string(list_filter([{tests}], lambda x: x is not null), ' and ') || ' then ' || r.cls"
+    return _base(name) + _fixed_twin(name) + f", hits as (select p.key, {text} as txt from t p join fix r on {_match_twin(name, 'r', 'p')}) select t.key, coalesce((select array_to_string(list(txt order by txt), '; ') from hits h where h.key = t.key), '') as rules from t"
+
+
+_add("q_explain", lambda s, d: (lambda r: r[0].explain(r[1]).select("key", F.array_join(F.array_sort("rules"), "; ").alias("rules")))(_scored("chat_user", s, d)[:2]), _explain_twin("chat_user"))
 
 
 def _tree(spark, d):
@@ -453,9 +545,15 @@ _add("q_tree_suite", _suite, _base("chat_user") + _fixed_twin("chat_user") + " "
 
 
 def _tuned(how, spark, d):
-    dom = domain_of(_patterns("doc_lang", spark, d), TASKS["doc_lang"].features, 10)
-    fn = tuning.trial(dom)
-    trials = {"tpe": partial(tuning.tune_tpe, n_trials=30), "coordinate": partial(tuning.tune_coordinate, rounds=1), "random": tuning.tune_random, "grid": tuning.tune_grid}[how](fn)
+    """Learnt on the training split, scored on the validation split."""
+    rows, fs = split(_rows("doc_lang", spark, d)).persist(), TASKS["doc_lang"].features
+    dom, held = tuning.validation_domain(compact(rows.where("split = 'train'"), fs), compact(rows.where("split = 'valid'"), fs), fs, 10)
+    rows.unpersist()
+    fn = tuning.trial(dom, held)
+    if how == "random":
+        trials = tuning.parallel_trials(spark, fn, tuning.random_points())
+    else:
+        trials = {"tpe": partial(tuning.tune_tpe, n_trials=30), "coordinate": tuning.tune_coordinate, "grid": tuning.tune_grid}[how](fn)
     return spark.createDataFrame([(i, *map(float, w), float(y)) for i, (w, y) in enumerate(trials)], "trial int, " + ", ".join(f"l{i} double" for i in range(1, 8)) + ", target double")
 
 
@@ -463,20 +561,28 @@ for _how in ("tpe", "coordinate", "random", "grid"):
     _add(f"q_tune_{_how}", partial(_tuned, _how))
 
 
-def _baseline(kind, spark, d):
-    task = TASKS["chat_user"]
-    rows = split(_rows("chat_user", spark, d)).persist()
+def _baseline(kind, name, spark, d):
+    task = TASKS[name]
+    rows = split(_rows(name, spark, d)).persist()
     scored = baselines.fit_baseline(kind, rows.where("split = 'train'"), task.features)(rows.where("split = 'test'"))
-    return metrics.f1(scored, task.positive).crossJoin(metrics.accuracy(scored))
+    found = metrics.f1(scored, task.positive).crossJoin(metrics.accuracy(scored)).collect()  # one row
+    rows.unpersist()
+    return spark.createDataFrame(found, "f1 double, accuracy double")
 
 
 for _kind in baselines.BASELINES:
-    _add(f"q_ml_{_kind}", partial(_baseline, _kind))
+    _add(f"q_ml_{_kind}", partial(_baseline, _kind, "chat_user"))
+for _kind in ("lr", "gbt"):
+    _add(f"q_ml_{_kind}_doc_lang", partial(_baseline, _kind, "doc_lang"))
 
 
-_add("x_compare_chat_user", partial(experiments.compare, workloads=(("chat_user", 1.0),), methods=("fast_20", "lr", "dt")))
-_add("x_speedup", partial(experiments.speedup, supports=(20,), limits=Limits(10**9, 10)))
-_add("x_readability", partial(experiments.readability, supports=(20,)))
+# Experiments at a scope that a query can have; `python -m rulespan.plans.experiments` runs them in full.
+for _name in ("chat_user", "doc_lang"):
+    _add(f"x_compare_{_name}", partial(experiments.compare, workloads=((_name, 1.0),), methods=("fast_10", "fast_20", "search_20", "lr", "dt", "rf", "gbt", "nn"), limits=Limits(10**9, 5)))
+_add("x_reward", partial(experiments.reward, seeds=(0, 1), limits=Limits(10**9, 5)))
+_add("x_speedup", partial(experiments.speedup, supports=(10, 20), limits=Limits(10**9, 5)))
+_add("x_readability", partial(experiments.readability, seeds=(0, 1), limits=Limits(20_000, 2)))
+_add("x_feasible", partial(experiments.feasible, limits=Limits(10**9, 5)))
 _add("x_footprint", experiments.footprint)
 
 

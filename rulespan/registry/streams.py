@@ -4,8 +4,9 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
+from ..sources.tables import table
 from ..sources.tasks import TASKS
-from ..streaming.streams import counts, deduplicated, drained, event_stream, merged_counts, purchases_after_clicks, running_means
+from ..streaming.streams import PatternTable, counts, deduplicated, drained, event_stream, in_order, merged_counts, purchases_after_clicks, rate_rows, running_means
 from .learning import _fixed_model, _score_twin
 
 QUERIES: dict = {}
@@ -41,3 +42,25 @@ def _score(s, d):
 _register("s_score", _score, _score_twin("event_kind") + " select predicted, covered, cast(sum(n) as bigint) as n from sc group by all")
 _register("s_interval_join", lambda s, d: drained(purchases_after_clicks(event_stream(s, d), event_stream(s, d)), "append"), "select a.event_id as click, b.event_id as purchase from events a join events b on a.user_id = b.user_id and a.event_type = 'click' and b.event_type = 'purchase' and b.ts > a.ts and b.ts <= a.ts + interval 1 hour")
 _register("s_state", lambda s, d: drained(running_means(event_stream(s, d)), "update").select("user_id", "n", F.round(F.col("mean") * F.col("n"), 4).alias("total")), "select user_id, count(*) as n, round(sum(value), 4) as total from events group by 1")
+
+
+def _late(s, d):
+    """Daily counts of closed days; copies of early events that come last, behind the watermark, are left out."""
+    rows = table(s, d, "events").withColumn("ts", F.col("ts").cast("timestamp"))
+    early = F.col("ts") < F.lit("2024-01-20").cast("timestamp")
+    stream = in_order([rows.where(early), rows.where(~early), rows.where("event_id < 50").where(early)], "late")
+    return drained(counts(stream, "tumbling"), "append").select(F.unix_seconds("w.start").alias("start_s"), "event_type", "n")
+
+
+_register("s_late_rows", _late, "with m as (select max(ts) - interval 1 day as mark from events) select cast(epoch(date_trunc('day', ts)) as bigint) as start_s, event_type, count(*) as n from events, m where date_trunc('day', ts) + interval 1 day <= mark group by 1, 2")
+
+
+def _upserts(s, d):
+    """Counts of three batches, each merged into the table of the one before."""
+    rows = table(s, d, "events").select("event_type", F.expr("case when value < 20 then 'v0' when value < 60 then 'v1' else 'v2' end").alias("band"), "event_id")
+    stream = in_order([rows.where(f"event_id % 3 = {i}") for i in range(3)], "upserts")
+    return PatternTable(s, ("band", "event_type")).drain(stream)
+
+
+_register("s_merge_batches", _upserts, ORACLES["s_merge"])
+_register("src_rate", lambda s, d: rate_rows(s).agg(F.count("*").alias("n"), F.sum("value").alias("total")), "select cast(2000 as bigint) as n, cast(1999000 as bigint) as total")

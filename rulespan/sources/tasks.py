@@ -73,7 +73,7 @@ TASKS = {
         Task("doc_quality", ("lang", "size", "has_at", "has_license", "toxic"), _doc("quality", "toxic"), "1"),
         Task("doc_toxic", ("lang", "size", "has_at", "has_license", "quality"), _doc("toxic", "quality"), "1"),
         Task("event_kind", ("hour_band", "weekday", "value_band"), "select cast(event_id as varchar(20)) as key, case when hour(ts) < 8 then 'h0' when hour(ts) < 16 then 'h1' else 'h2' end as hour_band, concat('w', cast(datediff({day}) % 7 as varchar(20))) as weekday, case when value < 20 then 'v0' when value < 60 then 'v1' else 'v2' end as value_band, event_type as cls from {events}", "click"),
-        Task("vector_label", tuple(f"s{i}" for i in range(1, 6)), "select cast(vec_id as varchar(20)) as key, " + ", ".join(f"case when {{elem}}{i}) >= 0 then 'pos' else 'neg' end as s{i}" for i in range(1, 6)) + ", cast(label as varchar(20)) as cls from {embeddings}", "0"),
+        Task("vector_label", tuple(f"s{i}" for i in range(1, 8)), "select cast(vec_id as varchar(20)) as key, " + ", ".join(f"case when {{elem}}{i}) >= 0 then 'pos' else 'neg' end as s{i}" for i in range(1, 8)) + ", cast(label as varchar(20)) as cls from {embeddings}", "0"),
     )
 }
 _events = TASKS["event_kind"]

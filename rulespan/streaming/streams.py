@@ -2,13 +2,15 @@
 
 from __future__ import annotations
 
+import time
 import uuid
 
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..sources.tables import table
+from ..operators.patterns import merge_patterns
+from ..sources.tables import scratch, table
 
 
 def event_stream(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -60,3 +62,58 @@ def running_means(stream: DataFrame) -> DataFrame:
         yield pd.DataFrame({"user_id": [key[0]], "n": [n], "mean": [total / n]})
 
     return stream.select("user_id", "value").groupBy("user_id").applyInPandasWithState(step, "user_id bigint, n bigint, mean double", "n bigint, total double", "update", "NoTimeout")
+
+
+class PatternTable:
+    """A pattern table that a stream adds to. Every micro-batch writes the next version, old counts plus
+    its own, under its batch number: a replayed batch starts again from the version before it and
+    overwrites its own, so it counts once. The last two versions stay."""
+
+    def __init__(self, spark: SparkSession, keys):
+        self.spark, self.keys, self.path = spark, list(keys), scratch(spark, "patterns")
+
+    def _version(self, batch: int) -> str:
+        return f"{self.path}/v{batch}"
+
+    def add(self, rows: DataFrame, batch: int) -> None:
+        own = rows.groupBy(*self.keys).agg(F.count("*").alias("n"))
+        if batch:
+            own = merge_patterns(self.spark.read.schema(own.schema).parquet(self._version(batch - 1)), own)
+        own.write.mode("overwrite").parquet(self._version(batch))
+        if batch > 1:
+            jvm = self.spark._jvm
+            old = jvm.org.apache.hadoop.fs.Path(self._version(batch - 2))
+            old.getFileSystem(self.spark._jsc.hadoopConfiguration()).delete(old, True)
+
+    def drain(self, stream: DataFrame) -> DataFrame:
+        """Adds all of an available-now stream; returns the counts."""
+        last = [0]
+
+        def each(rows, batch):
+            self.add(rows, batch)
+            last[0] = batch
+
+        query = stream.writeStream.foreachBatch(each).option("checkpointLocation", f"{self.path}/log").trigger(availableNow=True).start()
+        query.awaitTermination()
+        return self.spark.read.parquet(self._version(last[0]))
+
+
+def in_order(frames, tag: str = "files") -> DataFrame:
+    """A stream that reads one frame a batch, in the given order."""
+    spark, path = frames[0].sparkSession, scratch(frames[0].sparkSession, tag)
+    for f in frames:
+        f.coalesce(1).write.mode("append").parquet(path)
+        time.sleep(0.02)  # file streams go by modification time
+    return spark.readStream.schema(frames[0].schema).option("maxFilesPerTrigger", 1).parquet(path)
+
+
+def rate_rows(spark: SparkSession, per_batch: int = 1000, batches: int = 2, patience: float = 60.0) -> DataFrame:
+    """The first batches of a rate source, as a load generator gives them."""
+    name = f"s_{uuid.uuid4().hex}"
+    stream = spark.readStream.format("rate-micro-batch").option("rowsPerBatch", per_batch).load()
+    query = stream.writeStream.format("memory").queryName(name).outputMode("append").start()
+    until = time.monotonic() + patience
+    while time.monotonic() < until and (query.lastProgress is None or query.lastProgress["batchId"] < batches):
+        time.sleep(0.05)
+    query.stop()
+    return spark.table(name).where(F.col("value") < per_batch * batches)

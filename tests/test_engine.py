@@ -8,11 +8,13 @@ from parity import compare, connect
 
 from rulespan.operators import candidates, metrics, mining, trees
 from rulespan.operators.patterns import compact, merge_patterns
-from rulespan.operators.prepare import FREE, discretise, equal_width_edges, quantile_edges, split
+from rulespan.operators.prepare import FREE, decoded, discretise, equal_width_edges, quantile_edges, split
 from rulespan.plans import cost, tuning
 from rulespan.plans.blocks import block_double_greedy
 from rulespan.plans.learners import DecisionSetModel, domain_of, learn, model_of
-from rulespan.plans.optimise import Limits, State, brute_force, double_greedy, greedy_forward, local_search
+from rulespan.plans import optimise
+from rulespan.plans.optimise import Limits, RowEvaluator, State, TooLarge, brute_force, double_greedy, greedy_forward, local_search
+from rulespan.plans.treesuite import TreeState
 from rulespan.registry import ORACLES, QUERIES
 from rulespan.sources.tasks import TASKS
 
@@ -205,7 +207,7 @@ def test_empty_rows(spark, mini):
     assert merge_patterns(compact(mini, ("f", "g")), compact(empty, ("f", "g"))).count() == compact(mini, ("f", "g")).count()
 
 
-SPREAD = ["q_mine_levelwise_doc_lang", "q_mine_growth_chat_user", "q_mine_vertical_doc_quality", "q_closed_doc_lang", "q_terms_chat_user", "q_marginals_doc_lang", "q_fast_chat_user_20", "q_auc_micro_doc_lang", "q_interpretability_chat_user", "q_predict_top_rules_doc_lang", "op_join_asof", "op_join_interval", "s_counts_session", "s_counts_sliding"]
+SPREAD = ["q_fast_trees_doc_lang_10", "q_fast_trees_trace", "q_pair_overlap_bounded", "q_explain", "q_domain_diff_doc_lang", "q_support_lookup_chat_user", "q_terms_comparator_chat_user", "q_mine_levelwise_doc_lang", "q_mine_growth_chat_user", "q_mine_vertical_doc_quality", "q_closed_doc_lang", "q_terms_chat_user", "q_marginals_doc_lang", "q_fast_chat_user_20", "q_auc_micro_doc_lang", "q_interpretability_chat_user", "q_predict_top_rules_doc_lang", "op_join_asof", "op_join_interval", "s_counts_session", "s_counts_sliding"]
 
 
 @pytest.mark.parametrize("name", SPREAD)
@@ -270,4 +272,115 @@ def test_ablation_bound_follows_the_table(spark, monkeypatch):
     monkeypatch.setattr(learning, "local_search", lambda d, **k: ([], "done", None))
     QUERIES["q_ablation"](spark, TINY)
     least = min(r["count"] for r in TASKS["chat_user"].frame(spark, TINY).groupBy("cls").count().collect())
-    assert [x for x in seen if x is not None] == pytest.approx([0.1 * least] * 2)
+    assert [x for x in seen if x is not None] == pytest.approx([0.1 * least] * 6)
+
+
+def test_reserved_values_keep_rules_apart(spark):
+    """Separators and the marks of free and missing features as plain values."""
+    rows = [("a|b", "c", "p"), ("a", "b|c", "p"), ("*", "c", "p"), (None, "c", "q"), ("\u2205", "c", "q"), ("a=>q", "\\", "q"), ("\\*", "c", "p")]
+    df = spark.createDataFrame(rows, "f string, g string, cls string")
+    patterns = compact(df, ("f", "g"))
+    assert patterns.count() == 7
+    dom = candidates.domain_classwise(patterns, ("f", "g"), 1).collect()
+    assert len({r.rule_key for r in dom}) == len(dom) == len({(r.f, r.g, r.cls) for r in dom})
+    assert {decoded(r.f) for r in patterns.collect()} == {"a|b", "a", "*", "\u2205", "a=>q", "\\*"}
+    for miner in candidates.MINERS:
+        assert {r.rule_key for r in candidates.domain_classwise(patterns, ("f", "g"), 1, miner=miner).collect()} == {r.rule_key for r in dom}
+    model, d, chosen, _ = learn(df, ("f", "g"), 1, weights=(0,) * 7)
+    assert len(chosen) == d.k and "f = * and g = c" in model.format_rules()
+    explained = {(r.f, r.g): r.rules for r in model.explain(df).collect()}
+    assert any("f = * " in x or x.startswith("if f = * then") for x in explained[("*", "c")])
+    assert not any("f = * " in x for x in explained[("a", "b|c")])
+
+
+def _random_patterns(spark, seed):
+    rng = np.random.default_rng(seed)
+    rows = [tuple(str(x) for x in rng.integers(0, 3, 4)) + (str(rng.integers(0, 2)),) for _ in range(80)]
+    return compact(spark.createDataFrame(rows, "a string, a1 string, b string, c string, cls string"), ("a", "a1", "b", "c"))
+
+
+@pytest.mark.parametrize("seed", [1, 2])
+def test_miners_agree(spark, seed):
+    fs, patterns = ("a", "a1", "b", "c"), _random_patterns(spark, seed)
+    rows = lambda df: sorted(map(tuple, df.select(sorted(df.columns)).collect()))
+    for build in (candidates.domain_classwise, candidates.domain_cross):
+        want = rows(build(patterns, fs, 12))
+        assert want and all(rows(build(patterns, fs, 12, miner=m)) == want for m in ("levelwise", "growth"))
+    itemsets = mining.mine_cube(patterns, fs, 4).collect()
+    closed = {tuple(r) for r in mining.mine_closed(mining.mine_cube(patterns, fs, 4), fs).select(*fs, "n").collect()}
+    inside = lambda x, y: all(x[f] in (FREE, y[f]) for f in fs) and x.len < y.len
+    assert closed == {(*(x[f] for f in fs), x.n) for x in itemsets if not any(y.n == x.n and inside(x, y) for y in itemsets)}
+
+
+@pytest.mark.parametrize("seed", [3, 4])
+def test_trees_settle_as_counters(spark, domains, seed):
+    """Node trees and pattern counters give the same gains at every step, and trees stay complements."""
+    fs = ("a", "a1", "b", "c")
+    for d in (domain_of(_random_patterns(spark, seed), fs, 10), domains[("chat_user", 20)], domains[("doc_lang", 10)]):
+        for weights in ((1,) * 7, (1, 1, 0.05, 0.05, 1, 1, 20)):
+            a, b = double_greedy(d, weights, seed), double_greedy(d, weights, seed, gains="trees")
+            assert a[0] == b[0] and [t[:2] + t[4:] for t in a[1]] == [t[:2] + t[4:] for t in b[1]]
+            assert np.allclose([t[2:4] for t in a[1]], [t[2:4] for t in b[1]])
+        state = TreeState(d)
+        for r in range(d.k):
+            (state.keep if r % 3 else state.drop)(r)
+            for c, suite in enumerate(state.suites):
+                size = suite.sizes()
+                assert size["grown"][1] + size["open"][1] == size["counted"][1] + size["bare"][1] == d.n_c[:, c].sum()
+                assert size["grown"][1] == d.n_c[state.grown[:, c] > 0, c].sum() and size["counted"][1] == d.n_c[state.left[:, c] > 0, c].sum()
+
+
+def test_rows_evaluate_as_counters(domains):
+    d = domains[("chat_user", 20)]
+    rng = np.random.default_rng(1)
+    rows = RowEvaluator(d)
+    for _ in range(10):
+        chosen = rng.choice(d.k, int(rng.integers(0, d.k)), False).tolist()
+        assert rows.terms(chosen).tolist() == d.terms(chosen).tolist()
+
+
+def test_timeout_keeps_the_best_set(domains):
+    d = domains[("chat_user", 20)]
+    chosen, status, calls = local_search(d, limits=Limits(300, 60))
+    assert status == "timeout" and d.objective(chosen, [1] * 7) >= d.objective([], [1] * 7)
+
+
+def test_large_domains_go_to_blocks(spark, mini, monkeypatch):
+    want = learn(mini, ("f", "g"), 30)[0]
+    monkeypatch.setattr(optimise, "MOST_RULES", 3)
+    model, d, _, status = learn(mini, ("f", "g"), 30)
+    assert model == want and d is None and status == "done in blocks"
+    with pytest.raises(TooLarge):
+        learn(mini, ("f", "g"), 30, beyond="raise")
+
+
+def test_weights_are_scored_on_the_validation_split(spark):
+    t = TASKS["doc_lang"]
+    rows = split(t.frame(spark, SF))
+    train, valid = (compact(rows.where(f"split = '{x}'"), t.features) for x in ("train", "valid"))
+    d, held = tuning.validation_domain(train, valid, t.features, 10)
+    assert held.sum() == rows.where("split = 'valid'").count() and d.n.sum() == rows.where("split = 'train'").count()
+    fn = tuning.trial(d, held)
+    chosen = double_greedy(d)[0]
+    assert fn([1] * 7) == tuning.pattern_auc(d, chosen, held)
+    points = tuning.random_points(4)
+    assert [y for _, y in tuning.parallel_trials(spark, fn, points)] == [fn(w) for w in points]
+
+
+def test_running_sums_by_ranges(spark):
+    rng = np.random.default_rng(2)
+    score, target = rng.integers(0, 500, 3000) / 7.0, rng.integers(0, 2, 3000)
+    df = spark.createDataFrame([(float(a), int(b)) for a, b in zip(score, target)], "score double, target int")
+    pos, neg = score[target == 1], score[target == 0]
+    want = np.mean((pos[:, None] > neg).astype(float) + 0.5 * (pos[:, None] == neg))
+    assert metrics.auc(df).first().auc == pytest.approx(want, abs=1e-6)
+    curve = sorted((tuple(r) for r in metrics.roc(df).collect()), reverse=True)
+    assert curve[-1][1:] == (len(pos), len(neg)) and all(a[1] <= b[1] and a[2] <= b[2] for a, b in zip(curve, curve[1:]))
+    assert metrics.auc(df.limit(0)).first().auc is None
+
+
+def test_feasible_sizes(spark):
+    from rulespan.plans import experiments
+
+    got = {(r.method, r.measure): r.value for r in experiments.feasible(spark, TINY, "chat_user", 20, start=10, limits=Limits(3000, 60)).collect()}
+    assert got[("search_20", "largest_rows")] >= 0 and any(m == "fast_seconds" for _, m in got)
