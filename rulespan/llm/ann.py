@@ -55,53 +55,78 @@ def inner_products(vectors: np.ndarray, v: np.ndarray) -> np.ndarray:
 
 
 class ProjectionIndex:
-    """Sorted projection arrays of one block."""
+    """Sorted projection arrays of one block, one after the other in one ascending array: each is shifted
+    beyond the one before, so one search finds the places of many values."""
 
     def __init__(self, vectors: np.ndarray, largest: float, projections: int, seed: int = 7):
         rng = np.random.default_rng(seed)
-        self.axes = rng.standard_normal((vectors.shape[1] + 1, projections))
+        n, m = len(vectors), projections
+        self.axes = rng.standard_normal((vectors.shape[1] + 1, m))
         self.vectors, self.rough, self.largest = vectors, (vectors / (largest or 1.0)).astype(np.float32), largest
         extra = np.sqrt(np.maximum(largest**2 - (vectors**2).sum(axis=1), 0))
         values = np.ascontiguousarray((vectors @ self.axes[:-1] + extra[:, None] * self.axes[-1]).T)
         self.order = np.argsort(values, axis=1, kind="stable").astype(np.int32)
-        self.sorted = np.take_along_axis(values, self.order, axis=1)
-        self.spread = self.sorted.std() if values.size else 0.0
-        self.n_verified = 0  # by the last search
-
-    def search(self, v: np.ndarray, wanted: int, threshold: float, widen: float, sure: float) -> np.ndarray:
-        """Places of the verified vectors that can be among the nearest `wanted`."""
-        n, m = len(self.vectors), len(self.order)
-        norm = float(np.sqrt((v * v).sum()))
-        need, centre, rough = max(1, math.ceil(threshold * m)), v @ self.axes[:-1], (v / norm).astype(np.float32)
-        counts = np.zeros(n, np.uint8)
-        low = np.array([np.searchsorted(row, c) for row, c in zip(self.sorted, centre)])
-        high, half = low.copy(), 0.5 * self.spread or 1.0
-        found, scores = np.zeros(0, np.int64), np.zeros(0, np.float32)
-        slack = 3e-7 * len(v)  # rounding of the rough scores, which are cosines times a share of M
-        while True:
-            added = []
-            for j in range(m):
-                row, a, b = self.sorted[j], low[j], high[j]
-                low[j], high[j] = np.searchsorted(row, centre[j] - half, "left"), np.searchsorted(row, centre[j] + half, "right")
-                added += [self.order[j, low[j] : min(a, high[j])], self.order[j, max(b, low[j]) : high[j]]]
-            if added:
-                counts += np.bincount(np.concatenate(added), minlength=n).astype(np.uint8)
-            near = np.flatnonzero(counts >= need)
-            fresh = np.setdiff1d(near, found, assume_unique=True) if len(found) else near
-            found, scores = np.concatenate([found, fresh]), np.concatenate([scores, self.rough[fresh] @ rough])
-            if len(found) == n or (low == 0).all() and (high == n).all():
-                break
-            if len(found) >= wanted:
-                worst = float(np.partition(scores, -wanted)[-wanted])
-                distance = math.sqrt(max(self.largest**2 + norm**2 - 2 * norm * self.largest * worst, 1e-300))
-                p = math.erf(half / distance / math.sqrt(2))
-                if p - threshold >= sure * math.sqrt(p * (1 - p) / m):
+        self.rank = np.empty((m, n), np.uint16)  # place of each vector in each array
+        np.put_along_axis(self.rank, self.order, np.arange(n, dtype=np.uint16)[None, :], axis=1)
+        self.past, self.inside = np.empty_like(self.rank), np.empty(self.rank.shape, bool)
+        self.spread = float(values.std()) if n else 0.0
+        self.reach = float(np.abs(values).max(initial=0.0)) + 1
+        self.shift, self.starts = 4 * self.reach * np.arange(m), n * np.arange(m)
+        self.flat = (np.take_along_axis(values, self.order, axis=1) + self.shift[:, None]).ravel()
+        self.half = 0.5 * self.spread or 1.0  # where searches begin; follows the ones before
+        self.n_verified = 0
+
+    def _places(self, values: np.ndarray, side: str) -> np.ndarray:
+        inside = np.clip(values, -2 * self.reach, 2 * self.reach) + self.shift
+        return np.searchsorted(self.flat, inside, side) - self.starts
+
+    def _collisions(self, counts, low, high, a, b):
+        """Counts after windows have grown from [low, high) to [a, b): what was added, or, once that is much
+        of the block, by comparing places."""
+        n, m = self.rank.shape[1], len(self.rank)
+        if int((b - a).sum() - (high - low).sum()) * 8 < n * m:
+            added = [self.order[j, x:y] for j in range(m) for x, y in ((a[j], low[j]), (high[j], b[j])) if x < y]
+            return counts + np.bincount(np.concatenate(added), minlength=n).astype(np.uint8) if added else counts
+        # before the start of a window the difference wraps around
+        np.subtract(self.rank, a.astype(np.uint16)[:, None], out=self.past)
+        np.less(self.past, np.minimum(b - a, 65_535).astype(np.uint16)[:, None], out=self.inside)
+        return np.add.reduce(self.inside.view(np.uint8), axis=0, dtype=np.uint8)
+
+    def search(self, queries: np.ndarray, wanted: int, threshold: float, widen: float, sure: float):
+        """For each query the places of the verified vectors that can be among the nearest `wanted`."""
+        n, m = len(self.vectors), len(self.rank)
+        need, centres = max(1, math.ceil(threshold * m)), queries @ self.axes[:-1]
+        slack = 3e-7 * queries.shape[1]  # rounding of the rough scores: cosines times a share of the largest norm
+        self.n_verified = 0
+        for v, centre in zip(queries, centres):
+            norm = float(np.sqrt((v * v).sum()))
+            rough, half, counts = (v / norm).astype(np.float32), self.half, np.zeros(n, np.uint8)
+            low = high = self._places(centre, "left")
+            found, scores, seen = np.zeros(0, np.int64), np.zeros(0, np.float32), np.zeros(n, bool)
+            rounds, whole = 0, None
+            while True:
+                a, b = self._places(centre - half, "left"), self._places(centre + half, "right")
+                counts = self._collisions(counts, low, high, a, b)
+                low, high, rounds = a, b, rounds + 1
+                fresh = np.flatnonzero((counts >= need) & ~seen)
+                seen[fresh] = True
+                if whole is None and len(fresh) * 8 > n:
+                    whole = self.rough @ rough  # one pass over the block is cheaper than picking much of it
+                found, scores = np.concatenate([found, fresh]), np.concatenate([scores, self.rough[fresh] @ rough if whole is None else whole[fresh]])
+                if len(found) == n or (low == 0).all() and (high == n).all():
                     break
-            half *= widen
-        self.n_verified = len(found)
-        if len(found) > wanted:
-            found = found[scores >= np.partition(scores, -wanted)[-wanted] - 2 * slack]
-        return found
+                if len(found) >= wanted:
+                    worst = float(np.partition(scores, -wanted)[-wanted])
+                    distance = math.sqrt(max(self.largest**2 + norm**2 - 2 * norm * self.largest * worst, 1e-300))
+                    p = math.erf(half / distance / math.sqrt(2))
+                    if p - threshold >= sure * math.sqrt(p * (1 - p) / m):
+                        break
+                half *= widen
+            self.half = half / widen if rounds > 1 else half / widen**2  # one or two rounds for alike queries
+            self.n_verified += len(found)
+            if len(found) > wanted:
+                found = found[scores >= np.partition(scores, -wanted)[-wanted] - 2 * slack]
+            yield found
 
 
 def _matrix(batches, column: str):
@@ -123,8 +148,7 @@ def _searched(top: int, largest: float, projections: int, threshold: float, wide
         ids, vectors = [ids[i] for i in order], vectors[order]
         index = ProjectionIndex(vectors, largest, projections)
         out = []
-        for q, v in zip(query_ids, queries):
-            found = index.search(v, top + 1, threshold, widen, sure)
+        for q, v, found in zip(query_ids, queries, index.search(queries, top + 1, threshold, widen, sure)):
             score = inner_products(vectors[found], v)
             own = sorted((-s, i) for s, f in zip(score.tolist(), found.tolist()) for i in ids[f] if i != q)[:top]
             out += [(q, i, -s) for s, i in own]
@@ -134,10 +158,10 @@ def _searched(top: int, largest: float, projections: int, threshold: float, wide
     return run
 
 
-def nearest(base: DataFrame, queries: DataFrame, top: int = 20, block: int = BLOCK, query_block: int = QUERIES, projections: int = 48, threshold: float = 0.72, widen: float = 1.2, sure: float = 1.2) -> DataFrame:
+def nearest(base: DataFrame, queries: DataFrame, top: int = 20, block: int = BLOCK, query_block: int = QUERIES, projections: int = 40, threshold: float = 0.72, widen: float = 1.2, sure: float = 1.1) -> DataFrame:
     """query_id, rank, vec_id and score; base has vec_id and v, queries query_id and v."""
-    if projections > 255:
-        raise ValueError("collision counts are 8-bit numbers")
+    if projections > 255 or block > 65_000:
+        raise ValueError("collision counts are 8-bit and places 16-bit numbers")
     same = Window.partitionBy("v").orderBy("vec_id")
     stored = base.select("vec_id", "v").withColumn("nth", F.row_number().over(same)).where(F.col("nth") <= top + 1)
     stored = persisted(stored.groupBy("v").agg(F.sort_array(F.collect_list("vec_id")).alias("ids")), "vectors")

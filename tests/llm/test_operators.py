@@ -12,10 +12,11 @@ from rulespan.llm.ann import ProjectionIndex, nearest, usable
 from rulespan.llm.banded import edits_within
 from rulespan.llm.decontaminate import contained_items, spare_bits
 from rulespan.llm.html import extract, hills, main_text
-from rulespan.llm.licenses import TEMPLATES, scan_licenses
+from rulespan.llm.licenses import TEMPLATES, aligned, scan_licenses
+from rulespan.llm import nearcopies
 from rulespan.llm.nearcopies import PER_BAND, components, near_duplicates, sketches, word_counts
 from rulespan.llm.packing import Limits, Packer, encoder, pack_documents
-from rulespan.llm.quality import fit, quality_scores, training_rows
+from rulespan.llm.quality import _descent, fit, quality_scores, training_rows
 from rulespan.llm.revisits import canonical_url, resolve
 from rulespan.llm.substring import FingerprintIndex, _dealt, _pack, _pack_ids, _part, _representatives, _unpack_ids, dedup_table, dedup_words, packed_rows
 from rulespan.llm.suffixes import repeated_passages
@@ -148,6 +149,44 @@ def test_near_duplicates_settle_every_pair_that_meets(spark):
     assert got == dict(enumerate(want))
 
 
+def test_near_duplicates_in_split_buckets(spark, monkeypatch):
+    """Buckets of many chunks of either side give the classes of unsplit ones."""
+    rng = np.random.default_rng(13)
+    passage, rows = prose(150, rng), []
+    for _ in range(15):
+        own = passage + " " + prose(60, rng)
+        rows += [own, _changed(own, 0.1, rng)]
+    docs = spark.createDataFrame(list(enumerate(rows)), "doc_id long, text string")
+    whole = sorted(map(tuple, near_duplicates(docs).collect()))
+    monkeypatch.setattr(nearcopies, "CHUNK", 3)
+    split = sorted(map(tuple, near_duplicates(docs).collect()))
+    assert [x[:2] for x in whole] == [x[:2] for x in split] and len({x[1] for x in whole}) < len(rows)
+
+
+def test_near_duplicates_recall(spark):
+    """Pairs that differ by words in one place, and scattered ones: share of pairs found by edits."""
+    rng = np.random.default_rng(14)
+    for share, scattered, least in ((0.05, True, 0.9), (0.18, False, 0.9)):
+        rows = []
+        for i in range(40):
+            own = prose(150, rng)
+            w = own.split()
+            n = int(share * len(w))
+            rows += [(2 * i, own), (2 * i + 1, _changed(own, share, rng) if scattered else " ".join(w[: 150 - n] + prose(n, rng).split()))]
+        got = {r.doc_id: r.class_id for r in near_duplicates(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+        assert np.mean([got[2 * i] == got[2 * i + 1] == 2 * i for i in range(40)]) >= least, (share, scattered)
+
+
+def test_near_duplicates_edge_cases(spark):
+    """Null ids and texts, one very long text and its copy, repeated rows, clashing columns."""
+    rng = np.random.default_rng(15)
+    long = prose(60_000, rng)
+    rows = [(1, long), (2, long + " end"), (3, None), (3, None), (None, long), (4, "a b"), (4, "a b"), (5, " a\tb")]
+    docs = spark.createDataFrame([(i, t, 9, 9, "x") for i, t in rows], "doc_id long, text string, class_id long, lead long, sketch string")
+    got = sorted((r.doc_id, r.class_id) for r in near_duplicates(docs).collect())
+    assert got == [(1, 1), (2, 1), (3, 3), (3, 3), (4, 4), (4, 4), (5, 4)]
+
+
 def test_components(spark):
     edges = spark.createDataFrame([(i, i + 1) for i in range(40)] + [(100, 101), (7, 7)], "doc_id long, lead long")
     got = {r.node: r.class_id for r in components(edges).collect()}
@@ -175,7 +214,7 @@ def test_decontamination(spark, docs, texts):
     items = spark.createDataFrame([(1, passage.upper()), (2, prose(30)), (3, "short one"), (4, None), (5, " ".join(passage.split()[:28]) + " other end")], "item_id long, text string")
     got = {(r.doc_id, r.item_id): r.containment for r in contained_items(docs, items).collect()}
     assert got == {(10, 1): 1.0, (10, 5): pytest.approx(24 / 26, abs=1e-6)}
-    assert got == {(r.doc_id, r.item_id): r.containment for r in contained_items(docs, items, block_rows=200).collect()}
+    assert got == {(r.doc_id, r.item_id): r.containment for r in contained_items(docs, items, broadcast_rows=200).collect()}
     assert spare_bits(1) > spare_bits(30)
 
 
@@ -207,10 +246,37 @@ def test_passages_by_brute_force(spark, chunk):
 def test_licenses(spark):
     near = TEMPLATES["MIT"].split()
     del near[40], near[60]
-    rows = [(1, "Intro\nReleased under the MIT License.\nmore"), (2, " ".join(near)), (3, "licensed cats"), (4, None), (5, ""), (6, "MIT License")]
-    got = [(r.doc_id, r.template, round(r.coverage, 2), r.start_word) for r in scan_licenses(spark.createDataFrame(rows, "doc_id long, text string")).collect()]
-    assert (1, "MIT-line", 1.0, 1) in got and {x[0] for x in got} == {1, 2}
-    assert [x for x in got if x[0] == 2][0][1:3] == ("MIT", pytest.approx(0.98, abs=0.02))
+    rows = [(1, "Intro\nReleased under the MIT License.\nmore"), (2, " ".join(near)), (3, "licensed cats"), (4, None), (5, ""), (6, "MIT License"), (1, "Intro\nReleased under the MIT License.\nmore"), (7, prose(4000) + " gnu lesser general public license\nVersion 3, 29 June 2007 " + prose(9)), (8, "It is licensed under the terms of the MIT license, see there"), (9, "Mozilla Public License Version 2.0\n====")]
+    docs = spark.createDataFrame([(i, t, "x", 1.0) for i, t in rows], "doc_id long, text string, template string, coverage double")
+    got = [(r.doc_id, r.template, round(r.coverage, 2), r.start_word) for r in scan_licenses(docs).collect()]
+    assert got.count((1, "MIT-line", 1.0, 1)) == 2 and {x[0] for x in got} == {1, 2, 7, 8, 9}
+    assert [x for x in got if x[0] == 2 and x[1] == "MIT"][0][2] == pytest.approx(0.98, abs=0.02)
+    assert (7, "LGPL-3.0-title", 1.0, 4000) in got and (8, "MIT-line-2", 1.0, 2) in got and (9, "MPL-2.0-title", 1.0, 0) in got
+
+
+def test_licenses_by_brute_force(spark):
+    """Against alignments of every template with every place of every text, for texts with planted notices
+    that have few changed words."""
+    rng, rows = np.random.default_rng(12), []
+    names = sorted(TEMPLATES)
+    for i in range(12):
+        own = TEMPLATES[names[int(rng.integers(len(names)))]].split()
+        for _ in range(len(own) // 20):
+            own[int(rng.integers(len(own)))] = "changed"
+        rows.append((i, f"{prose(int(rng.integers(0, 40)), rng)} {' '.join(own)} {prose(int(rng.integers(0, 40)), rng)}"))
+    got = {(r.doc_id, r.template, r.matched) for r in scan_licenses(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    folded = lambda t: words(pa.array([t], pa.large_string()), True)[0]
+    want = set()
+    for i, t in rows:
+        text = folded(t)
+        for name in names:
+            own = folded(TEMPLATES[name])
+            band = max(2, len(own) // 5)
+            best = max((aligned(own, text, s, band) for s in range(-band, len(text), band)), default=(0, 0, 0))
+            if best[0] >= 0.8 * len(own):
+                want.add((i, name, best[0]))
+    assert len(want) >= 12 and {x[:2] for x in got} <= {x[:2] for x in want}
+    assert len({x[:2] for x in want} - {x[:2] for x in got}) <= 0.02 * len(want)
 
 
 def test_neighbours(spark):
@@ -250,12 +316,9 @@ def test_neighbours_work_follows_the_data():
     centres = rng.standard_normal((200, 32))
     vectors = (centres[:, None] + 0.05 * rng.standard_normal((200, 40, 32))).reshape(-1, 32)
     index = ProjectionIndex(vectors, float(np.sqrt((vectors**2).sum(axis=1)).max()), 48)
-    hits = checked = 0
-    for i in range(0, len(vectors), 400):
-        found = index.search(vectors[i], 21, 0.72, 1.2, 1.2)
-        best = np.argsort(-(vectors @ vectors[i]))[:21]
-        hits += len(np.intersect1d(best, found))
-        checked += index.n_verified
+    picked = vectors[::400]
+    hits = sum(len(np.intersect1d(np.argsort(-(vectors @ v))[:21], found)) for v, found in zip(picked, index.search(picked, 21, 0.72, 1.2, 1.2)))
+    checked = index.n_verified
     assert hits >= 0.9 * 21 * 20 and checked < 0.25 * 20 * len(vectors)
 
 
@@ -379,6 +442,17 @@ def test_revisits(spark):
     assert got[2].headers == {"content-type": "text/html", "date": "20"} and got[2].n_payload == 5 and got[6].headers["etag"] == "n"
     assert resolve(df.limit(0)).count() == 0
     assert spark.createDataFrame([("HTTP://u@WWW.A.com:80/p/?b=2&a=1&ref=z#q",)], "u string").select(canonical_url(F.col("u"))).first()[0] == "a.com/p?a=1&b=2"
+    ports = [("http://a.com:443",), ("https://a.com:443",), ("https://a.com:80",), ("a.com:80",)]
+    assert [r[0] for r in spark.createDataFrame(ports, "u string").select(canonical_url(F.col("u"))).collect()] == ["a.com:443", "a.com", "a.com:80", "a.com"]
+
+
+def test_revisit_validators(spark):
+    """Last-Modified and digest decide where no ETag is carried; clashing columns are ignored."""
+    full = (1, "http://a.com", 1, 200, "e", "mon", "d", None, 3)
+    rows = [full, *((i, "http://a.com", i, 304, None, m, g, None, None) for i, (m, g) in enumerate([("mon", None), ("tue", "d"), (None, "d"), (None, "x"), (None, None)], 2))]
+    df = spark.createDataFrame([(*r, "x", 5) for r in rows], "record_id long, url string, ts long, status int, etag string, last_modified string, digest string, headers map<string,string>, n_payload long, state string, slice long")
+    got = {r.record_id: (r.state, r.n_payload) for r in resolve(df).collect()}
+    assert got == {1: ("full", 3), 2: ("resolved", 3), 3: ("mismatch", None), 4: ("resolved", 3), 5: ("mismatch", None), 6: ("resolved", 3)}
 
 
 def test_quality(spark):
@@ -394,6 +468,42 @@ def test_quality(spark):
     assert fit(["a"], [1]).scores(pa.array(["b", None])).tolist() == pytest.approx([2 / 3] * 2)
 
 
+def test_quality_solver_by_brute_force():
+    """The descent ends where projected gradient steps on the whole dual end."""
+    rng = np.random.default_rng(21)
+    rows = [np.unique(rng.integers(0, 40, 12)) for _ in range(60)]
+    y = np.where([(r < 15).mean() + 0.1 * rng.standard_normal() > 0.35 for r in rows], 1, -1)
+    ratio = rng.standard_normal(40)
+    x = np.zeros((60, 41))
+    for i, r in enumerate(rows):
+        x[i, r], x[i, 40] = ratio[r] / np.sqrt(len(r)), 1
+    upper = np.where(y > 0, 1.0, max(1.0, (y > 0).sum() / max(1, (y < 0).sum())) ** 0.5)
+    gram = (x * y[:, None]) @ (x * y[:, None]).T
+    alpha = np.zeros(60)
+    for _ in range(20_000):
+        alpha = np.clip(alpha - (gram @ alpha - 1) / np.linalg.norm(gram, 2), 0, upper)
+    best = (alpha * y) @ x
+    w, bias = _descent(rows, y, ratio, 1.0, 3000)
+    scaled = np.append(w / ratio, bias)
+    assert np.allclose(scaled, best, atol=2e-3)
+
+
+def test_quality_edge_cases(spark):
+    """Null and repeated ids, null and very long texts, clashing columns, empty tables, bytes bound."""
+    rng = np.random.default_rng(22)
+    rows = [(i, prose(20, rng) if i % 2 else prose(20, rng).upper()) for i in range(100)] + [(None, "x"), (7, "twice"), (200, None), (201, prose(40_000, rng))]
+    docs = spark.createDataFrame([(i, t, 0.5, 1) for i, t in rows], "doc_id long, text string, score double, quality int")
+    labels = spark.createDataFrame([(i, i % 2, 0) for i in range(100)] + [(None, 1, 0)], "doc_id long, quality int, toxic int")
+    texts, marks = training_rows(docs, labels)
+    assert len(texts) == sum(zlib.crc32(str(i).encode()) % 5 != 0 for i in range(100)) and "x" not in texts
+    assert 0 < len(training_rows(docs, labels, most_bytes=1000)[0]) < len(texts)
+    model = fit(texts, marks)
+    got = quality_scores(docs, model).collect()
+    assert len(got) == len(rows) and all(0 <= r.score <= 1 for r in got)
+    assert quality_scores(docs.limit(0), model).count() == 0
+    assert fit(*training_rows(docs.limit(0), labels)).scores(pa.array(["b"])).tolist() == pytest.approx([0.5])
+
+
 def test_empty_tables(spark, docs):
     none = docs.limit(0)
     items = spark.createDataFrame([], "item_id long, text string")
@@ -407,6 +517,63 @@ def test_empty_tables(spark, docs):
     assert nearest(base, base.withColumnRenamed("vec_id", "query_id")).count() == 0
 
 
+def brute_pipeline(rows, items):
+    """{doc_id: words kept} after near copies, repeated passages and leaks, all pairs compared."""
+    class_of = {i: i for i, _ in rows}
+    words_of = {i: (t or "").split() for i, t in rows}
+    for i in sorted(words_of):
+        for j in sorted(words_of):
+            a, b = words_of[i], words_of[j]
+            if i < j and a and b and abs(len(a) - len(b)) <= 0.2 * max(len(a), len(b)):
+                code = {w: k for k, w in enumerate(dict.fromkeys(a + b))}
+                x, y = (np.array([code[w] for w in t], np.uint64) for t in (a, b))
+                if edits_within(x, y, int(0.2 * max(len(a), len(b)) + 1e-9)) >= 0:
+                    old, new = class_of[j], class_of[i]
+                    class_of = {d: new if c == old else c for d, c in class_of.items()}
+    left = {i: words_of[i] for i in words_of if class_of[i] == i}
+    seen, cut = set(), {}
+    for i in sorted(left):
+        w = left[i]
+        own = [tuple(w[k : k + 13]) for k in range(len(w) - 12)]
+        gone = [False] * len(w)
+        for k, x in enumerate(own):
+            if x in seen:
+                gone[k : k + 13] = [True] * 13
+        seen.update(own)
+        if not any(gone) or not all(gone):
+            cut[i] = [x for x, g in zip(w, gone) if not g]
+    grams = lambda t: {tuple(t[k : k + 5]) for k in range(len(t) - 4)}
+    wanted = [grams(t.lower().split()) for _, t in items]
+    return {i: w for i, w in cut.items() if not any(len(g & grams([x.lower() for x in w])) >= 0.8 * len(g) for g in wanted)}
+
+
+def test_pipeline_by_brute_force(spark, tmp_path):
+    """Planted exact and near copies, passages and leaks; null texts and ids, repeated rows."""
+    import corpus_pipeline
+
+    rng = np.random.default_rng(30)
+    passage, item = prose(60, rng), prose(30, rng)
+    rows = [(i, prose(int(rng.integers(60, 120)), rng)) for i in range(30)]
+    rows += [(30, rows[3][1]), (31, " ".join(rows[4][1].split()[:-2])), (32, prose(80, rng) + " " + passage), (33, passage + " " + prose(90, rng)), (34, prose(70, rng) + " " + item + " " + prose(50, rng)), (35, passage), (36, None), (37, ""), (38, "short one")]
+    extra = [(5, rows[5][1]), (None, "no id at all"), (None, rows[6][1])]
+    docs = [(i, t, "en", "s", len(t or "")) for i, t in rows + extra]
+    spark.createDataFrame(docs, "doc_id long, text string, lang string, source string, n_chars long").write.parquet(f"{tmp_path}/documents.parquet")
+    spark.createDataFrame([(i, 1, 0) for i in range(20)], "doc_id long, quality int, toxic int").write.parquet(f"{tmp_path}/labels.parquet")
+    spark.createDataFrame([(1, item)], "item_id long, text string").write.parquet(f"{tmp_path}/benchmark.parquet")
+    want = brute_pipeline(rows, [(1, item)])
+    assert not {30, 31, 34, 35} & set(want) and len(want[33]) == 90
+    encode, _ = encoder("byte_bpe_50k")
+    text_of = dict(rows)
+    sizes = sorted([(i, len(encode((text_of[i] or "") if len(w) == len((text_of[i] or "").split()) else " ".join(w))) + 1) for i, w in want.items()] + [(-1, len(encode(t)) + 1) for i, t in extra if i is None])
+    got = corpus_pipeline.run(spark, str(tmp_path)).collect()
+    assert sorted((-1 if r.doc_id is None else r.doc_id, r.doc_tokens) for r in got if r.start == 0) == sizes
+    assert sum(r.length for r in got) == sum(n for _, n in sizes)
+    empty = str(tmp_path) + "/none"
+    for t in ("documents", "labels", "benchmark"):
+        spark.read.parquet(f"{tmp_path}/{t}.parquet").limit(0).write.parquet(f"{empty}/{t}.parquet")
+    assert corpus_pipeline.run(spark, empty).count() == 0
+
+
 def test_pipeline(spark):
     import corpus_pipeline
 
