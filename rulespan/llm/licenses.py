@@ -4,7 +4,7 @@ Templates and texts are lowercased and split into words. Of every `span` neighbo
 hashes the smallest is a fingerprint; an inverted index maps fingerprints to template places. Hits
 near one diagonal (text place minus template place) make a candidate region, which is aligned with
 the template within a band: the report has the share of the template's words matched in order and
-the words of the text they span. Templates are a parameter of bounded size (`MOST_WORDS`).
+the words of the text they span, by the template that fits best where several do. Templates are a parameter of bounded size (`MOST_WORDS`).
 
 Null and empty texts hold nothing; every row reports on its own, so repeated rows repeat; empty
 tables give an empty result; other columns are ignored.
@@ -120,8 +120,8 @@ class TemplateIndex:
         order = at[np.argsort(fp[at], kind="stable")]
         self.keys, self.template, self.place = fp[order], rows[order], place[order] - first[rows[order]]
 
-    def scan(self, column) -> list[tuple]:
-        """(row, template, coverage, matched, start, end), at least COVERAGE."""
+    def scan(self, column, overlapping: bool = False) -> list[tuple]:
+        """(row, template, coverage, matched, start, end), at least COVERAGE; see `_best`."""
         hashes, first, *_ = words(column, True)
         fp, place, rows = windows(hashes, first, K)
         known = np.flatnonzero(np.isin(fp, self.keys))
@@ -146,16 +146,29 @@ class TemplateIndex:
                 if matched >= COVERAGE * len(own) and not any(start < b and a < end for a, b in kept):
                     kept.append((start, end))
                     out.append((row, self.names[t], matched / len(own), matched, start, end))
-        return out
+        return out if overlapping else _best(out)
 
 
-def scan_licenses(docs: DataFrame, templates: dict[str, str] = TEMPLATES) -> DataFrame:
+def _best(found: list[tuple]) -> list[tuple]:
+    """Of matches that overlap in a text the one with the most matched words, then the largest coverage:
+    licences share much of their wording, and a short notice has most of its words in others."""
+    kept: dict[int, list] = {}
+    for x in sorted(found, key=lambda x: (x[0], -x[3], -x[2], x[1], x[4])):
+        own = kept.setdefault(x[0], [])
+        if not any(x[4] < o[5] and o[4] < x[5] for o in own):
+            own.append(x)
+    return sorted((x for own in kept.values() for x in own), key=lambda x: (x[0], x[4], x[1]))
+
+
+def scan_licenses(docs: DataFrame, templates: dict[str, str] = TEMPLATES, overlapping: bool = False) -> DataFrame:
+    """doc_id, template, coverage, matched, start_word and end_word (exclusive) of every notice found; the
+    best of overlapping ones, or all of them."""
     small_batches(docs.sparkSession)
 
     def run(batches):
         index = TemplateIndex(templates)
         for piece in sliced(batches, "text"):
-            rows = index.scan(piece.column("text"))
+            rows = index.scan(piece.column("text"), overlapping)
             ids = piece.column("doc_id").to_pylist()
             cols = list(zip(*rows)) or [()] * 6
             yield pa.RecordBatch.from_arrays([pa.array([ids[r] for r in cols[0]], pa.int64()), pa.array(cols[1], pa.string()), pa.array(cols[2], pa.float64()), *(pa.array(c, pa.int64()) for c in cols[3:])], ["doc_id", "template", "coverage", "matched", "start_word", "end_word"])

@@ -266,17 +266,16 @@ def test_licenses_by_brute_force(spark):
         rows.append((i, f"{prose(int(rng.integers(0, 40)), rng)} {' '.join(own)} {prose(int(rng.integers(0, 40)), rng)}"))
     got = {(r.doc_id, r.template, r.matched) for r in scan_licenses(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
     folded = lambda t: words(pa.array([t], pa.large_string()), True)[0]
-    want = set()
     for i, t in rows:
-        text = folded(t)
+        text, all_of = folded(t), []
         for name in names:
             own = folded(TEMPLATES[name])
             band = max(2, len(own) // 5)
             best = max((aligned(own, text, s, band) for s in range(-band, len(text), band)), default=(0, 0, 0))
             if best[0] >= 0.8 * len(own):
-                want.add((i, name, best[0]))
-    assert len(want) >= 12 and {x[:2] for x in got} <= {x[:2] for x in want}
-    assert len({x[:2] for x in want} - {x[:2] for x in got}) <= 0.02 * len(want)
+                all_of.append((best[0], best[0] / len(own), name))
+        top = max(x[:2] for x in all_of)
+        assert {x[1:] for x in got if x[0] == i} == {(min(x[2] for x in all_of if x[:2] == top), top[0])}
 
 
 def test_neighbours(spark):
