@@ -13,8 +13,8 @@ against a pair. Two sketches make a band; texts meeting in a band's bucket are c
    bucket's texts of other classes. Both sides are dealt into chunks of about `CHUNK` texts and every
    pair of chunks is one group, so groups are bounded. Pairs whose word counts prove more than 20 %
    edits are left; new ones are aligned and classes joined.
-   A first pass takes few pairs, by a guess from the sketches of which texts will be linked; the
-   next ones go by linked classes only, with more partners each time, until no pair is left.
+   A first pass takes each leftover's best partner in each of its `PARTNERS` likeliest classes, and
+   joins what aligns; the second one takes every pair that is still in two classes.
 
 So every two texts that meet in a bucket are in one class or shown to be no link.
 
@@ -40,9 +40,9 @@ SIMILAR = 0.8
 SKETCHES = 60
 PER_BAND = 2
 SURE = 0.30  # share of equal sketches from which the first pass expects a link
-PARTNERS = 8  # for each text and class, in the second pass; 64 times as many in each later one
+PARTNERS = 4  # classes in which a leftover is tried in the first pass
 CHUNK = 4096
-SLOTS = 256  # counters of a text's words by hash
+SLOTS = 1024  # counters of a text's words by hash
 _SKETCH = "doc_id bigint, digest binary, n_words int, sketch binary, counts binary"
 
 
@@ -90,12 +90,12 @@ def sketches(hashes, first, k: int = K, n: int = SKETCHES) -> np.ndarray:
 
 
 def word_counts(hashes, first) -> np.ndarray:
-    """rows x SLOTS of 16-bit counts of each text's words by hash, full counters stay full. Each
-    edit moves at most one word out of a counter and one into another, so between two texts the sum
-    of the surpluses of either side is never more than the word edits."""
+    """rows x SLOTS of 8-bit counts of each text's words by hash, full counters stay full. Each edit moves
+    at most one word out of a counter and one into another, so between two texts the sum of the surpluses
+    of either side is never more than the word edits."""
     rows = np.repeat(np.arange(len(first) - 1), np.diff(first))
-    slot = (mixed(np.asarray(hashes) ^ U(0xD6E8FEB86659FD93)) >> U(56)).astype(np.int64)
-    return np.minimum(np.bincount(rows * SLOTS + slot, minlength=(len(first) - 1) * SLOTS), 2**16 - 1).astype(np.uint16).reshape(-1, SLOTS)
+    slot = (mixed(np.asarray(hashes) ^ U(0xD6E8FEB86659FD93)) >> U(64 - SLOTS.bit_length() + 1)).astype(np.int64)
+    return np.minimum(np.bincount(rows * SLOTS + slot, minlength=(len(first) - 1) * SLOTS), 255).astype(np.uint8).reshape(-1, SLOTS)
 
 
 def _sketched(k: int, n: int):
@@ -123,41 +123,37 @@ def _banded_keys(batches):
             yield pa.RecordBatch.from_arrays([pa.array(key.view(np.int64)), pa.array(np.full(len(rows), j, np.int32)), pa.array(ids)], ["bucket", "band", "doc_id"])
 
 
-def _partners(most: int | None, similar: float):
+def _partners(first: bool, similar: float):
     """Pair of chunks of a bucket: pairs of a leftover that asks here and a text of another class that is at
-    home here, unless their word counts already differ by too many edits; best sketches first, at most
-    `most` for each leftover and class; `more` where pairs were held back. Pairs that meet in an earlier
-    band belong to that band's bucket. With most None, one for each class, and classes grow as leftovers
-    find a partner that surely agrees, so a group of near copies yields about one pair for each text."""
+    home here, unless their word counts already differ by too many edits. Pairs that meet in an earlier
+    band belong to that band's bucket. In the first pass one for each of the best classes, and classes grow
+    as leftovers find a partner that surely agrees, so a group of near copies yields about one pair a text."""
 
     def run(key, batches):
         cols = {c: np.concatenate([b.column(c).to_numpy(zero_copy_only=False) for b in batches]) for c in ("doc_id", "class_id", "home", "leftover", "asks", "band", "n_words")}
         ids, home, left, asks = cols["doc_id"], cols["home"].astype(bool), cols["leftover"].astype(bool), cols["asks"].astype(bool)
         _, own = np.unique(cols["class_id"], return_inverse=True)
-        grid, counts = (np.frombuffer(b"".join(x for b in batches for x in b.column(c).to_pylist()), kind).reshape(len(ids), -1) for c, kind in (("sketch", np.uint32), ("counts", np.uint16)))
+        grid, counts = (np.frombuffer(b"".join(x for b in batches for x in b.column(c).to_pylist()), kind).reshape(len(ids), -1) for c, kind in (("sketch", np.uint32), ("counts", np.uint8)))
         size_of = cols["n_words"]
         band = int(cols["band"][0]) if len(ids) else 0
-        a, b, more = [], [], []
+        a, b = [], []
         for y in np.flatnonzero(asks):
             free = np.flatnonzero(home & (own != own[y]) & (~left | (ids < ids[y])))
             equal = grid[free] == grid[y]
             free, equal = (x[~equal[:, : band * PER_BAND].reshape(len(free), band, PER_BAND).all(axis=2).any(axis=1)] for x in (free, equal))
-            over = counts[free].astype(np.int32) - counts[y]
+            over = counts[free].astype(np.int16) - counts[y]
             edits = np.maximum(np.maximum(over, 0).sum(axis=1), np.maximum(-over, 0).sum(axis=1))
             fits = edits <= (1 - similar) * np.maximum(size_of[free], size_of[y]) + 1e-9
             free, agree = free[fits], equal[fits].mean(axis=1)
-            order = np.lexsort((-agree, own[free]))  # by class, best first
-            free, agree = free[order], agree[order]
-            size = np.unique(own[free], return_counts=True)[1]
-            rank = np.arange(len(free)) - np.repeat(np.cumsum(size) - size, size)
-            taken = rank < (most or 1)
-            held = np.repeat(size, size) > (most or 1)
-            a += np.maximum(ids[free[taken]], ids[y]).tolist()
-            b += np.minimum(ids[free[taken]], ids[y]).tolist()
-            more += held[taken].tolist()
-            if most is None:
-                own[np.isin(own, own[free[taken & (agree >= SURE)]])] = own[y]
-        yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64()), pa.array(more, pa.bool_())], ["doc_id", "lead", "more"])
+            if first:
+                order = np.lexsort((ids[free], -agree))  # best first
+                free, agree = free[order], agree[order]
+                best = np.sort(np.unique(own[free], return_index=True)[1])[:PARTNERS]  # of each class
+                free, agree = free[best], agree[best]
+                own[np.isin(own, own[free[agree >= SURE]])] = own[y]
+            a += np.maximum(ids[free], ids[y]).tolist()
+            b += np.minimum(ids[free], ids[y]).tolist()
+        yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["doc_id", "lead"])
 
     return run
 
@@ -205,8 +201,8 @@ def _linked(pairs: DataFrame, texts: DataFrame, similar: float) -> DataFrame:
     return persisted(with_texts.select("doc_id", "lead", "text", "lead_text").mapInArrow(_aligned(similar), "doc_id bigint, lead bigint").distinct(), "links")
 
 
-def _met(members: DataFrame, classes: DataFrame, reps: DataFrame, similar: float, most: int | None) -> DataFrame:
-    """(doc_id, lead, more): pairs of different classes in the buckets, see _partners."""
+def _met(members: DataFrame, classes: DataFrame, reps: DataFrame, similar: float, first: bool) -> DataFrame:
+    """(doc_id, lead): pairs of different classes in the buckets, see _partners."""
     placed = members.join(classes.withColumnRenamed("node", "doc_id"), "doc_id", "left").select("bucket", "band", "doc_id", "n", F.coalesce("class_id", "doc_id").alias("class_id"))
     shares = placed.groupBy("bucket", "class_id").agg(F.count("*").alias("size"))
     split = shares.groupBy("bucket").agg(F.max(F.struct("size", "class_id")).alias("top"), F.sum("size").alias("n"), F.count("*").alias("n_classes")).where("n_classes > 1")
@@ -219,8 +215,8 @@ def _met(members: DataFrame, classes: DataFrame, reps: DataFrame, similar: float
     homes = F.transform(F.sequence(zero, F.col("asked") - 1), lambda a: at(a, own_home, F.col("leftover") & (a == own_ask), F.lit(True)))
     asking = F.transform(F.filter(F.sequence(zero, F.col("homes") - 1), lambda h: F.col("leftover") & (h != own_home)), lambda h: at(own_ask, h, F.lit(True), F.lit(False)))
     rows = rows.select("bucket", "band", "doc_id", "class_id", "leftover", F.explode(F.concat(homes, asking)).alias("x")).select("bucket", "band", "doc_id", "class_id", "leftover", "x.*")
-    pairs = rows.join(reps, "doc_id").groupBy("bucket", "ask", "chunk").applyInArrow(on_group(_partners(most, similar), pa.schema({"doc_id": pa.int64(), "lead": pa.int64(), "more": pa.bool_()})), "doc_id bigint, lead bigint, more boolean")
-    return persisted(pairs, "met")
+    pairs = rows.join(reps, "doc_id").groupBy("bucket", "ask", "chunk").applyInArrow(on_group(_partners(first, similar), pa.schema({"doc_id": pa.int64(), "lead": pa.int64()})), "doc_id bigint, lead bigint")
+    return pairs
 
 
 def near_duplicates(docs: DataFrame, k: int = K, similar: float = SIMILAR, n_sketches: int = SKETCHES) -> DataFrame:
@@ -237,19 +233,16 @@ def near_duplicates(docs: DataFrame, k: int = K, similar: float = SIMILAR, n_ske
     members = persisted(buckets.join(leaders, "bucket"), "buckets")
     tested = persisted(members.where("doc_id <> lead").select("doc_id", "lead").distinct(), "pairs")
     links = _linked(tested, texts, similar)
-    classes, most, waiting = components(links), None, [members, reps, tested]
-    while True:
-        met = _met(members, classes, reps, similar, most)
-        new = persisted(met.groupBy("doc_id", "lead").agg(F.max("more").alias("more")).join(tested, ["doc_id", "lead"], "left_anti"), "pairs")
-        waiting += [met, new]
+    classes, waiting = components(links), [members, reps, tested]
+    for first in (True, False):
+        met = _met(members, classes, reps, similar, first)
+        new = persisted(met.distinct().join(tested, ["doc_id", "lead"], "left_anti"), "pairs")
+        waiting.append(new)
         if not new.isEmpty():
             links = links.unionByName(_linked(new, texts, similar))
             release(classes)
             classes = components(links)
             tested = tested.unionByName(new.select("doc_id", "lead"))
-        if most is not None and met.where("more").isEmpty():
-            break
-        most = PARTNERS if most is None else 64 * most
     release(*waiting)
     ends = links.select("doc_id").unionByName(links.select(F.col("lead").alias("doc_id"))).groupBy(F.col("doc_id").alias("rep")).agg(F.count("*").alias("n_links"))
     known = stands.join(classes.withColumnRenamed("node", "rep"), "rep", "left").join(ends, "rep", "left").select("digest", F.coalesce("class_id", "rep").alias("class_id"), F.coalesce("n_links", F.lit(0)).alias("n_links"), "n_copies")
