@@ -391,8 +391,8 @@ def _ablation(spark, d):
                 ("deterministic", double_greedy(dom, randomized=False)[0]),
                 ("bounded", double_greedy(dom, bounded_from=bound)[0]),
                 ("forward", greedy_forward(dom)),
-                ("plain_search", local_search(dom, smooth=False, limits=Limits(100_000, 20))[0]),
-                ("plain_search_rows", local_search(dom, smooth=False, limits=Limits(2_000, 20), evaluate=RowEvaluator(dom))[0]),
+                ("plain_search", local_search(dom, smooth=False, limits=Limits(100_000, 5))[0]),
+                ("plain_search_rows", local_search(dom, smooth=False, limits=Limits(2_000, 5), evaluate=RowEvaluator(dom))[0]),
             ):
                 rows.append((f"{domain}:{miner}:{how}", dom.objective(chosen, [1] * 7)))
         pats.unpersist()
