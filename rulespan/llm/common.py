@@ -40,6 +40,19 @@ def release(*frames: DataFrame) -> None:
             df._scratch = None
 
 
+def trim() -> None:
+    """Gives memory that this process no longer uses back to the system."""
+    import ctypes
+    import gc
+
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+    except (OSError, AttributeError):  # another C library
+        pass
+
+
 def pieces(df: DataFrame, each: int, least: int, most: int) -> int:
     """Power of two near (size of df's scan) / each, however the scan is split; 4096 where Spark
     does not know the size."""

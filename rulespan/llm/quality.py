@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import persisted, release, sliced, small_batches
+from .common import persisted, release, sliced, small_batches, trim
 from .wordhash import U, mixed, windows, words
 
 BITS = 18
@@ -114,23 +114,34 @@ class Model:
 def _descent(rows, y, ratio, cost: float, epochs: int, seed: int = 0):
     """Dual coordinate descent, hinge loss, with the bias as a feature; rows are scaled to length 1."""
     w, bias, alpha = np.zeros(len(ratio)), 0.0, np.zeros(len(rows))
-    values = [(ratio[r] / np.sqrt(max(1, len(r)))).astype(np.float32) for r in rows]
-    norms = np.array([v @ v + 1 for v in values])
+    # row i is ratio[rows[i]] * scale[i]; it is formed when visited, not kept
+    scale = np.array([1 / np.sqrt(max(1, len(r))) for r in rows])
+    norms = np.array([(ratio[r] ** 2).sum() for r in rows]) * scale**2 + 1
     upper = cost * np.where(y > 0, 1.0, max(1.0, (y > 0).sum() / max(1, (y < 0).sum())) ** 0.5)
     rng = np.random.default_rng(seed)
     for _ in range(epochs):
         for i in rng.permutation(len(rows)):
-            gradient = y[i] * (w[rows[i]] @ values[i] + bias) - 1
+            own = rows[i]
+            value = ratio[own] * scale[i]
+            gradient = y[i] * (w[own] @ value + bias) - 1
             new = min(max(alpha[i] - gradient / norms[i], 0.0), upper[i])
             if new != alpha[i]:
                 step = (new - alpha[i]) * y[i]
-                w[rows[i]] += step * values[i]
+                w[own] += step * value
                 bias += step
                 alpha[i] = new
     return w * ratio, bias
 
 
-def fit(texts: list, labels: list, bits: int = BITS, cost: float = 1.0, epochs: int = 8, smoothing: float = 1.0) -> Model:
+def fit(texts: list, labels: list, *args, **options) -> Model:
+    """The model of `_fit`; what fitting took is given back, as the driver goes on with other work."""
+    try:
+        return _fit(texts, labels, *args, **options)
+    finally:
+        trim()
+
+
+def _fit(texts: list, labels: list, bits: int = BITS, cost: float = 1.0, epochs: int = 8, smoothing: float = 1.0) -> Model:
     y = np.where(np.array(labels, int) == 1, 1, -1)
     share = ((y > 0).sum() + 1) / (len(y) + 2)
     if len(set(y.tolist())) < 2:
