@@ -245,6 +245,25 @@ def test_late_rows_are_left_out(spark, tmp_path):
     assert got == {("2024-01-01", 2), ("2024-01-09", 1), ("2024-01-10", 1)}
 
 
+@pytest.mark.parametrize("kind, mode", [("session", "complete"), ("tumbling", "append")])
+def test_drained_streams_stay_off_the_driver(spark, tmp_path, kind, mode):
+    """What a stream wrote is read from files; of a result that each batch writes whole the last one counts."""
+    from rulespan.streaming.streams import counts, drained
+
+    day = lambda i, d, hour=10: (i, f"2024-01-{d:02d} {hour}:00:00", "a", 1)
+    got = drained(counts(_stream(spark, tmp_path, [day(0, 1)], [day(1, 10), day(2, 10)]), kind), mode)
+    assert got.inputFiles()
+    assert sorted((r.w.start.day, r.n) for r in got.collect()) == [(1, 1), (10, 2)][: 2 if mode == "complete" else 1]
+
+
+def test_drained_stream_without_input_is_empty(spark, tmp_path):
+    from rulespan.streaming.streams import deduplicated, drained
+
+    os.makedirs(f"{tmp_path}/in")
+    stream = spark.readStream.schema("event_id long, ts timestamp").parquet(f"{tmp_path}/in")
+    assert drained(deduplicated(stream), "append").collect() == []
+
+
 def test_replayed_events_count_once(spark, tmp_path):
     from rulespan.streaming.streams import deduplicated, drained
 
