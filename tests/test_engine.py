@@ -256,6 +256,17 @@ def test_drained_streams_stay_off_the_driver(spark, tmp_path, kind, mode):
     assert sorted((r.w.start.day, r.n) for r in got.collect()) == [(1, 1), (10, 2)][: 2 if mode == "complete" else 1]
 
 
+def test_sliding_counts_round_to_seconds_as_their_twin(spark, tmp_path):
+    import duckdb
+
+    at = ["2024-01-01 11:59:59.499999", "2024-01-01 11:59:59.5", "2024-01-01 11:59:59.7", "2024-01-01 12:00:00.5", "2024-01-01 23:59:58.5", "2024-01-02 23:59:59.999999"]
+    duckdb.sql(f"copy (select cast(ts as timestamp) as ts, 'a' as event_type, 1 as user_id, i as event_id from (select unnest({at}) as ts, unnest(range({len(at)})) as i)) to '{tmp_path}/events.parquet'")
+    con = duckdb.connect()
+    con.sql(f"create view events as select * from '{tmp_path}/events.parquet'")
+    n, why = compare(spark, con, QUERIES["s_counts_sliding"], ORACLES["s_counts_sliding"], str(tmp_path))
+    assert n and why is None, why
+
+
 def test_drained_stream_without_input_is_empty(spark, tmp_path):
     from rulespan.streaming.streams import deduplicated, drained
 
