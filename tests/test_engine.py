@@ -234,6 +234,15 @@ def _stream(spark, path, *files):
     return spark.readStream.schema("event_id long, ts timestamp, event_type string, user_id long").option("maxFilesPerTrigger", 1).parquet(f"{path}/in")
 
 
+def test_recursive_query_reads_orders(spark):
+    """Doubles the orders of each priority, nothing made up."""
+    con = connect(TINY)
+    got = QUERIES["op_recursive_cte"](spark, TINY)
+    n, why = compare(spark, con, QUERIES["op_recursive_cte"], ORACLES["op_recursive_cte"], TINY)
+    assert why is None and n == 20 * len(con.sql("select distinct o_orderpriority from orders").fetchall())
+    assert any(f.endswith("orders.parquet") for f in got.inputFiles())
+
+
 def test_late_rows_are_left_out(spark, tmp_path):
     """Rows behind the watermark of the batch before do not reach a closed window; a row that comes in
     the batch right after the jump (2) still does, and so does one within the watermark (5)."""
