@@ -393,6 +393,26 @@ def test_large_domains_go_to_blocks(spark, mini, monkeypatch):
         learn(mini, ("f", "g"), 30, beyond="raise")
 
 
+def test_patterns_that_no_rule_tells_apart_are_one(spark, monkeypatch):
+    """Values too rare for any rule do not bring more patterns to the driver, and change nothing."""
+    rows = [("ab"[i % 2], "xyz"[i * i % 3], f"rare{i}", "p" if i % 5 < 3 else "q") for i in range(60)]
+    fs, df = ("f", "g", "h"), spark.createDataFrame(rows, "f string, g string, h string, cls string")
+    whole = domain_of(compact(df, fs), fs, 20)
+    monkeypatch.setattr(optimise, "MOST_PATTERNS", 20)
+    for gains in ("counters", "trees"):
+        model, d, chosen, status = learn(df, fs, 20, gains=gains)
+        want, _ = double_greedy(whole, gains=gains)
+        assert status == "done" and len(whole.n) == 60 and len(d.n) <= 6 and d.n.sum() == 60
+        assert d.keys == whole.keys and chosen == want and model == model_of(whole, want)
+        assert list(d.terms(chosen)) == list(whole.terms(want))
+
+
+def test_fast_query_answers_from_blocks(spark, monkeypatch):
+    want = sorted(map(tuple, QUERIES["q_fast_chat_user_20"](spark, TINY).collect()))
+    monkeypatch.setattr(optimise, "MOST_RULES", 3)
+    assert want and sorted(map(tuple, QUERIES["q_fast_chat_user_20"](spark, TINY).collect())) == want
+
+
 def test_weights_are_scored_on_the_validation_split(spark):
     t = TASKS["doc_lang"]
     rows = split(t.frame(spark, SF))
