@@ -265,6 +265,26 @@ def test_drained_streams_stay_off_the_driver(spark, tmp_path, kind, mode):
     assert sorted((r.w.start.day, r.n) for r in got.collect()) == [(1, 1), (10, 2)][: 2 if mode == "complete" else 1]
 
 
+def test_session_counts_of_a_folder_keep_their_state_on_disk(spark, tmp_path):
+    """Events in a folder of files are all read; the state of all sessions is RocksDB's, not maps on the heap."""
+    import glob
+
+    import duckdb
+
+    os.makedirs(f"{tmp_path}/events.parquet")
+    for i in range(2):
+        duckdb.sql(f"copy (select * from '{TINY}/events.parquet' where event_id % 2 = {i}) to '{tmp_path}/events.parquet/part-{i}.parquet'")
+    con = duckdb.connect()
+    con.sql(f"create view events as select * from '{tmp_path}/events.parquet/*.parquet'")
+    provider = "spark.sql.streaming.stateStore.providerClass"
+    before, got = spark.conf.get(provider), QUERIES["s_counts_session"](spark, str(tmp_path))
+    n, why = compare(spark, con, lambda *_: got, ORACLES["s_counts_session"], str(tmp_path))
+    assert n and why is None, why
+    drain = os.path.dirname(os.path.dirname(got.inputFiles()[0].removeprefix("file://")))
+    assert glob.glob(f"{drain}/log/state/0/*/*.zip") and not glob.glob(f"{drain}/log/state/0/*/*.delta")
+    assert spark.conf.get(provider) == before
+
+
 def test_sliding_counts_round_to_seconds_as_their_twin(spark, tmp_path):
     import duckdb
 
