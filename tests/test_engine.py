@@ -285,6 +285,17 @@ def test_session_counts_of_a_folder_keep_their_state_on_disk(spark, tmp_path):
     assert spark.conf.get(provider) == before
 
 
+def test_sessions_end_after_just_30_minutes_as_in_their_twin(spark, tmp_path):
+    import duckdb
+
+    at = ["10:00:00", "10:30:00", "10:59:59.999999", "11:29:59.999998", "11:59:59.999999"]
+    duckdb.sql(f"copy (select cast('2024-01-01 ' || t as timestamp) as ts, 'a' as event_type, 1 as user_id, i as event_id from (select unnest({at}) as t, unnest(range({len(at)})) as i)) to '{tmp_path}/events.parquet'")
+    con = duckdb.connect()
+    con.sql(f"create view events as select * from '{tmp_path}/events.parquet'")
+    n, why = compare(spark, con, QUERIES["s_counts_session"], ORACLES["s_counts_session"], str(tmp_path))
+    assert n == 3 and why is None, why
+
+
 def test_sliding_counts_round_to_seconds_as_their_twin(spark, tmp_path):
     import duckdb
 
